@@ -15,8 +15,20 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op3_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm import simhash
+
+    return simhash.digest_columns(simhash.simhash_groups(table(spark, sf_dir, "documents").select("doc_id", "text"), shingle=3, bits=2))
+
+
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm import secret_scan
+
+    return secret_scan.digest_columns(secret_scan.scan_secrets(table(spark, sf_dir, "documents").select("doc_id", "text")))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op8_exact_dedup": op8_exact_dedup}
+    return {f.__name__: f for f in (op3_simhash_near_dedup, op4_secret_scan, op8_exact_dedup)}
 
 
 SQL: dict[str, str] = {
