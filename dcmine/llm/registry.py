@@ -4,11 +4,32 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from dcmine.llm.common import table
 
 
+def op5_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm.ann import nearest
+
+    vectors = table(spark, sf_dir, "embeddings").select("vec_id", F.col("embedding").alias("vector"))
+    return nearest(vectors, vectors.where(F.col("vec_id") % 50 == 0), k=5)
+
+
+def op7_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine import _tokenizer_assets
+
+    from dcmine.llm.byte_bpe import encode_documents
+
+    return encode_documents(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), outputs="digests")
+
+
+def op9_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm.license_scan import scan_licenses
+
+    return scan_licenses(table(spark, sf_dir, "documents"))
+
+
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from dcmine.llm.exact_dedup import exact_dedup
 
@@ -28,7 +49,7 @@ def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_simhash_near_dedup, op4_secret_scan, op8_exact_dedup)}
+    return {f.__name__: f for f in (op3_simhash_near_dedup, op4_secret_scan, op5_nearest_vectors, op7_byte_bpe, op8_exact_dedup, op9_license_scan)}
 
 
 SQL: dict[str, str] = {
