@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from dcmine.llm.common import table
+from dcmine.llm.common import split_remainder, table
 
 
 def op5_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -36,6 +36,22 @@ def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
+def op1_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm import toxicity
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    model = toxicity.learn(docs, table(spark, sf_dir, "labels"))
+    return toxicity.score_documents(docs, model).withColumn("held_out", split_remainder(5) == 0)
+
+
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm import quality
+
+    measures = quality.measured(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    model = quality.learn(measures, table(spark, sf_dir, "labels"))
+    return quality.score_measures(measures, model).withColumn("held_out", split_remainder(3) == 1)
+
+
 def op3_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from dcmine.llm import simhash
 
@@ -48,8 +64,16 @@ def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.digest_columns(secret_scan.scan_secrets(table(spark, sf_dir, "documents").select("doc_id", "text")))
 
 
+def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm import language_id
+
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    model = language_id.learn(docs.where(split_remainder(5) != 0))
+    return language_id.identify(docs, model).withColumn("held_out", split_remainder(5) == 0)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_simhash_near_dedup, op4_secret_scan, op5_nearest_vectors, op7_byte_bpe, op8_exact_dedup, op9_license_scan)}
+    return {f.__name__: f for f in (op1_toxicity, op3_simhash_near_dedup, op4_secret_scan, op5_nearest_vectors, op6_quality, op7_byte_bpe, op8_exact_dedup, op9_license_scan, op10_language_id)}
 
 
 SQL: dict[str, str] = {
