@@ -21,7 +21,7 @@ from itertools import product
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from dcmine.llm.common import text_or_empty
+from dcmine.llm.common import with_text
 
 #: Code points of Unicode's White_Space property.
 WHITE = (*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)
@@ -256,9 +256,8 @@ def encode_documents(docs: DataFrame, vocabulary: str, outputs: str = "ids", key
 
     spark = docs.sparkSession
     shared = spark.sparkContext.broadcast((load_ranks(vocabulary), Splitter()))
-    ready = docs.select(*keys, text_or_empty().alias("text"))
+    ready, kinds = with_text(docs, keys)
     more = "ids array<int>, piece_points array<int>, piece_ids array<int>" if outputs == "ids" else "ids_sha256 string, decoded_sha256 string"
-    kinds = ", ".join(f"{c} {t}" for c, t in ready.dtypes if c != "text")
     slots = [np.int32] * 3
 
     def encode(batches):

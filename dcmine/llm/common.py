@@ -51,5 +51,11 @@ def split_remainder(mod: int, column: str = "doc_id") -> Column:
     return F.pmod(F.crc32(F.col(column).cast("string").cast("binary")), F.lit(mod))
 
 
+def with_text(docs: DataFrame, keys: tuple[str, ...]) -> tuple[DataFrame, str]:
+    """The key columns and, last, the text (null as empty) under a name of its own; and the keys' part of a result schema."""
+    ready = docs.select(*keys, text_or_empty().alias("whole text"))
+    return ready, ", ".join(f"`{c}` {t}" for c, t in ready.dtypes[:-1])
+
+
 def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))

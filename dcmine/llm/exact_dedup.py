@@ -58,7 +58,7 @@ class DigestIndex:
         unseen.repartition(self.buckets, "digest").sortWithinPartitions("digest").write.insertInto(self.name)
         groups = seen.unionByName(unseen.select("digest", "keep_id", F.col("n_rows").alias("group_size"), F.lit(True).alias("is_new")))
         return narrow.join(groups, "digest").select(
-            "doc_id", "keep_id", "group_size", (F.col("is_new") & (F.col("doc_id") == F.col("keep_id"))).alias("kept"), F.col("digest").alias("text_sha256")
+            "doc_id", "keep_id", "group_size", (F.col("is_new") & F.col("doc_id").eqNullSafe(F.col("keep_id"))).alias("kept"), F.col("digest").alias("text_sha256")
         )
 
 
@@ -71,11 +71,15 @@ def exact_dedup(docs: DataFrame, location: str | None = None, buckets: int | Non
 
 
 def keep_first_copies(docs: DataFrame, location: str | None = None) -> DataFrame:
-    """The rows that stay, with all their columns. Of repeated rows with one doc_id one stays."""
-    decisions = exact_dedup(docs, location)
-    ids = decisions.where(~F.col("kept")).select("doc_id").distinct()
-    kept = decisions.where("kept").groupBy("doc_id").count()
-    repeated = kept.where("count > 1").select("doc_id")
-    single = docs.join(ids.unionByName(repeated), "doc_id", "left_anti").select(*docs.columns)
-    again = docs.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
-    return single.unionByName(again)
+    """The rows that stay, with all their columns. Rows without an id stay; of repeated rows with one id and text one stays."""
+    decisions = written(exact_dedup(docs, location).where("doc_id IS NOT NULL").select("doc_id", "text_sha256", "kept"), "digest-decisions")
+    many = written(decisions.groupBy("doc_id").count().where("count > 1").select("doc_id"), "digest-repeats")
+    out = decisions.where("NOT kept").select("doc_id").unionByName(many)
+    single = docs.join(out.hint("shuffle_hash"), "doc_id", "left_anti").select(*docs.columns)
+    if many.isEmpty():
+        return single
+    digest = F.sha2(normalised(text_or_empty()).cast("binary"), 256)
+    kept = decisions.where("kept").select("doc_id", F.col("text_sha256").alias("kept digest"))
+    again = docs.join(many.hint("shuffle_hash"), "doc_id", "left_semi").withColumn("kept digest", digest)
+    again = again.join(kept, ["doc_id", "kept digest"], "left_semi").dropDuplicates(["doc_id", "kept digest"])
+    return single.unionByName(again.select(*docs.columns))

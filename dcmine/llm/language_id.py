@@ -20,6 +20,8 @@ import unicodedata
 import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 
+from dcmine.llm.common import with_text
+
 #: Documents learned from for each language, symbols of them for each language, and languages at most.
 SAMPLE_ROWS, SAMPLE_POINTS, LANGUAGES = 40, 24_000, 200
 SEGMENT = 256
@@ -166,8 +168,7 @@ def identify(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",))
     import pyarrow as pa
 
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    ready = docs.select(*keys, "text")
-    kinds = ", ".join(f"{c} {t}" for c, t in ready.dtypes if c != "text")
+    ready, kinds = with_text(docs, keys)
 
     def run(batches):
         learned = shared.value

@@ -17,7 +17,7 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 
-from dcmine.llm.common import text_or_empty
+from dcmine.llm.common import with_text
 
 #: Fixed values of the contract.
 BASE_TEMPLATES = (("cc-by", "cc by"), ("gpl", "general public license"), ("reserved", "all rights reserved"))
@@ -148,8 +148,7 @@ def scan_licenses(docs: DataFrame, more: tuple[tuple[str, str], ...] = MORE_TEMP
     with the mandatory words m of the fullest accepted template: m / (m + 2)."""
     import pyarrow as pa
 
-    ready = docs.select(*keys, text_or_empty().alias("text"))
-    kinds = ", ".join(f"{c} {t}" for c, t in ready.dtypes if c != "text")
+    ready, kinds = with_text(docs, keys)
     fields = (("n_words", pa.int64()), ("n_base", pa.int64()), ("first_word", pa.int64()), ("last_word", pa.int64()), ("base_labels", pa.string()), ("labels", pa.string()), ("score", pa.float64()), ("places", pa.string()))
 
     def scan(batches):

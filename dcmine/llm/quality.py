@@ -18,7 +18,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import text_or_empty, written
+from dcmine.llm.common import with_text, written
 from dcmine.llm.labelled import labelled_sample
 
 #: Labelled rows learned from at most.
@@ -63,8 +63,7 @@ def measured(docs: DataFrame, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keys, f array<double>: one pass over the texts, written, since learning and scoring read it."""
     import pyarrow as pa
 
-    ready = docs.select(*keys, text_or_empty().alias("text"))
-    kinds = ", ".join(f"{c} {t}" for c, t in ready.dtypes if c != "text")
+    ready, kinds = with_text(docs, keys)
 
     def run(batches):
         for batch in batches:

@@ -52,6 +52,13 @@ def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score_measures(measures, model).withColumn("held_out", split_remainder(3) == 1)
 
 
+def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from dcmine.llm import mixing
+
+    docs = table(spark, sf_dir, "documents")
+    return mixing.mixture(docs, mixing.labelled_documents(docs, table(spark, sf_dir, "labels")))
+
+
 def op3_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from dcmine.llm import simhash
 
@@ -73,7 +80,7 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_toxicity, op3_simhash_near_dedup, op4_secret_scan, op5_nearest_vectors, op6_quality, op7_byte_bpe, op8_exact_dedup, op9_license_scan, op10_language_id)}
+    return {f.__name__: f for f in (op1_toxicity, op2_mixing, op3_simhash_near_dedup, op4_secret_scan, op5_nearest_vectors, op6_quality, op7_byte_bpe, op8_exact_dedup, op9_license_scan, op10_language_id)}
 
 
 SQL: dict[str, str] = {

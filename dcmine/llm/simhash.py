@@ -159,3 +159,165 @@ def simhash_groups(docs: DataFrame, shingle: int = 5, bits: int = 2) -> DataFram
 
 def digest_columns(groups: DataFrame) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+# --- Near-duplicates by word shingles: wide links, in two sketches ---------------------------------------------------
+
+
+def two_sketches(text: str, shingle: int) -> tuple[int, int, int]:
+    """64-bit SimHash of the distinct words, and the 128-bit SimHash of the shingles as two integers."""
+    import xxhash
+
+    words = word_lists(text)
+    if not words:
+        return 0, 0, 0
+    own = majority_bits(np.fromiter((xxhash.xxh64_intdigest(w, seed=42) for w in set(words)), np.uint64))
+    grams = [b" ".join(words)] if len(words) < shingle else map(b" ".join, zip(*(words[i:] for i in range(shingle))))
+    digests = b"".join(map(xxhash.xxh3_128_digest, grams))
+    n, ones = len(digests) // 16, np.zeros(128, np.int64)
+    for at in range(0, len(digests), 16 << 15):
+        ones += np.unpackbits(np.frombuffer(digests[at : at + (16 << 15)], np.uint8).reshape(-1, 16), axis=1).sum(0, dtype=np.int64)
+    low, high = np.packbits(ones * 2 > n).view("<i8")
+    return own, int(low), int(high)
+
+
+def most_sketch_bits(similarity: float, deviations: float = 1.6) -> int:
+    """Bits of 128 in which shingle sketches of that Jaccard similarity differ at most, so many deviations above the mean.
+
+    The angle between the indicator vectors of two shingle sets of like size and similarity s has the cosine 2s / (1 + s)."""
+    p = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+    return int(128 * p + deviations * np.sqrt(128 * p * (1 - p)))
+
+
+def _apart(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Differing bits between all rows of two arrays of shingle sketches (n x 2 uint64)."""
+    return np.bitwise_count(a[:, None, 0] ^ b[None, :, 0]).astype(np.int16) + np.bitwise_count(a[:, None, 1] ^ b[None, :, 1])
+
+
+def _leaders(sketches: np.ndarray, most: int, chunk: int = 512) -> tuple[np.ndarray, np.ndarray]:
+    """Root of each entry of one posting list, and which entries lead.
+
+    Lists of up to a chunk are compared in full, and all lead. In longer ones every entry is compared with all leaders so
+    far and with its chunk; an entry much nearer to a leader than the limit (a third of it) doesn't lead itself."""
+    n = len(sketches)
+    leads = np.ones(n, bool)
+    a, b = [], []
+    for s in range(0, n, chunk):
+        own = np.arange(s, min(n, s + chunk))
+        inner = _apart(sketches[own], sketches[own])
+        i, j = np.nonzero(np.triu(inner <= most, 1))
+        a.append(own[i])
+        b.append(own[j])
+        before = np.flatnonzero(leads[:s])
+        near = np.zeros(len(own), bool)
+        for t in range(0, len(before), 4096):
+            part = before[t : t + 4096]
+            gap = _apart(sketches[own], sketches[part])
+            i, j = np.nonzero(gap <= most)
+            a.append(own[i])
+            b.append(part[j])
+            near |= (gap <= most // 3).any(1)
+        if n > chunk:
+            close = np.tril(inner <= most // 3, -1)
+            for x in np.flatnonzero(~near & close.any(1)):
+                near[x] = bool((close[x] & ~near).any())
+            leads[own[near]] = False
+    return _small_components(n, np.concatenate(a), np.concatenate(b)), leads
+
+
+def _listed(choice: np.ndarray, key: np.ndarray, node: np.ndarray, sketches: np.ndarray, most: int):
+    """For postings in order of (choice, key): links as node pairs, and the postings that lead."""
+    new = np.flatnonzero(np.r_[True, (choice[1:] != choice[:-1]) | (key[1:] != key[:-1])]) if len(key) else np.empty(0, np.int64)
+    ends = np.r_[new[1:], len(key)] if len(key) else new
+    leads = np.ones(len(key), bool)
+    two = new[ends - new == 2]
+    gap = np.bitwise_count(sketches[two] ^ sketches[two + 1]).sum(1, dtype=np.int64)
+    ok = two[gap <= most]
+    a, b = [node[ok]], [node[ok + 1]]
+    for s, e in zip(new[ends - new > 2], ends[ends - new > 2]):
+        root, leads[s:e] = _leaders(sketches[s:e], most)
+        away = np.flatnonzero(root != np.arange(e - s))
+        a.append(node[s:e][away])
+        b.append(node[s:e][root[away]])
+    return np.unique(np.c_[np.concatenate(a), np.concatenate(b)], axis=0), leads
+
+
+def _unsigned(frame: pd.DataFrame, *names: str) -> np.ndarray:
+    return frame[list(names)].to_numpy(np.int64).view(np.uint64)
+
+
+def sketch_links(nodes: DataFrame, most: int, bits: int = 5) -> DataFrame:
+    """(a, b) links over nodes(node, own, low, high): pairs whose word fingerprints share 8 - bits positional bytes, the minimum that
+    distance `bits` guarantees, and whose shingle sketches differ in at most `most` bits.
+
+    Postings are combined before the shuffle: within an Arrow batch the lists are linked already and only leaders go on."""
+    masks = np.array(_position_masks(bits), np.uint64)
+
+    def batch_postings(part: pd.DataFrame):
+        own, sketches, node = _unsigned(part, "own")[:, 0], _unsigned(part, "low", "high"), part["node"].to_numpy(np.int64)
+        links, kept = [], []
+        for c, m in enumerate(masks):
+            key = own & m
+            order = np.argsort(key, kind="stable")
+            found, leads = _listed(np.full(len(key), c), key[order], node[order], sketches[order], most)
+            links.append(found)
+            at = order[leads]
+            kept.append(pd.DataFrame({"choice": np.int16(c), "key": key[at].view(np.int64), "node": node[at], "low": sketches[at, 0].view(np.int64), "high": sketches[at, 1].view(np.int64)}))
+        return np.unique(np.concatenate(links), axis=0), kept
+
+    def early(parts):
+        for part in parts:
+            if len(part):
+                links, _ = batch_postings(part)
+                yield pd.DataFrame(links, columns=["a", "b"])
+
+    def spread(parts):
+        for part in parts:
+            if len(part):
+                yield from batch_postings(part)[1]
+
+    def late(parts):
+        rest = None
+        for part in parts:
+            rest = part if rest is None else pd.concat([rest, part], ignore_index=True)
+            if not len(rest):
+                continue
+            same = ((rest["choice"] == rest["choice"].iloc[-1]) & (rest["key"] == rest["key"].iloc[-1])).to_numpy()
+            cut = int(same.argmax())
+            if cut:
+                yield joined(rest.iloc[:cut])
+                rest = rest.iloc[cut:].reset_index(drop=True)
+        if rest is not None and len(rest):
+            yield joined(rest)
+
+    def joined(lists):
+        links, _ = _listed(lists["choice"].to_numpy(), lists["key"].to_numpy(), lists["node"].to_numpy(np.int64), _unsigned(lists, "low", "high"), most)
+        return pd.DataFrame(links, columns=["a", "b"])
+
+    first = nodes.mapInPandas(early, "a bigint, b bigint")
+    postings = nodes.mapInPandas(spread, "choice smallint, key bigint, node bigint, low bigint, high bigint")
+    second = postings.repartition("choice", "key").sortWithinPartitions("choice", "key", "node").mapInPandas(late, "a bigint, b bigint")
+    return first.unionByName(second)
+
+
+def near_duplicates(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """doc_id, component_id: groups of documents whose shingle sets have about that similarity or more."""
+
+    @F.pandas_udf("own bigint, low bigint, high bigint")
+    def sketch(texts: pd.Series) -> pd.DataFrame:
+        return pd.DataFrame([two_sketches(t, shingle) for t in texts], columns=["own", "low", "high"]).astype(np.int64)
+
+    sketches = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), sketch(text_or_empty()).alias("s")).select("doc_id", "s.*")
+    sketches = written(sketches, "sketches")
+    marks = ["own", "low", "high"]
+    nodes = written(sketches.groupBy(*marks).agg(F.min("doc_id").alias("node")), "sketch-nodes")
+    found = written(components(sketch_links(nodes, most_sketch_bits(similarity))), "sketch-components")
+    named = written(nodes.join(found, "node", "left").select(*marks, F.coalesce("component", "node").alias("component_id")), "sketch-names")
+    return sketches.join(named, marks).select("doc_id", "component_id")
+
+
+def keep_representatives(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """docs without the members of a group but its smallest id; rows without an id stay."""
+    groups = near_duplicates(docs, shingle, similarity)
+    dropped = written(groups.where("doc_id <> component_id").select("doc_id").distinct(), "near-dropped")
+    return docs.join(dropped.hint("shuffle_hash"), "doc_id", "left_anti").select(*docs.columns)

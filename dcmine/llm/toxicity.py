@@ -1,7 +1,7 @@
 """Toxicity by the nearest labelled examples under exact TF-IDF cosine.
 
 Examples are a bounded sample of labelled documents over a vocabulary of words that tell the labels apart (chi-square
-test of document frequencies). Their unit vectors lie in an inverted index cut into blocks of examples, each with its
+test of document frequencies); beginnings of words count as terms too, marked by a star, since insults are inflected. Their unit vectors lie in an inverted index cut into blocks of examples, each with its
 largest weight per term: the product with a query's weights bounds all cosines of a block, so blocks are visited from the
 highest bound until the bound falls below the k-th best cosine found. That is exact. The k nearest vote with weights
 falling with distance, and a logistic fit to leave-one-out votes of the examples turns votes into probabilities.
@@ -18,14 +18,16 @@ from collections import Counter
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import text_or_empty, written
+from dcmine.llm.common import text_or_empty, with_text, written
 from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
 #: Labelled documents learned from, vocabulary words, and examples that the calibration is fitted on, at most.
-SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 256, 3_000
-#: A vocabulary word is in so many sampled documents at least, has this chi-square (p = 0.001) and log odds between the labels.
-LEAST_DOCS, LEAST_CHI2, LEAST_LOG_ODDS = 4, 10.83, 1.0
+SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 512, 3_000
+#: Lengths in bytes of the beginnings of longer words that are terms.
+BEGINNINGS = (4, 5, 6)
+#: A vocabulary word is in so many sampled documents at least, has this chi-square (p = 1e-6, as there are many words) and log odds between the labels.
+LEAST_DOCS, LEAST_CHI2, LEAST_LOG_ODDS = 4, 24.0, 1.5
 NEIGHBOURS, BLOCK, SOFTENING = 15, 64, 0.05
 #: Votes remembered by a worker.
 REMEMBERED = 50_000
@@ -75,7 +77,8 @@ class Index:
 class Model:
     def __init__(self, words: list[str], docs: np.ndarray, sampled: int, bare: tuple[int, int], examples: list[tuple[int, int, dict[int, int]]]) -> None:
         """docs: sampled documents with each word; bare: documents without vocabulary words and toxic ones among them."""
-        self.terms = {w.encode("utf-8", "surrogatepass"): i for i, w in enumerate(words)}
+        self.terms = {w.encode("latin-1"): i for i, w in enumerate(words)}
+        self.heads = {w[: BEGINNINGS[0]].rstrip(b"*") for w in self.terms}
         self.idf = np.log((1 + sampled) / (1 + docs)) + 1
         self.prior = (bare[1] + 0.5) / (bare[0] + 1) if sampled else 0.0
         self.index = None
@@ -126,18 +129,22 @@ def _logit(p: np.ndarray) -> np.ndarray:
     return np.log(p / (1 - p))
 
 
+def terms_of(word: bytes) -> list[bytes]:
+    return [word, *(word[:k] + b"*" for k in BEGINNINGS if len(word) > k)]
+
+
 def _word_counts(rows: DataFrame) -> DataFrame:
-    """doc_id, y, word, n for rows of doc_id, y, text; a row with a null word for a text without words."""
+    """doc_id, y, word (a term's bytes as Latin-1), n for rows of doc_id, y, text; a row with a null word for a text without words."""
     import pyarrow as pa
 
     def count(batches):
         for batch in batches:
             ids, ys, words, ns = [], [], [], []
             for i, y, text in zip(*(c.to_pylist() for c in batch.columns)):
-                for w, n in (Counter(words_of(text)) or {None: 0}).items():
+                for w, n in (Counter(t for w in words_of(text) for t in terms_of(w)) or {None: 0}).items():
                     ids.append(i)
                     ys.append(y)
-                    words.append(None if w is None else w.decode("utf-8", "replace"))
+                    words.append(None if w is None else w.decode("latin-1"))
                     ns.append(n)
             yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ys, pa.int32()), pa.array(words, pa.string()), pa.array(ns, pa.int32())], names=["doc_id", "y", "word", "n"])
 
@@ -176,18 +183,19 @@ def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc
     import pyarrow as pa
 
     shared = docs.sparkSession.sparkContext.broadcast(model)
-    ready = docs.select(*keys, text_or_empty().alias("text"))
-    kinds = ", ".join(f"{c} {t}" for c, t in ready.dtypes if c != "text")
+    ready, kinds = with_text(docs, keys)
 
     def run(batches):
         learned = shared.value
-        terms, known = learned.terms, {}
+        terms, heads, known = learned.terms, learned.heads, {}
         for batch in batches:
             out = []
             for text in batch.column(batch.num_columns - 1):
                 counts: dict[int, int] = {}
-                for w in filter(terms.__contains__, words_of(text.as_py())):
-                    counts[terms[w]] = counts.get(terms[w], 0) + 1
+                for w in words_of(text.as_py()):
+                    if w[:4] in heads:
+                        for t in filter(terms.__contains__, terms_of(w)):
+                            counts[terms[t]] = counts.get(terms[t], 0) + 1
                 key = tuple(sorted(counts.items()))
                 if (found := known.get(key)) is None:
                     found = learned.score(counts)
