@@ -1,8 +1,8 @@
 """Approximate nearest neighbours by multiprobe p-stable hashing.
 
 Vectors are dealt by id into shards; each shard hashes its unit vectors by L tables of M Gaussian projections cut into
-intervals. For a query the filled buckets of each table are visited in order of estimated success, which for p-stable
-hashing falls with the sum of squared distances from the query's projections to the bucket's intervals, until a share of
+intervals. For a query the filled buckets of each table (the query's own and perturbed ones) are visited in order of estimated success, which for
+p-stable hashing falls with the squared distance from the query's projections to the bucket's middle, until a share of
 the shard has been seen. The tables' candidates are merged and ranked by exact cosine in double precision. Queries come
 in blocks of bounded size, so what is broadcast doesn't grow; each shard returns k rows a query.
 
@@ -57,15 +57,15 @@ def _candidates(units: np.ndarray, queries: np.ndarray, s: Settings) -> np.ndarr
         axes, shift = draw.normal(size=(units.shape[1], s.projections)), draw.uniform(0, s.width, s.projections)
         cells, place = np.unique(np.floor((units @ axes + shift) / s.width).astype(np.int32), axis=0, return_inverse=True)
         place, low = place.ravel(), cells * s.width - shift
-        asked = queries @ axes
-        far = np.zeros((len(queries), len(cells)), np.float32)
-        for m in range(s.projections):
-            gap = low[:, m].astype(np.float32)[None] - asked[:, m].astype(np.float32)[:, None]
-            far += np.maximum(np.maximum(gap, -gap - np.float32(s.width)), 0) ** 2
-        order = np.argsort(far, axis=1, kind="stable")
-        sizes = np.bincount(place, minlength=len(cells))[order]
+        asked, middle = (queries @ axes).astype(np.float32), (low + s.width / 2).astype(np.float32)
+        far = (middle * middle).sum(1)[None] - 2 * (asked @ middle.T)
+        sizes = np.bincount(place, minlength=len(cells))
+        near = min(goal, len(cells))  # a filled bucket holds a vector at least: so many buckets reach the goal
+        order = np.argpartition(far, near - 1, axis=1)[:, :near]
+        order = np.take_along_axis(order, np.argsort(np.take_along_axis(far, order, 1), axis=1), 1)
+        held = sizes[order]
         visited = np.zeros(far.shape, bool)
-        np.put_along_axis(visited, order, np.cumsum(sizes, axis=1) - sizes < goal, 1)
+        np.put_along_axis(visited, order, np.cumsum(held, axis=1) - held < goal, 1)
         out |= visited[:, place]
     return out
 
@@ -76,16 +76,17 @@ def search_shard(ids: np.ndarray, rows: np.ndarray, query_ids: np.ndarray, query
     step = max(1, (1 << 20) // max(1, len(ids)))
     units, asked = _units(rows), _units(query_rows)
     for at in range(0, len(query_ids), step):
-        hit = _candidates(units, asked[at : at + step], s)
-        for i, seen in enumerate(hit, at):
-            near = np.flatnonzero(seen & (ids != query_ids[i]))
+        own = asked[at : at + step]
+        hit = _candidates(units, own, s) & (ids[None] != query_ids[at : at + step, None])
+        rough = np.where(hit, own @ units.T, -np.inf)
+        top = min(k, rough.shape[1])
+        least = np.partition(rough, rough.shape[1] - top, axis=1)[:, rough.shape[1] - top] - 1e-9
+        for i, (line, bar) in enumerate(zip(rough, least), at):
+            near = np.flatnonzero((line >= bar) & np.isfinite(line))  # ties of the k-th stay for the exact ranking
             if not len(near):
                 continue
             q = query_rows[i]
             score = (rows[near] * q).sum(1) / (norms[near] * np.sqrt((q * q).sum()))
-            if len(near) > k:  # all that tie with the k-th stay for the moment
-                keep = score >= np.partition(score, len(score) - k)[len(score) - k]
-                near, score = near[keep], score[keep]
             best = np.lexsort((ids[near], -score))[:k]
             yield np.full(len(best), query_ids[i]), ids[near[best]], score[best]
 
