@@ -118,7 +118,8 @@ class BlobLedger:
         new.write.mode("append").partitionBy("rule_version").parquet(f"{self.location}/findings")
         # The ledger is written after the findings: a run that dies in between scans its blobs again, and duplicates are dropped on reading.
         unseen.select(F.col("unseen_id").alias("blob_id"), F.lit(self.version).alias("rule_version")).write.mode("append").partitionBy("rule_version").parquet(f"{self.location}/ledger")
-        found = self.findings().select("blob_id", "spans").dropDuplicates(["blob_id"])
+        # Written, so that both sides of the join are plain exchanges by blob and one blob with very many paths can be split.
+        found = written(self.findings().select("blob_id", "spans").dropDuplicates(["blob_id"]), "blob-findings")
         return paths.join(found, "blob_id")
 
 
