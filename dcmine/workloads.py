@@ -170,7 +170,7 @@ def lattice(w: Workload) -> Query:
         for g, x in enumerate(space.groups):
             at = {p.op: 1 << i for i, p in enumerate(space.predicates) if p.group == g}
             options = [0, *at.values()] + ([at["<="] | at["!="], at[">="] | at["!="], at["<="] | at[">="]] if x.ordered else [])
-            candidates = candidates.select((F.col("p") + F.explode(F.array(*(F.lit(o).cast("bigint") for o in options)))).alias("p"))
+            candidates = candidates.select("p", F.explode(F.array(*(F.lit(o).cast("bigint") for o in options))).alias("o")).select((F.col("p") + F.col("o")).alias("p"))
         missing = F.col("p").bitwiseAND(F.bitwise_not("e"))
         kept = candidates.where("p <> 0").crossJoin(F.broadcast(ev)).groupBy("p").agg(F.min(F.bit_count(missing)).alias("least"), F.bit_or(F.when(F.bit_count(missing) == 1, missing).otherwise(F.lit(0).cast("bigint"))).alias("needed"))
         text = F.concat_ws(" & ", *(F.when(F.col("p").bitwiseAND(F.lit(1 << i).cast("bigint")) != 0, F.lit(str(x))) for i, x in enumerate(space.predicates)))
