@@ -52,9 +52,40 @@ def split_remainder(mod: int, column: str = "doc_id") -> Column:
 
 
 def with_text(docs: DataFrame, keys: tuple[str, ...]) -> tuple[DataFrame, str]:
-    """The key columns and, last, the text (null as empty) under a name of its own; and the keys' part of a result schema."""
-    ready = docs.select(*keys, text_or_empty().alias("whole text"))
-    return ready, ", ".join(f"`{c}` {t}" for c, t in ready.dtypes[:-1])
+    """The key columns and, last, the text (null as empty) under a name of its own; and the keys' part of a result schema.
+
+    keys ("row",) stands for whole rows in one struct column, which holds the text: it is not sent twice then."""
+    ready = docs.select("row") if keys == ("row",) else docs.select(*keys, text_or_empty().alias("whole text"))
+    return ready, ", ".join(f"`{c}` {t}" for c, t in (ready.dtypes if keys == ("row",) else ready.dtypes[:-1]))
+
+
+def texts_of(batch):
+    """The text column of a batch of with_text's rows."""
+    import pyarrow.compute as pc
+
+    last = batch.column(batch.num_columns - 1)
+    return pc.fill_null(pc.struct_field(last, "text"), "") if batch.schema.names == ["row"] else last
+
+
+def keys_of(batch) -> tuple[list, list[str]]:
+    """The key columns of a batch of with_text's rows, and their names."""
+    n = 1 if batch.schema.names == ["row"] else batch.num_columns - 1
+    return list(batch.columns[:n]), batch.schema.names[:n]
+
+
+def tidy() -> None:
+    """Gives freed memory back at the end of a task: idle Python workers share an executor's memory with later stages."""
+    import ctypes
+    import gc
+
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):
+        pass  # not glibc
 
 
 def text_or_empty(column: str = "text") -> Column:

@@ -19,7 +19,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import with_text, written
+from dcmine.llm.common import keys_of, texts_of, tidy, with_text, written
 
 #: Labelled rows learned from, bytes of each, and domains at most.
 SAMPLE_ROWS, SAMPLE_BYTES, DOMAINS = 4_000, 20_000, 64
@@ -60,11 +60,13 @@ class Classifier:
         x = np.exp(x - x.max(1, keepdims=True))
         return x / x.sum(1, keepdims=True)
 
-    def membership(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """Tokens (words between blanks) and posteriors."""
-        raw = [t.encode("utf-8", "surrogatepass") for t in texts]
-        means = np.array([self._mean(r) for r in raw]).reshape(len(raw), len(self.domains))
-        return np.array([len(r.split()) for r in raw], np.int64), self._posterior(means, self.heat)
+    def membership(self, texts) -> tuple[np.ndarray, np.ndarray]:
+        """Tokens (words between blanks) and posteriors of an Arrow column of texts."""
+        tokens, means = np.zeros(len(texts), np.int64), np.zeros((len(texts), len(self.domains)))
+        for k, t in enumerate(texts):
+            raw = t.as_py().encode("utf-8", "surrogatepass")
+            tokens[k], means[k] = len(raw.split()), self._mean(raw)
+        return tokens, self._posterior(means, self.heat)
 
 
 def _pairs(raw: bytes) -> np.ndarray:
@@ -72,10 +74,12 @@ def _pairs(raw: bytes) -> np.ndarray:
     return (b[:-1] << 8) | b[1:]
 
 
-def learn(labelled: DataFrame, sample_rows: int = SAMPLE_ROWS) -> Classifier:
-    """From labelled(doc_id, text, domain): the sample_rows rows of least id hash."""
+def learn(labelled: DataFrame, only: DataFrame | None = None, sample_rows: int = SAMPLE_ROWS) -> Classifier:
+    """From labelled(doc_id, text, domain), or its rows with an id of `only`: the sample_rows ids of least hash. Ids are chosen
+    before texts are read, so that no text is shuffled."""
     able = labelled.where(F.col("domain").isNotNull() & F.col("text").isNotNull())
-    chosen = able.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows).distinct()
+    ids = able.select("doc_id") if only is None else only.select("doc_id").join(able.select("doc_id"), "doc_id", "left_semi")
+    chosen = written(ids.where("doc_id IS NOT NULL").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows), "mixing-sample")
     rows = able.join(F.broadcast(chosen), "doc_id", "left_semi").select("doc_id", F.substring("text", 1, SAMPLE_BYTES).alias("text"), F.col("domain").cast("string").alias("domain")).toPandas()
     rows = rows.sort_values(["doc_id", "domain", "text"])
     return Classifier(rows["text"].tolist(), rows["domain"].tolist())
@@ -90,9 +94,11 @@ def memberships(docs: DataFrame, classifier: Classifier, keys: tuple[str, ...] =
 
     def run(batches):
         for batch in batches:
-            tokens, posterior = shared.value.membership(batch.column(batch.num_columns - 1).to_pylist())
+            tokens, posterior = shared.value.membership(texts_of(batch))
             made = [pa.array(tokens, pa.int64()), pa.array(list(posterior), pa.list_(pa.float64()))]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *made], names=[*batch.schema.names[:-1], "n_tokens", "posterior"])
+            columns, names = keys_of(batch)
+            yield pa.RecordBatch.from_arrays([*columns, *made], names=[*names, "n_tokens", "posterior"])
+        tidy()
 
     return ready.mapInArrow(run, f"{kinds}, n_tokens bigint, posterior array<double>")
 
@@ -157,26 +163,25 @@ def fit_rates(members: DataFrame, domains: list[str], targets: dict[str, float]
     return Fit(history, step, ridge, now, wanted)
 
 
-def with_rates(members: DataFrame, fit: Fit, domains: list[str], least_copies: int = 0) -> DataFrame:
+def with_rates(members: DataFrame, fit: Fit, domains: list[str], least_copies: int = 0, id_column: str = "doc_id") -> DataFrame:
     """members, rate and copies: the rate rounded up or down by a draw from the id's hash, so that its mean is the rate."""
 
     @F.pandas_udf("double")
     def rate(posterior: pd.Series) -> pd.Series:
         return pd.Series(rates_after(np.array(posterior.tolist()).reshape(len(posterior), len(domains)), fit.residuals, fit.step, fit.ridge))
 
-    draw = F.pmod(F.xxhash64("doc_id", F.lit(977)), F.lit(1 << 20)) / float(1 << 20)
+    draw = F.pmod(F.xxhash64(F.col(id_column), F.lit(977)), F.lit(1 << 20)) / float(1 << 20)
     rated = members.withColumn("rate", rate("posterior"))
     return rated.withColumn("copies", F.greatest(F.lit(least_copies), F.floor(F.col("rate") + draw).cast("int")))
 
 
-def labelled_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
+def learn_languages(docs: DataFrame, labels: DataFrame) -> Classifier:
     """The labelled table of the queries: documents that `labels` lists, their language being the domain."""
-    return docs.join(labels.select("doc_id").where("doc_id IS NOT NULL").distinct(), "doc_id", "left_semi").select("doc_id", "text", F.col("lang").alias("domain"))
+    return learn(docs.select("doc_id", "text", F.col("lang").alias("domain")), only=labels)
 
 
-def mixture(docs: DataFrame, labelled: DataFrame, targets: dict[str, float] | None = None, temper: float = 0.7, keep_all: bool = False) -> DataFrame:
+def mixture(docs: DataFrame, classifier: Classifier, targets: dict[str, float] | None = None, temper: float = 0.7, keep_all: bool = False) -> DataFrame:
     """doc_id, n_tokens, domain (likeliest), posterior, rate, copies."""
-    classifier = learn(labelled)
     members = written(memberships(docs, classifier), "memberships")
     fit = fit_rates(members, classifier.domains, targets, temper, keep_all)
     rated = with_rates(members, fit, classifier.domains)
@@ -185,11 +190,9 @@ def mixture(docs: DataFrame, labelled: DataFrame, targets: dict[str, float] | No
     return rated.select("doc_id", "n_tokens", domain.alias("domain"), "posterior", "rate", "copies")
 
 
-def mix(docs: DataFrame, labelled: DataFrame, targets: dict[str, float] | None = None, temper: float = 0.7, keep_all: bool = True, least_copies: int = 1) -> DataFrame:
+def mix(docs: DataFrame, classifier: Classifier, targets: dict[str, float] | None = None, temper: float = 0.7, keep_all: bool = True, least_copies: int = 1) -> DataFrame:
     """The documents' rows, each as often as its copies say; by default none is lost and scarce domains repeat."""
-    classifier = learn(labelled)
     members = written(memberships(docs, classifier), "memberships")
     fit = fit_rates(members, classifier.domains, targets, temper, keep_all)
-    rows = docs.select("doc_id", "text", F.struct(*docs.columns).alias("row"))
-    again = memberships(rows, classifier, keys=("doc_id", "row"))
-    return with_rates(again, fit, classifier.domains, least_copies).withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")
+    again = memberships(docs.select(F.struct(*docs.columns).alias("row")), classifier, keys=("row",))
+    return with_rates(again, fit, classifier.domains, least_copies, "row.doc_id").withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")

@@ -56,7 +56,7 @@ def op2_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     from dcmine.llm import mixing
 
     docs = table(spark, sf_dir, "documents")
-    return mixing.mixture(docs, mixing.labelled_documents(docs, table(spark, sf_dir, "labels")))
+    return mixing.mixture(docs, mixing.learn_languages(docs, table(spark, sf_dir, "labels")))
 
 
 def op3_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
