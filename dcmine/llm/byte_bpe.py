@@ -21,7 +21,7 @@ from itertools import product
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from dcmine.llm.common import with_text
+from dcmine.llm.common import tidy, with_text
 
 #: Code points of Unicode's White_Space property.
 WHITE = (*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)
@@ -30,12 +30,12 @@ LETTER, CONTRACTED, OPENING, E, ELL, NUMBER, OTHER, APOSTROPHE, SPACE, BLANK = r
 #: What a prefix of a text ends with. After FRESH (a text's start or a finished contraction) any character begins a token.
 IN_LETTERS, IN_NUMBER, IN_OTHER, QUOTE, QUOTE_OPENING, QUOTE_ELL, FRESH, AT_SPACE, AT_BLANK = range(9)
 
-#: Code points handled together.
-CHUNK = 1 << 21
+#: Code points handled, and given out, together.
+CHUNK = 1 << 20
 #: Code points a lane of the scan covers.
 LANE = 128
 #: Entries of each of the two generations of a worker's piece cache.
-CACHE = 150_000
+CACHE = 100_000
 
 
 def class_table() -> np.ndarray:
@@ -229,24 +229,24 @@ def decode(ids: np.ndarray, tokens: list[bytes]) -> bytes:
     return b"".join(map(tokens.__getitem__, ids.tolist()))
 
 
-def _chunks(texts: list[str]):
-    at, size = 0, 0
-    for i, t in enumerate(texts):
-        size += len(t)
-        if size >= CHUNK:
-            yield texts[at : i + 1]
-            at, size = i + 1, 0
-    if at < len(texts):
-        yield texts[at:]
+def row_ranges(texts):
+    """Ranges of an Arrow string column that hold about CHUNK bytes each, and a row at least."""
+    import pyarrow.compute as pc
+
+    ends = np.cumsum(pc.binary_length(texts).to_numpy(zero_copy_only=False).astype(np.int64))
+    at = 0
+    while at < len(ends):
+        to = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + CHUNK, side="right")))
+        yield at, to
+        at = to
 
 
 def encode_texts(texts: list[str], splitter: Splitter, cache: PieceCache):
     """For each text: its ids as bytes, the piece starts in code points, and each piece's bytes of ids."""
     look = cache.__getitem__
-    for chunk in _chunks(texts):
-        for t, starts in zip(chunk, splitter.split(chunk)):
-            coded = [look(t[a:b]) for a, b in zip(starts, starts[1:])]
-            yield b"".join(coded), starts, coded
+    for t, starts in zip(texts, splitter.split(texts)):
+        coded = [look(t[a:b]) for a, b in zip(starts, starts[1:])]
+        yield b"".join(coded), starts, coded
 
 
 def encode_documents(docs: DataFrame, vocabulary: str, outputs: str = "ids", keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -258,34 +258,36 @@ def encode_documents(docs: DataFrame, vocabulary: str, outputs: str = "ids", key
     shared = spark.sparkContext.broadcast((load_ranks(vocabulary), Splitter()))
     ready, kinds = with_text(docs, keys)
     more = "ids array<int>, piece_points array<int>, piece_ids array<int>" if outputs == "ids" else "ids_sha256 string, decoded_sha256 string"
-    slots = [np.int32] * 3
 
     def encode(batches):
         ranks, splitter = shared.value
         cache, tokens = PieceCache(ranks), token_bytes(ranks)
-        for batch in batches:
-            texts = batch.column(batch.num_columns - 1).to_pylist()
-            counts, made = [], ([], [], [])
-            for coded, starts, pieces in encode_texts(texts, splitter, cache):
-                ids = np.frombuffer(coded, "<u4")
-                counts.append(len(ids))
-                if outputs == "ids":
-                    made[0].append(ids.astype(slots[0]))
-                    made[1].append(np.array(starts[:-1], slots[1]))
-                    made[2].append(np.cumsum([0, *(len(p) // 4 for p in pieces[:-1])], dtype=slots[2]) if pieces else np.empty(0, slots[2]))
-                else:
-                    made[0].append(hashlib.sha256(coded).hexdigest())
-                    made[1].append(hashlib.sha256(decode(ids, tokens)).hexdigest())
-            columns = list(batch.columns[:-1])
-            names = [*batch.schema.names[:-1], "n_tokens"]
-            columns.append(pa.array(counts, pa.int64()))
+        for whole in batches:
+            for at, to in row_ranges(whole.column(whole.num_columns - 1)):
+                yield encode_part(whole.slice(at, to - at), splitter, cache, tokens)
+        tidy()
+
+    def encode_part(batch, splitter, cache, tokens):
+        counts, made = [], ([], [], [])
+        for coded, starts, pieces in encode_texts(batch.column(batch.num_columns - 1).to_pylist(), splitter, cache):
+            ids = np.frombuffer(coded, "<u4")
+            counts.append(len(ids))
             if outputs == "ids":
-                columns += [pa.array(m, pa.list_(pa.int32())) for m in made]
-                names += ["ids", "piece_points", "piece_ids"]
+                made[0].append(ids.astype(np.int32))
+                made[1].append(np.array(starts[:-1], np.int32))
+                made[2].append(np.cumsum([0, *(len(p) // 4 for p in pieces[:-1])], dtype=np.int32) if pieces else np.empty(0, np.int32))
             else:
-                columns += [pa.array(m, pa.string()) for m in made[:2]]
-                names += ["ids_sha256", "decoded_sha256"]
-            yield pa.RecordBatch.from_arrays(columns, names=names)
+                made[0].append(hashlib.sha256(coded).hexdigest())
+                made[1].append(hashlib.sha256(decode(ids, tokens)).hexdigest())
+        columns = [*batch.columns[:-1], pa.array(counts, pa.int64())]
+        names = [*batch.schema.names[:-1], "n_tokens"]
+        if outputs == "ids":
+            columns += [pa.array(m, pa.list_(pa.int32())) for m in made]
+            names += ["ids", "piece_points", "piece_ids"]
+        else:
+            columns += [pa.array(m, pa.string()) for m in made[:2]]
+            names += ["ids_sha256", "decoded_sha256"]
+        return pa.RecordBatch.from_arrays(columns, names=names)
 
     return ready.mapInArrow(encode, f"{kinds}, n_tokens bigint, {more}")
 
