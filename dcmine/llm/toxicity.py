@@ -18,16 +18,16 @@ from collections import Counter
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import text_or_empty, with_text, written
+from dcmine.llm.common import keys_of, text_or_empty, texts_of, tidy, with_text, written
 from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
 #: Labelled documents learned from, vocabulary words, and examples that the calibration is fitted on, at most.
-SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 512, 3_000
+SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 256, 3_000
 #: Lengths in bytes of the beginnings of longer words that are terms.
 BEGINNINGS = (4, 5, 6)
-#: A vocabulary word is in so many sampled documents at least, has this chi-square (p = 1e-6, as there are many words) and log odds between the labels.
-LEAST_DOCS, LEAST_CHI2, LEAST_LOG_ODDS = 4, 24.0, 1.5
+#: A vocabulary word is in so many sampled documents at least, has this chi-square (far out, as there are many words) and log odds between the labels.
+LEAST_DOCS, LEAST_CHI2, LEAST_LOG_ODDS = 7, 50.0, 3.0
 NEIGHBOURS, BLOCK, SOFTENING = 15, 64, 0.05
 #: Votes remembered by a worker.
 REMEMBERED = 50_000
@@ -140,13 +140,17 @@ def _word_counts(rows: DataFrame) -> DataFrame:
     def count(batches):
         for batch in batches:
             ids, ys, words, ns = [], [], [], []
-            for i, y, text in zip(*(c.to_pylist() for c in batch.columns)):
+            for k in range(batch.num_rows):
+                i, y, text = (c[k].as_py() for c in batch.columns)
                 for w, n in (Counter(t for w in words_of(text) for t in terms_of(w)) or {None: 0}).items():
                     ids.append(i)
                     ys.append(y)
                     words.append(None if w is None else w.decode("latin-1"))
                     ns.append(n)
-            yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ys, pa.int32()), pa.array(words, pa.string()), pa.array(ns, pa.int32())], names=["doc_id", "y", "word", "n"])
+                if len(ids) >= 1 << 15 or k + 1 == batch.num_rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ys, pa.int32()), pa.array(words, pa.string()), pa.array(ns, pa.int32())], names=["doc_id", "y", "word", "n"])
+                    ids, ys, words, ns = [], [], [], []
+        tidy()
 
     return rows.mapInArrow(count, "doc_id bigint, y int, word string, n int")
 
@@ -190,7 +194,7 @@ def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc
         terms, heads, known = learned.terms, learned.heads, {}
         for batch in batches:
             out = []
-            for text in batch.column(batch.num_columns - 1):
+            for text in texts_of(batch):
                 counts: dict[int, int] = {}
                 for w in words_of(text.as_py()):
                     if w[:4] in heads:
@@ -204,6 +208,8 @@ def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc
                 out.append(found)
             score = [s for s, _ in out]
             made = [pa.array(score, pa.float64()), pa.array([int(s >= 0.5) for s in score], pa.int32()), pa.array([e for _, e in out], pa.string())]
-            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], *made], names=[*batch.schema.names[:-1], "score", "predicted", "evidence"])
+            columns, names = keys_of(batch)
+            yield pa.RecordBatch.from_arrays([*columns, *made], names=[*names, "score", "predicted", "evidence"])
+        tidy()
 
     return ready.mapInArrow(run, f"{kinds}, score double, predicted int, evidence string")
