@@ -4,7 +4,7 @@ Examples are a bounded sample of labelled documents over a vocabulary of words t
 test of document frequencies); beginnings of words count as terms too, marked by a star, since insults are inflected. Their unit vectors lie in an inverted index cut into blocks of examples, each with its
 largest weight per term: the product with a query's weights bounds all cosines of a block, so blocks are visited from the
 highest bound until the bound falls below the k-th best cosine found. That is exact. The k nearest vote with weights
-falling with distance, and a logistic fit to leave-one-out votes of the examples turns votes into probabilities.
+falling with distance, and an isotonic fit to leave-one-out votes of the examples turns votes into probabilities.
 
 Defined results: a text without any vocabulary word (null and empty ones too) gets the rate of toxic examples among such
 texts; neighbours tie by the smaller id; with no labelled example every score is 0; repeated rows give repeated results;
@@ -13,8 +13,6 @@ an empty table gives no rows. Labels, lang, source and ids are no inputs of a sc
 
 from __future__ import annotations
 
-from collections import Counter
-
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
@@ -23,7 +21,7 @@ from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
 #: Labelled documents learned from, vocabulary words, and examples that the calibration is fitted on, at most.
-SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 256, 3_000
+SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 512, 3_000
 #: Lengths in bytes of the beginnings of longer words that are terms.
 BEGINNINGS = (4, 5, 6)
 #: A vocabulary word is in so many sampled documents at least, has this chi-square (far out, as there are many words) and log odds between the labels.
@@ -82,7 +80,6 @@ class Model:
         self.idf = np.log((1 + sampled) / (1 + docs)) + 1
         self.prior = (bare[1] + 0.5) / (bare[0] + 1) if sampled else 0.0
         self.index = None
-        self.slope, self.shift = 1.0, 0.0
         if examples:
             vectors = [self.vector(tf) for _, _, tf in examples]
             self.index = Index(np.array([i for i, _, _ in examples]), np.array([y for _, y, _ in examples]), vectors, len(words))
@@ -100,86 +97,112 @@ class Model:
         return float((weight @ self.index.labels[at] + rest * self.prior) / (weight.sum() + rest)), at, cosine
 
     def _calibrate(self, vectors: list[dict[int, float]]) -> None:
+        """Isotonic fit: neighbouring votes are pooled until rates rise with votes; a pool's rate is softened by half a row each way."""
         step = -(-len(vectors) // CALIBRATION_ROWS)
         own = range(0, len(vectors), step)
-        x = _logit(np.array([self.votes(vectors[self.index.order[p]], p)[0] for p in own]))
+        vote = np.array([self.votes(vectors[self.index.order[p]], p)[0] for p in own])
         y = self.index.labels[list(own)].astype(float)
-        n1, n0 = y.sum(), len(y) - y.sum()
-        aim = np.where(y > 0, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))  # softened, so that separable votes keep a finite slope
-        design, fit = np.c_[x, np.ones(len(x))], np.array([1.0, 0.0])
-        for _ in range(30):
-            p = 1 / (1 + np.exp(-design @ fit))
-            gradient = design.T @ (p - aim) + 1e-3 * fit
-            fit -= np.linalg.solve((design * (p * (1 - p))[:, None]).T @ design + 1e-3 * np.eye(2), gradient)
-            fit = np.clip(fit, -20, 20)
-        if np.isfinite(fit).all() and fit[0] > 0:
-            self.slope, self.shift = fit
+        pools: list[list[float]] = []  # toxic, rows, sum of votes
+        for k in np.lexsort((y, vote)):
+            pools.append([y[k], 1.0, vote[k]])
+            while len(pools) > 1 and pools[-2][0] * pools[-1][1] >= pools[-1][0] * pools[-2][1]:
+                last = pools.pop()
+                pools[-1] = [u + v for u, v in zip(pools[-1], last)]
+        self.at = np.array([v / n for _, n, v in pools])
+        self.rate = np.maximum.accumulate([(t + 0.5) / (n + 1) for t, n, _ in pools])
 
     def score(self, counts: dict[int, int]) -> tuple[float, str]:
         """Probability, and the three nearest examples as id:cosine:label."""
         if not counts or self.index is None:
             return self.prior, ""
         vote, at, cosine = self.votes(self.vector(counts))
-        p = 1 / (1 + np.exp(-(self.slope * _logit(np.array([vote]))[0] + self.shift)))
-        return float(p), ",".join(f"{self.index.ids[a]}:{c:.4f}:{self.index.labels[a]}" for a, c in zip(at[:3], cosine[:3]))
-
-
-def _logit(p: np.ndarray) -> np.ndarray:
-    p = np.clip(p, 1e-4, 1 - 1e-4)
-    return np.log(p / (1 - p))
+        return float(np.interp(vote, self.at, self.rate)), ",".join(f"{self.index.ids[a]}:{c:.4f}:{self.index.labels[a]}" for a, c in zip(at[:3], cosine[:3]))
 
 
 def terms_of(word: bytes) -> list[bytes]:
     return [word, *(word[:k] + b"*" for k in BEGINNINGS if len(word) > k)]
 
 
-def _word_counts(rows: DataFrame) -> DataFrame:
-    """doc_id, y, word (a term's bytes as Latin-1), n for rows of doc_id, y, text; a row with a null word for a text without words."""
+def _term_totals(rows: DataFrame) -> DataFrame:
+    """term (its bytes as Latin-1), toxic, held: rows of (doc_id, y, text) with each term, summed up within a task first; under
+    the null term, all rows."""
     import pyarrow as pa
 
+    def packed(held: dict[bytes | None, list[int]]):
+        terms = [None if t is None else t.decode("latin-1") for t in held]
+        toxic, total = zip(*held.values())
+        return pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array(toxic, pa.int64()), pa.array(total, pa.int64())], names=["term", "toxic", "held"])
+
     def count(batches):
+        held: dict[bytes | None, list[int]] = {}
         for batch in batches:
-            ids, ys, words, ns = [], [], [], []
             for k in range(batch.num_rows):
-                i, y, text = (c[k].as_py() for c in batch.columns)
-                for w, n in (Counter(t for w in words_of(text) for t in terms_of(w)) or {None: 0}).items():
-                    ids.append(i)
-                    ys.append(y)
-                    words.append(None if w is None else w.decode("latin-1"))
-                    ns.append(n)
-                if len(ids) >= 1 << 15 or k + 1 == batch.num_rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int64()), pa.array(ys, pa.int32()), pa.array(words, pa.string()), pa.array(ns, pa.int32())], names=["doc_id", "y", "word", "n"])
-                    ids, ys, words, ns = [], [], [], []
+                _, y, text = (c[k].as_py() for c in batch.columns)
+                for t in {None}.union(t for w in set(words_of(text)) for t in terms_of(w)):
+                    own = held.setdefault(t, [0, 0])
+                    own[0] += y
+                    own[1] += 1
+                if len(held) >= 300_000:
+                    yield packed(held)
+                    held = {}
+        if held:
+            yield packed(held)
+        del held
         tidy()
 
-    return rows.mapInArrow(count, "doc_id bigint, y int, word string, n int")
+    part = rows.mapInArrow(count, "term string, toxic bigint, held bigint")
+    return part.groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("held").alias("held"))
+
+
+def _examples(rows: DataFrame, terms: dict[bytes, int]) -> list[tuple[int, int, dict[int, int]]]:
+    """doc_id, y and counts of vocabulary terms of the rows that hold any: at most as many as were sampled."""
+    import pyarrow as pa
+
+    heads = {t[: BEGINNINGS[0]].rstrip(b"*") for t in terms}
+
+    def find(batches):
+        for batch in batches:
+            out = []
+            for k in range(batch.num_rows):
+                i, y, text = (c[k].as_py() for c in batch.columns)
+                if counts := vocabulary_counts(text, terms, heads):
+                    out.append((i, y, list(counts), list(counts.values())))
+            i, y, at, n = zip(*out) if out else ((), (), (), ())
+            yield pa.RecordBatch.from_arrays([pa.array(i, pa.int64()), pa.array(y, pa.int32()), pa.array(at, pa.list_(pa.int32())), pa.array(n, pa.list_(pa.int32()))], names=["doc_id", "y", "terms", "n"])
+
+    found = rows.mapInArrow(find, "doc_id bigint, y int, terms array<int>, n array<int>").collect()
+    return sorted(((r["doc_id"], r["y"], dict(sorted(zip(r["terms"], r["n"])))) for r in found), key=lambda e: (e[0], e[1], sorted(e[2].items())))
+
+
+def vocabulary_counts(text: str, terms: dict[bytes, int], heads: set[bytes]) -> dict[int, int]:
+    counts: dict[int, int] = {}
+    for w in words_of(text):
+        if w[: BEGINNINGS[0]] in heads:
+            for t in filter(terms.__contains__, terms_of(w)):
+                counts[terms[t]] = counts.get(terms[t], 0) + 1
+    return counts
 
 
 def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sample_rows: int = SAMPLE_ROWS) -> Model:
+    """The sampled texts are read twice, for the terms and for the examples; nothing but sums per term is shuffled."""
     sample = written(labelled_sample(labels, "toxic", mod, held, sample_rows), "toxic-sample")
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).join(F.broadcast(sample), "doc_id")
     rows = rows.select("doc_id", F.least(F.col("y"), F.lit(1)).alias("y"), "text")
-    counts = written(_word_counts(rows), "toxic-words")
-    per_doc = counts.groupBy("doc_id").agg(F.max("y").alias("y"))
-    total, toxic = per_doc.agg(F.count(F.lit(1)), F.coalesce(F.sum("y"), F.lit(0))).first()
-    if not total:
+    totals = written(_term_totals(rows), "toxic-terms")
+    every = totals.where("term IS NULL").first()
+    if every is None:
         return Model([], np.empty(0), 0, (0, 0), [])
-    a, b = F.col("with_toxic"), F.col("with_all") - F.col("with_toxic")
+    total, toxic = every["held"], every["toxic"]
+    a, b = F.col("toxic"), F.col("held") - F.col("toxic")
     c, d = F.lit(toxic) - a, F.lit(total - toxic) - b
     odds = F.log((a + 0.5) * (d + 0.5) / ((b + 0.5) * (c + 0.5)))
     chi2 = F.lit(float(total)) * F.pow(a * d - b * c, 2) / F.greatest(F.lit(1.0), (a + b).cast("double") * (c + d) * (a + c) * (b + d))
-    one = counts.where("word IS NOT NULL").dropDuplicates(["doc_id", "word"])
-    words = one.groupBy("word").agg(F.sum("y").alias("with_toxic"), F.count(F.lit(1)).alias("with_all")).where(F.col("with_all") >= LEAST_DOCS)
-    words = words.where((chi2 >= LEAST_CHI2) & (F.abs(odds) >= LEAST_LOG_ODDS)).orderBy(chi2.desc(), "word").limit(TERMS).select("word", "with_all").toPandas()
-    place = {w: i for i, w in enumerate(words["word"])}
-    held_words = docs.sparkSession.createDataFrame(words[["word"]], "word string") if len(words) else None
-    examples: dict[int, tuple[int, dict[int, int]]] = {}
-    if held_words is not None:
-        found = one.join(F.broadcast(held_words), "word").select("doc_id", "y", "word", "n").toPandas().sort_values(["doc_id", "word"])
-        for i, y, w, n in found.itertuples(index=False):
-            examples.setdefault(int(i), (int(y), {}))[1][place[w]] = int(n)
-    bare = (int(total) - len(examples), int(toxic) - sum(y for y, _ in examples.values()))
-    return Model(list(words["word"]), words["with_all"].to_numpy(float), int(total), bare, [(i, y, tf) for i, (y, tf) in sorted(examples.items())])
+    telling = totals.where(F.col("term").isNotNull() & (F.col("held") >= LEAST_DOCS) & (chi2 >= LEAST_CHI2) & (F.abs(odds) >= LEAST_LOG_ODDS))
+    words = telling.orderBy(chi2.desc(), "term").limit(TERMS).select("term", "held").collect()
+    terms = {r["term"].encode("latin-1"): i for i, r in enumerate(words)}
+    examples = _examples(rows, terms) if terms else []
+    bare = (total - len(examples), toxic - sum(y for _, y, _ in examples))
+    return Model([r["term"] for r in words], np.array([r["held"] for r in words], float), total, bare, examples)
 
 
 def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
@@ -195,11 +218,7 @@ def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc
         for batch in batches:
             out = []
             for text in texts_of(batch):
-                counts: dict[int, int] = {}
-                for w in words_of(text.as_py()):
-                    if w[:4] in heads:
-                        for t in filter(terms.__contains__, terms_of(w)):
-                            counts[terms[t]] = counts.get(terms[t], 0) + 1
+                counts = vocabulary_counts(text.as_py(), terms, heads)
                 key = tuple(sorted(counts.items()))
                 if (found := known.get(key)) is None:
                     found = learned.score(counts)
