@@ -38,6 +38,7 @@ class CompletionConfig:
     merge_pairs: bool = True
     pipelined: bool = True
     witnesses: int | None = None
+    small_pairs: int = 1024
     local_rows: int = 20_000
     bucket_rows: int = 20_000
     block_rows: int = 5_000
@@ -100,7 +101,7 @@ def _runner(enc: Encoded, config: CompletionConfig, root: Node):
 
     def run(left: pd.DataFrame, right: pd.DataFrame | None = None) -> pd.DataFrame:
         l, r = _sides(columns, left, right)
-        t = TreeRun(space, l, r, both, config.witnesses, config.merge_pairs, config.pipelined)
+        t = TreeRun(space, l, r, both, config.witnesses, config.merge_pairs, config.pipelined, small_pairs=config.small_pairs)
         if len(l.rid) and len(r.rid):
             t.run(root, (whole(l), whole(r)))
         return _result(space, t)
@@ -117,14 +118,14 @@ def _local(enc: Encoded, steps: dict[int, list], config: CompletionConfig) -> Da
     chunks = [{dc: steps[dc] for dc in own} for own in np.array_split(np.array(ordered, object), tasks)]
     shared = spark.sparkContext.broadcast((frame, chunks))
     space, columns = enc.space, enc.columns
-    options = (config.use_symmetry, config.witnesses, config.merge_pairs, config.pipelined)
+    options = {"both_ways": config.use_symmetry, "witnesses": config.witnesses, "merge": config.merge_pairs, "pipelined": config.pipelined, "small_pairs": config.small_pairs}
 
     def run(parts):
         rows, own = shared.value
         side, _ = _sides(columns, rows)
         for part in parts:
             for k in part["id"]:
-                t = TreeRun(space, side, side, *options)
+                t = TreeRun(space, side, side, **options)
                 t.run(build_tree(own[k]), (whole(side), whole(side)))
                 yield _result(space, t)
 

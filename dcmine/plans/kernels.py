@@ -54,6 +54,12 @@ def refine_equal(left: Side, right: Side, l: np.ndarray, r: np.ndarray, a: str,
     x, _, own = _groups(left.columns[a][l])
     y, _, theirs = _groups(right.columns[b][r])
     _, i, j = np.intersect1d(x, y, assume_unique=True, return_indices=True)
+    # Most groups of a key hold one row on both sides, the same one: they're dropped at once.
+    first_l, first_r = (np.array([g[0] for g in gs], np.int64) for gs in (own, theirs))
+    alone = np.array([len(own[p]) == 1 == len(theirs[q]) for p, q in zip(i, j)], bool)
+    if len(i):
+        keep = ~(alone & (left.rid[l[first_l[i]]] == right.rid[r[first_r[j]]]))
+        i, j = i[keep], j[keep]
     for p, q in zip(i, j):
         pl, pr = l[own[p]], r[theirs[q]]
         if useful(left, right, pl, pr):

@@ -121,7 +121,9 @@ class TreeRun:
     """Runs a tree over cluster pairs and gathers the keys of violating pairs, in both directions.
 
     witnesses: pairs looked at for each leaf, all if None. pipelined: each cluster pair goes on before the next is made; else
-    a step's pairs are all made first, which takes more memory and is there to be measured."""
+    a step's pairs are all made first, which takes more memory and is there to be measured. small_pairs: cluster pairs of at
+    most so many row pairs aren't refined further if a subtree of several steps is left; their row pairs are compared at
+    once and tested against all its constraints."""
 
     space: PredicateSpace
     left: Side
@@ -131,9 +133,12 @@ class TreeRun:
     merge: bool = True
     pipelined: bool = True
     tile: int = 1 << 20
+    small_pairs: int = 1024
     keys: set[Key] = field(default_factory=set)
     counters: Counter = field(default_factory=Counter)
     violated: set[int] = field(default_factory=set)
+    subtrees: dict[int, tuple[list[int], int]] = field(default_factory=dict)
+    masks: dict[Key, int] = field(default_factory=dict)
 
     def run(self, root: Node, pair: Pair) -> None:
         if useful(self.left, self.right, *pair):
@@ -143,6 +148,9 @@ class TreeRun:
         self.counters["peak_live"] = max(self.counters["peak_live"], live)
         for dc in node.constraints:
             self._leaf(dc, pair)
+        if len(pair[0]) * len(pair[1]) <= self.small_pairs and self._below(node)[1] >= 3:
+            self._compare(self._below(node)[0], pair)
+            return
         for step, child in sorted(node.children.items(), key=lambda x: -x[1].edges()):
             self.counters["refinements"] += 1
             made = refine(self.left, self.right, pair, kernel_step(self.space, step, self.merge))
@@ -153,6 +161,34 @@ class TreeRun:
                 self.counters["cluster_pairs"] += 1
                 self._visit(child, (l, r), live + (len(l) + len(r) if self.pipelined else 0))
 
+    def _below(self, node: Node) -> tuple[list[int], int]:
+        """Constraints under a node's children, and the number of edges to them."""
+        if id(node) not in self.subtrees:
+            own: list[int] = []
+            for child in node.children.values():
+                each_leaf(child, own.append)
+            self.subtrees[id(node)] = (own, node.edges())
+        return self.subtrees[id(node)]
+
+    def _compare(self, constraints: list[int], pair: Pair) -> None:
+        i, j = (x.ravel() for x in np.meshgrid(*pair, indexing="ij"))
+        other = self.left.rid[i] != self.right.rid[j]
+        i, j = i[other], j[other]
+        self.counters["pairs_evaluated"] += len(i)
+        ahead = list(map(tuple, pair_keys(self.space, self.left.columns, self.right.columns, i, j).tolist()))
+        bad = set()
+        for k in set(ahead):
+            if k not in self.masks:
+                self.masks[k] = self.space.evidence(k)
+            if broken := [dc for dc in constraints if not dc & ~self.masks[k]]:
+                bad.add(k)
+                self.violated.update(broken)
+        if bad:
+            self.keys |= bad
+            if self.both_ways:
+                at = np.array([n for n, k in enumerate(ahead) if k in bad])
+                self.keys.update(distinct_keys(pair_keys(self.space, self.right.columns, self.left.columns, j[at], i[at]))[0])
+
     def _leaf(self, dc: int, pair: Pair) -> None:
         l, r = pair
         if self.witnesses is not None:

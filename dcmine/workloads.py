@@ -300,7 +300,7 @@ def orders34_space(spark: SparkSession, sf_dir: str) -> PredicateSpace:
 
 
 def orders34(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return discover.discover_sic(src.orders_wide(spark, sf_dir), orders34_space(spark, sf_dir), SicConfig(completion="witness")).to_df(spark)
+    return discover.discover_sic(src.orders_wide(spark, sf_dir), orders34_space(spark, sf_dir)).to_df(spark)
 
 
 def lineitem50(spark: SparkSession, sf_dir: str) -> DataFrame:
