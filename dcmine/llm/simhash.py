@@ -14,7 +14,7 @@ words than a shingle make one shingle of all of them; repeated rows give repeate
 from __future__ import annotations
 
 from functools import partial
-from itertools import combinations
+from itertools import combinations, product
 
 import numpy as np
 import pandas as pd
@@ -164,24 +164,31 @@ def digest_columns(groups: DataFrame) -> DataFrame:
 # --- Near-duplicates by word shingles: wide links, in two sketches ---------------------------------------------------
 
 
-def two_sketches(text: str, shingle: int) -> tuple[int, int, int]:
-    """64-bit SimHash of the distinct words, and the 128-bit SimHash of the shingles as two integers."""
+#: Seeds of the word fingerprints: a pair is a candidate if either shares enough positional bytes.
+WORD_SEEDS = (42, 7)
+
+
+PRINTS = tuple(f"own{i}" for i in range(len(WORD_SEEDS)))
+
+
+def sketches_of(text: str, shingle: int) -> tuple[int, ...]:
+    """64-bit SimHashes of the distinct words, one for each seed, and the 128-bit SimHash of the shingles as two integers."""
     import xxhash
 
     words = word_lists(text)
     if not words:
-        return 0, 0, 0
-    own = majority_bits(np.fromiter((xxhash.xxh64_intdigest(w, seed=42) for w in set(words)), np.uint64))
+        return (0,) * (len(WORD_SEEDS) + 2)
+    own = [majority_bits(np.fromiter((xxhash.xxh64_intdigest(w, seed=seed) for w in set(words)), np.uint64)) for seed in WORD_SEEDS]
     grams = [b" ".join(words)] if len(words) < shingle else map(b" ".join, zip(*(words[i:] for i in range(shingle))))
     digests = b"".join(map(xxhash.xxh3_128_digest, grams))
     n, ones = len(digests) // 16, np.zeros(128, np.int64)
     for at in range(0, len(digests), 16 << 15):
         ones += np.unpackbits(np.frombuffer(digests[at : at + (16 << 15)], np.uint8).reshape(-1, 16), axis=1).sum(0, dtype=np.int64)
     low, high = np.packbits(ones * 2 > n).view("<i8")
-    return own, int(low), int(high)
+    return (*own, int(low), int(high))
 
 
-def most_sketch_bits(similarity: float, deviations: float = 1.6) -> int:
+def most_sketch_bits(similarity: float, deviations: float = 1.8) -> int:
     """Bits of 128 in which shingle sketches of that Jaccard similarity differ at most, so many deviations above the mean.
 
     The angle between the indicator vectors of two shingle sets of like size and similarity s has the cosine 2s / (1 + s)."""
@@ -247,17 +254,17 @@ def _unsigned(frame: pd.DataFrame, *names: str) -> np.ndarray:
 
 
 def sketch_links(nodes: DataFrame, most: int, bits: int = 5) -> DataFrame:
-    """(a, b) links over nodes(node, own, low, high): pairs whose word fingerprints share 8 - bits positional bytes, the minimum that
-    distance `bits` guarantees, and whose shingle sketches differ in at most `most` bits.
+    """(a, b) links over nodes(node, own0, own1, ..., low, high): pairs of which some word fingerprint shares 8 - bits positional bytes,
+    the minimum that distance `bits` guarantees, and whose shingle sketches differ in at most `most` bits.
 
     Postings are combined before the shuffle: within an Arrow batch the lists are linked already and only leaders go on."""
     masks = np.array(_position_masks(bits), np.uint64)
 
     def batch_postings(part: pd.DataFrame):
-        own, sketches, node = _unsigned(part, "own")[:, 0], _unsigned(part, "low", "high"), part["node"].to_numpy(np.int64)
+        prints, sketches, node = _unsigned(part, *PRINTS), _unsigned(part, "low", "high"), part["node"].to_numpy(np.int64)
         links, kept = [], []
-        for c, m in enumerate(masks):
-            key = own & m
+        for c, (seed, m) in enumerate(product(range(len(PRINTS)), masks)):
+            key = prints[:, seed] & m
             order = np.argsort(key, kind="stable")
             found, leads = _listed(np.full(len(key), c), key[order], node[order], sketches[order], most)
             links.append(found)
@@ -303,13 +310,14 @@ def sketch_links(nodes: DataFrame, most: int, bits: int = 5) -> DataFrame:
 def near_duplicates(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """doc_id, component_id: groups of documents whose shingle sets have about that similarity or more."""
 
-    @F.pandas_udf("own bigint, low bigint, high bigint")
+    marks = [*PRINTS, "low", "high"]
+
+    @F.pandas_udf(", ".join(f"{m} bigint" for m in marks))
     def sketch(texts: pd.Series) -> pd.DataFrame:
-        return pd.DataFrame([two_sketches(t, shingle) for t in texts], columns=["own", "low", "high"]).astype(np.int64)
+        return pd.DataFrame([sketches_of(t, shingle) for t in texts], columns=marks).astype(np.int64)
 
     sketches = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), sketch(text_or_empty()).alias("s")).select("doc_id", "s.*")
     sketches = written(sketches, "sketches")
-    marks = ["own", "low", "high"]
     nodes = written(sketches.groupBy(*marks).agg(F.min("doc_id").alias("node")), "sketch-nodes")
     found = written(components(sketch_links(nodes, most_sketch_bits(similarity))), "sketch-components")
     named = written(nodes.join(found, "node", "left").select(*marks, F.coalesce("component", "node").alias("component_id")), "sketch-names")
