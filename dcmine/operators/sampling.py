@@ -65,12 +65,15 @@ class ShardSampler:
         self.trace.append(("random" if counted else "focused", self.evaluations, len(self.found)))
         return new / len(i)
 
-    def random(self, k: int) -> None:
-        """Each row with the k rows after it in a ring of random order."""
+    def random(self, k: int, method: str = "ring") -> None:
+        """ring: each row with the k rows after it in a random order. partner: k times each row with another row drawn for it."""
         i = np.arange(self.n)
         order = self.draw.permutation(self.n)
         for step in range(1, min(k, self.n - 1) + 1):
-            self._take(order, order[(i + step) % self.n], True)
+            if method == "partner":
+                self._take(i, (i + 1 + self.draw.integers(0, self.n - 1, self.n)) % self.n, True)
+            else:
+                self._take(order, order[(i + step) % self.n], True)
 
     def foci(self) -> list[Focus]:
         """Same-cluster and other-cluster strategies for each compared attribute; preceding and following ones if it's ordered."""
@@ -131,7 +134,7 @@ class Sampled:
 
 
 def sample_evidence(
-    enc: Encoded, k: int = 20, threshold: float = 0.005, max_runs: int | None = None, max_seconds: float | None = None, seed: int = 0, focused: bool = True, sample_rows: int = 2_000_000, shard_rows: int = 100_000
+    enc: Encoded, k: int = 20, threshold: float = 0.005, max_runs: int | None = None, max_seconds: float | None = None, seed: int = 0, focused: bool = True, sample_rows: int = 2_000_000, shard_rows: int = 100_000, method: str = "ring"
 ) -> Sampled:
     """Random and focused sampling of at most sample_rows rows (by id), shard by shard."""
     space, columns = enc.space, enc.columns
@@ -143,7 +146,7 @@ def sample_evidence(
         s = ShardSampler(space, arrays(rows, columns)[0], len(rows), (seed, int(rows["rid"].iloc[0])))
         began = time.monotonic()
         if len(rows) > 1:
-            s.random(k)
+            s.random(k, method)
         middle = time.monotonic()
         if focused and len(rows) > 1:
             s.focused(threshold, max_runs, max_seconds)

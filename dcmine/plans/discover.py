@@ -28,6 +28,7 @@ class SicConfig:
     and no larger ones. sample_rows bounds the rows that sampling looks at; completion always covers the whole table."""
 
     k: int = 20
+    sampler: str = "ring"
     focused_threshold: float = 0.005
     focused_max_runs: int | None = None
     max_seconds: float | None = None
@@ -93,7 +94,7 @@ def discover_sic(df: DataFrame, space: PredicateSpace | None = None, config: Sic
 
     enc = encode_table(df, space, config.null_policy)
     lap("encode")
-    sampled = sample_evidence(enc, config.k, config.focused_threshold, config.focused_max_runs, config.max_seconds, config.seed, sample_rows=config.sample_rows, shard_rows=config.shard_rows)
+    sampled = sample_evidence(enc, config.k, config.focused_threshold, config.focused_max_runs, config.max_seconds, config.seed, sample_rows=config.sample_rows, shard_rows=config.shard_rows, method=config.sampler)
     evidence = sampled.evidence
     counters["pairs_sampled"], counters["evidence_sampled"] = sampled.evaluations, len(evidence)
     lap("sampling")
@@ -135,7 +136,7 @@ def discover_sample_only(df: DataFrame, space: PredicateSpace | None = None, con
     config = config or SicConfig()
     space = space or build_predicate_space(df, config.space_mode, orientation=config.orientation)
     enc = encode_table(df, space, config.null_policy)
-    s = sample_evidence(enc, config.k, config.focused_threshold, config.focused_max_runs, config.max_seconds, config.seed, sample_rows=config.sample_rows, shard_rows=config.shard_rows)
+    s = sample_evidence(enc, config.k, config.focused_threshold, config.focused_max_runs, config.max_seconds, config.seed, sample_rows=config.sample_rows, shard_rows=config.shard_rows, method=config.sampler)
     counters = Counter(pairs_sampled=s.evaluations)
     return DiscoveryResult(space, invert(df.sparkSession, s.evidence, space, config, counters), s.evidence, {}, counters, config.max_dc_size)
 

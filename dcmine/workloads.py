@@ -341,6 +341,8 @@ def _registry() -> dict[str, tuple[Query, str | None]]:
         "naive_completion": SicConfig(completion="naive"),
         "unfocused": SicConfig(focused_max_runs=0),
         "k5": SicConfig(k=5),
+        "partner_sampler": SicConfig(sampler="partner"),
+        "refine_all": SicConfig(check=CompletionConfig(small_pairs=0)),
         "threshold05": SicConfig(focused_threshold=0.05),
         "incremental": SicConfig(inverter="incremental"),
         "parallel": SicConfig(inverter="parallel"),
