@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -18,7 +20,9 @@ def work_dir(spark: SparkSession) -> str:
         sc = spark.sparkContext
         root = sc.getCheckpointDir()
         if not root:
-            root = "file://" + tempfile.mkdtemp(prefix="dcmine-")
+            own = tempfile.mkdtemp(prefix="dcmine-")
+            atexit.register(shutil.rmtree, own, ignore_errors=True)
+            root = "file://" + own
             sc.setCheckpointDir(root)
     return root.rstrip("/")
 
