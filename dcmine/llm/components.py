@@ -13,13 +13,14 @@ def _both_ways(links: DataFrame) -> DataFrame:
 
 def _large_star(links: DataFrame) -> DataFrame:
     near = _both_ways(links)
-    least = near.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("root"))
+    # Written, so that the join is between plain exchanges and the links of a node with very many can be split.
+    least = written(near.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("root")), "link-roots")
     return near.where("b > a").join(least, "a").select(F.col("b").alias("a"), F.col("root").alias("b")).where("a <> b")
 
 
 def _small_star(links: DataFrame) -> DataFrame:
     """links with b < a."""
-    least = links.groupBy("a").agg(F.min("b").alias("root"))
+    least = written(links.groupBy("a").agg(F.min("b").alias("root")), "link-roots")
     moved = links.join(least, "a").where("b <> root").select(F.col("b").alias("a"), F.col("root").alias("b"))
     return moved.unionByName(least.select("a", F.col("root").alias("b")))
 
@@ -30,7 +31,7 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     links = written(links, "links")
     before = None
     for _ in range(most_rounds):
-        links = written(_small_star(_large_star(links)).distinct(), "links")
+        links = written(_small_star(written(_large_star(links), "links")).distinct(), "links")
         mark = links.agg(F.count(F.lit(1)), F.expr("bit_xor(xxhash64(a, b))"), F.sum(F.expr("CAST(hash(b, a) AS BIGINT)"))).first()
         if mark == before:
             break
