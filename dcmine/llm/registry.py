@@ -91,5 +91,30 @@ SELECT doc_id, keep_id, group_size, doc_id = keep_id AS kept, s AS text_sha256 F
 }
 
 
+def _either(word: str) -> str:
+    """A pattern for a word's letters in either case, ASCII only."""
+    return "".join(f"[{c.upper()}{c}]" if c.isalpha() else c for c in word)
+
+
+def secret_scan_sql() -> str:
+    """The scan of op4 over DuckDB's own regular expressions and lists; no ledger."""
+    from dcmine.llm.secret_scan import BASE_RULES, RULES
+
+    words = "|".join(map(_either, ("password", "passwd", "secret", "token"))) + f"|{_either('api')}_?{_either('key')}"
+    assign = f"""({words})["']?\\x20*[:=]\\x20*["']?([A-Za-z0-9+/_.=-]+)"""
+    patterns = [(assign if r.kind == "assign" else r.pattern).replace("'", "''") for r in RULES]
+    hits = " UNION ALL ".join(f"SELECT doc_id, {i} AS nth, '{r.kind}' AS kind, regexp_extract_all(t, '{p}') AS hits, string_split_regex(t, '{p}') AS gaps FROM d" for i, (r, p) in enumerate(zip(RULES, patterns)))
+    size = lambda xs: f"coalesce(list_sum(list_transform({xs}, lambda x: length(x))), 0)"
+    span = "kind || ':' || CAST(start AS BIGINT) || ':' || CAST(stop AS BIGINT)"
+    counts = ", ".join(f"count(*) FILTER (kind = '{r.kind}') AS n_{r.kind}" for r in BASE_RULES)
+    return (
+        f"WITH d AS (SELECT doc_id, coalesce(text, '') AS t FROM documents), h AS ({hits}), e AS (SELECT *, unnest(range(1, len(hits) + 1)) AS i FROM h WHERE len(hits) > 0),"
+        f" s AS (SELECT doc_id, nth, kind, hits[i] AS hit, {size('gaps[1:i]')} + CASE WHEN i > 1 THEN {size('hits[1:i - 1]')} ELSE 0 END AS start FROM e),"
+        f" f AS (SELECT doc_id, nth, kind, start, start + length(hit) AS stop FROM s WHERE nth > 0 OR length(regexp_extract(hit, '{patterns[0]}', 2)) >= 8)"
+        f" SELECT d.doc_id, {counts}, sha256(coalesce(string_agg({span}, ',' ORDER BY start, nth) FILTER (nth < {len(BASE_RULES)}), '')) AS base_sha256,"
+        f" coalesce(string_agg({span}, ',' ORDER BY start, nth), '') AS spans FROM d LEFT JOIN f ON d.doc_id = f.doc_id GROUP BY d.doc_id"
+    )
+
+
 def oracle_sql() -> dict[str, str]:
-    return dict(SQL)
+    return SQL | {"op4_secret_scan": secret_scan_sql()}
