@@ -14,7 +14,7 @@ words than a shingle make one shingle of all of them; repeated rows give repeate
 from __future__ import annotations
 
 from functools import partial
-from itertools import combinations, product
+from itertools import combinations
 
 import numpy as np
 import pandas as pd
@@ -161,167 +161,273 @@ def digest_columns(groups: DataFrame) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-# --- Near-duplicates by word shingles: wide links, in two sketches ---------------------------------------------------
+# --- Near-duplicates by word shingles: the exact similarity, by prefixes of rare shingles ---------------------------
 
 
-#: Seeds of the word fingerprints: a pair is a candidate if either shares enough positional bytes.
-WORD_SEEDS = (42, 7)
+#: Parity bits of a shingle set, which bound a pair's difference from below.
+PARITY_BITS = 2048
+#: Posting lists up to this length give all their pairs at once; entries of a longer one meet in blocks, block by block.
+SHORT_LIST, LIST_BLOCK = 64, 512
+#: Documents whose shingles are counted to order shingles by rarity, and shingles remembered. The order changes cost only.
+ORDER_DOCS, ORDER_TERMS = 4_000, 100_000
+#: Bits of the filter that tells which documents are hashed again.
+WANTED_BITS = 1 << 24
 
 
-PRINTS = tuple(f"own{i}" for i in range(len(WORD_SEEDS)))
+class Nearness:
+    """Integer tests for a Jaccard similarity of p / q or more, and the order of shingles: rare ones first, then by hash."""
 
+    def __init__(self, similarity: float, common: np.ndarray, counts: np.ndarray) -> None:
+        from fractions import Fraction
 
-def sketches_of(text: str, shingle: int) -> tuple[int, ...]:
-    """64-bit SimHashes of the distinct words, one for each seed, and the 128-bit SimHash of the shingles as two integers."""
-    import xxhash
+        share = Fraction(similarity).limit_denominator(1000)
+        self.p, self.q, self.common, self.counts = share.numerator, share.denominator, common, counts
 
-    words = word_lists(text)
-    if not words:
-        return (0,) * (len(WORD_SEEDS) + 2)
-    own = [majority_bits(np.fromiter((xxhash.xxh64_intdigest(w, seed=seed) for w in set(words)), np.uint64)) for seed in WORD_SEEDS]
-    grams = [b" ".join(words)] if len(words) < shingle else map(b" ".join, zip(*(words[i:] for i in range(shingle))))
-    digests = b"".join(map(xxhash.xxh3_128_digest, grams))
-    n, ones = len(digests) // 16, np.zeros(128, np.int64)
-    for at in range(0, len(digests), 16 << 15):
-        ones += np.unpackbits(np.frombuffer(digests[at : at + (16 << 15)], np.uint8).reshape(-1, 16), axis=1).sum(0, dtype=np.int64)
-    low, high = np.packbits(ones * 2 > n).view("<i8")
-    return (*own, int(low), int(high))
+    def prefix(self, grams: np.ndarray) -> np.ndarray:
+        """Of two sets that are near, one's prefix meets the other's: a near set shares p / q of this one's shingles at least."""
+        n = len(grams)
+        if not n:
+            return grams
+        seen = np.zeros(n, np.int64)
+        if len(self.common):
+            at = np.minimum(np.searchsorted(self.common, grams), len(self.common) - 1)
+            seen = np.where(self.common[at] == grams, self.counts[at], 0)
+        return grams[np.lexsort((grams, seen))[: n - -(-self.p * n // self.q) + 1]]
+
+    def like_sizes(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
+        return np.minimum(a, b) * self.q >= np.maximum(a, b) * self.p
 
+    def within(self, apart: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """Whether a symmetric difference of `apart` shingles, of so many in both sets together, is near."""
+        return apart * (self.q + self.p) <= sizes * (self.q - self.p)
 
-def most_sketch_bits(similarity: float, deviations: float = 1.8) -> int:
-    """Bits of 128 in which shingle sketches of that Jaccard similarity differ at most, so many deviations above the mean.
 
-    The angle between the indicator vectors of two shingle sets of like size and similarity s has the cosine 2s / (1 + s)."""
-    p = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    return int(128 * p + deviations * np.sqrt(128 * p * (1 - p)))
+def gram_set(text: str, shingle: int) -> np.ndarray:
+    return np.unique(shingle_hashes(word_lists(text), shingle))
 
 
-def _apart(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-    """Differing bits between all rows of two arrays of shingle sketches (n x 2 uint64)."""
-    return np.bitwise_count(a[:, None, 0] ^ b[None, :, 0]).astype(np.int16) + np.bitwise_count(a[:, None, 1] ^ b[None, :, 1])
+def set_digest(grams: np.ndarray) -> int:
+    import xxhash
 
+    return int(np.uint64(xxhash.xxh3_64_intdigest(grams.tobytes())).view(np.int64))
 
-def _leaders(sketches: np.ndarray, most: int, chunk: int = 512) -> tuple[np.ndarray, np.ndarray]:
-    """Root of each entry of one posting list, and which entries lead.
 
-    Lists of up to a chunk are compared in full, and all lead. In longer ones every entry is compared with all leaders so
-    far and with its chunk; an entry much nearer to a leader than the limit (a third of it) doesn't lead itself."""
-    n = len(sketches)
-    leads = np.ones(n, bool)
-    a, b = [], []
-    for s in range(0, n, chunk):
-        own = np.arange(s, min(n, s + chunk))
-        inner = _apart(sketches[own], sketches[own])
-        i, j = np.nonzero(np.triu(inner <= most, 1))
-        a.append(own[i])
-        b.append(own[j])
-        before = np.flatnonzero(leads[:s])
-        near = np.zeros(len(own), bool)
-        for t in range(0, len(before), 4096):
-            part = before[t : t + 4096]
-            gap = _apart(sketches[own], sketches[part])
-            i, j = np.nonzero(gap <= most)
-            a.append(own[i])
-            b.append(part[j])
-            near |= (gap <= most // 3).any(1)
-        if n > chunk:
-            close = np.tril(inner <= most // 3, -1)
-            for x in np.flatnonzero(~near & close.any(1)):
-                near[x] = bool((close[x] & ~near).any())
-            leads[own[near]] = False
-    return _small_components(n, np.concatenate(a), np.concatenate(b)), leads
-
-
-def _listed(choice: np.ndarray, key: np.ndarray, node: np.ndarray, sketches: np.ndarray, most: int):
-    """For postings in order of (choice, key): links as node pairs, and the postings that lead."""
-    new = np.flatnonzero(np.r_[True, (choice[1:] != choice[:-1]) | (key[1:] != key[:-1])]) if len(key) else np.empty(0, np.int64)
-    ends = np.r_[new[1:], len(key)] if len(key) else new
-    leads = np.ones(len(key), bool)
-    two = new[ends - new == 2]
-    gap = np.bitwise_count(sketches[two] ^ sketches[two + 1]).sum(1, dtype=np.int64)
-    ok = two[gap <= most]
-    a, b = [node[ok]], [node[ok + 1]]
-    for s, e in zip(new[ends - new > 2], ends[ends - new > 2]):
-        root, leads[s:e] = _leaders(sketches[s:e], most)
-        away = np.flatnonzero(root != np.arange(e - s))
-        a.append(node[s:e][away])
-        b.append(node[s:e][root[away]])
-    return np.unique(np.c_[np.concatenate(a), np.concatenate(b)], axis=0), leads
-
-
-def _unsigned(frame: pd.DataFrame, *names: str) -> np.ndarray:
-    return frame[list(names)].to_numpy(np.int64).view(np.uint64)
-
-
-def sketch_links(nodes: DataFrame, most: int, bits: int = 5) -> DataFrame:
-    """(a, b) links over nodes(node, own0, own1, ..., low, high): pairs of which some word fingerprint shares 8 - bits positional bytes,
-    the minimum that distance `bits` guarantees, and whose shingle sketches differ in at most `most` bits.
-
-    Postings are combined before the shuffle: within an Arrow batch the lists are linked already and only leaders go on."""
-    masks = np.array(_position_masks(bits), np.uint64)
-
-    def batch_postings(part: pd.DataFrame):
-        prints, sketches, node = _unsigned(part, *PRINTS), _unsigned(part, "low", "high"), part["node"].to_numpy(np.int64)
-        links, kept = [], []
-        for c, (seed, m) in enumerate(product(range(len(PRINTS)), masks)):
-            key = prints[:, seed] & m
-            order = np.argsort(key, kind="stable")
-            found, leads = _listed(np.full(len(key), c), key[order], node[order], sketches[order], most)
-            links.append(found)
-            at = order[leads]
-            kept.append(pd.DataFrame({"choice": np.int16(c), "key": key[at].view(np.int64), "node": node[at], "low": sketches[at, 0].view(np.int64), "high": sketches[at, 1].view(np.int64)}))
-        return np.unique(np.concatenate(links), axis=0), kept
-
-    def early(parts):
+def parities(grams: np.ndarray) -> bytes:
+    """Parity of how many shingles fall in each bin: where two sets' bits differ, at least one shingle is in one set only."""
+    return np.packbits((np.bincount((grams & np.uint64(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1).astype(np.uint8)).tobytes()
+
+
+def _bits_of(column: pd.Series) -> np.ndarray:
+    return np.frombuffer(b"".join(map(bytes, column)), np.uint64).reshape(len(column), PARITY_BITS // 64)
+
+
+def _common_shingles(docs: DataFrame, shingle: int) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that repeat in a sample of documents, ascending, and their counts."""
+    every = max(1, docs.count() // ORDER_DOCS)
+
+    def count(parts):
         for part in parts:
             if len(part):
-                links, _ = batch_postings(part)
-                yield pd.DataFrame(links, columns=["a", "b"])
-
-    def spread(parts):
+                found, held = np.unique(np.concatenate([gram_set(t, shingle) for t in part["text"]]), return_counts=True)
+                yield pd.DataFrame({"gram": found.view(np.int64), "held": held})
+
+    sample = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(every)) == 0).select(text_or_empty().alias("text"))
+    held = sample.mapInPandas(count, "gram bigint, held bigint").groupBy("gram").agg(F.sum("held").alias("held")).where("held > 1")
+    top = held.orderBy(F.desc("held"), "gram").limit(ORDER_TERMS).toPandas()
+    grams = top["gram"].to_numpy(np.int64).view(np.uint64)
+    order = np.argsort(grams)
+    return grams[order], top["held"].to_numpy(np.int64)[order]
+
+
+def _grouped(parts, names: list[str]):
+    """Runs of rows equal in `names`, over the ends of Arrow batches; rows come in their order. Yields frames of whole runs."""
+    rest = None
+    for part in parts:
+        rest = part if rest is None else pd.concat([rest, part], ignore_index=True)
+        if not len(rest):
+            continue
+        cut = int((rest[names] == rest[names].iloc[-1]).all(axis=1).to_numpy().argmax())
+        if cut:
+            yield rest.iloc[:cut]
+            rest = rest.iloc[cut:].reset_index(drop=True)
+    if rest is not None and len(rest):
+        yield rest
+
+
+def _runs(frame: pd.DataFrame, names: list[str]):
+    keys = frame[names].to_numpy(np.int64)
+    new = np.flatnonzero(np.r_[True, (keys[1:] != keys[:-1]).any(1)])
+    return new, np.r_[new[1:], len(keys)]
+
+
+def _met(sets: DataFrame, near: Nearness) -> DataFrame:
+    """From sets(node, n, prefix): long = false: pairs (a, b) that meet in a short list; long = true: entries (a = node) of the
+    long list b, with their block and the list's blocks."""
+    made = "a bigint, b bigint, long boolean, n int, block int, blocks int"
+
+    def meet(parts):
+        for lists in _grouped(parts, ["gram"]):
+            new, ends = _runs(lists, ["gram"])
+            node, n, gram = lists["node"].to_numpy(np.int64), lists["n"].to_numpy(np.int64), lists["gram"].to_numpy(np.int64)
+            two = new[ends - new == 2]
+            pairs = [np.c_[node[two], node[two + 1]][near.like_sizes(n[two], n[two + 1])]]
+            for s, e in zip(new[ends - new > 2], ends[ends - new > 2]):
+                own, first = np.unique(node[s:e], return_index=True)
+                size = n[s:e][first]
+                if len(own) <= SHORT_LIST:
+                    i, j = np.triu_indices(len(own), 1)
+                    ok = near.like_sizes(size[i], size[j])
+                    pairs.append(np.c_[own[i[ok]], own[j[ok]]])
+                else:
+                    order = np.lexsort((own, size))
+                    yield pd.DataFrame({"a": own[order], "b": gram[s], "long": True, "n": size[order], "block": np.arange(len(own)) // LIST_BLOCK, "blocks": -(-len(own) // LIST_BLOCK)})
+            found = np.concatenate(pairs)
+            found = np.unique(np.sort(found[found[:, 0] != found[:, 1]], axis=1), axis=0)
+            yield pd.DataFrame({"a": found[:, 0], "b": found[:, 1], "long": False, "n": 0, "block": 0, "blocks": 0})
+
+    postings = sets.select(F.explode("prefix").alias("gram"), "node", "n")
+    return postings.repartition("gram").sortWithinPartitions("gram").mapInPandas(meet, made)
+
+
+def _forest(apart: np.ndarray, able: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Edges of a least spanning forest over the able pairs."""
+    n, far = len(apart), np.iinfo(np.int32).max
+    cost = np.where(able, apart, far).astype(np.int32)
+    best, source, open_ = np.full(n, far, np.int32), np.zeros(n, np.int64), np.ones(n, bool)
+    a, b = [], []
+    for _ in range(n):
+        x = int(np.where(open_, best, far).argmin())
+        if not open_[x] or best[x] == far:
+            x = int(open_.argmax())
+        else:
+            a.append(x)
+            b.append(source[x])
+        open_[x] = False
+        less = cost[x] < best
+        best[less], source[less] = cost[x][less], x
+    return np.array(a, np.int64), np.array(b, np.int64)
+
+
+def _long_pairs(entries: DataFrame, near: Nearness, spanning: bool) -> DataFrame:
+    """Pairs (a, b) of long lists, from entries(list, node, n, parity, block, blocks, component), whose parities don't rule them out and whose
+    components differ: all of them, or enough to span them. Every two blocks of a list meet in a task of their own."""
+
+    def meet(parts):
+        for lists in _grouped(parts, ["list", "low", "high"]):
+            for s, e in zip(*_runs(lists, ["list", "low", "high"])):
+                own = lists.iloc[s:e].sort_values("node")
+                node, n, part, bits = own["node"].to_numpy(np.int64), own["n"].to_numpy(np.int64), own["component"].to_numpy(np.int64), _bits_of(own["parity"])
+                apart = np.concatenate([np.bitwise_count(bits[k : k + 32, None] ^ bits[None]).sum(2, dtype=np.int32) for k in range(0, len(bits), 32)])
+                able = near.within(apart, n[:, None] + n) & near.like_sizes(n[:, None], n) & (part[:, None] != part)
+                a, b = _forest(apart, able) if spanning else np.nonzero(np.triu(able, 1))
+                yield pd.DataFrame({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])})
+
+    one = F.col("blocks") == 1
+    others = F.when(one, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("blocks") - 1), F.col("block")))
+    dealt = entries.withColumn("other", F.explode(others)).withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other")).drop("other", "block", "blocks")
+    keys = ["list", "low", "high"]
+    return dealt.repartition(*keys).sortWithinPartitions(*keys).mapInPandas(meet, "a bigint, b bigint").distinct()
+
+
+def _not_ruled_out(pairs: DataFrame, marks: DataFrame, near: Nearness) -> DataFrame:
+    """Pairs (a, b) whose parities leave a near difference possible."""
+
+    def test(parts):
         for part in parts:
             if len(part):
-                yield from batch_postings(part)[1]
+                apart = np.bitwise_count(_bits_of(part["pa"]) ^ _bits_of(part["pb"])).sum(1, dtype=np.int64)
+                yield part.loc[near.within(apart, part["na"].to_numpy(np.int64) + part["nb"].to_numpy(np.int64)), ["a", "b"]]
 
-    def late(parts):
-        rest = None
-        for part in parts:
-            rest = part if rest is None else pd.concat([rest, part], ignore_index=True)
-            if not len(rest):
-                continue
-            same = ((rest["choice"] == rest["choice"].iloc[-1]) & (rest["key"] == rest["key"].iloc[-1])).to_numpy()
-            cut = int(same.argmax())
-            if cut:
-                yield joined(rest.iloc[:cut])
-                rest = rest.iloc[cut:].reset_index(drop=True)
-        if rest is not None and len(rest):
-            yield joined(rest)
+    one = marks.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("parity").alias("pa"))
+    two = marks.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("parity").alias("pb"))
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "na", "nb", "pa", "pb").mapInPandas(test, "a bigint, b bigint")
 
-    def joined(lists):
-        links, _ = _listed(lists["choice"].to_numpy(), lists["key"].to_numpy(), lists["node"].to_numpy(np.int64), _unsigned(lists, "low", "high"), most)
-        return pd.DataFrame(links, columns=["a", "b"])
 
-    first = nodes.mapInPandas(early, "a bigint, b bigint")
-    postings = nodes.mapInPandas(spread, "choice smallint, key bigint, node bigint, low bigint, high bigint")
-    second = postings.repartition("choice", "key").sortWithinPartitions("choice", "key", "node").mapInPandas(late, "a bigint, b bigint")
-    return first.unionByName(second)
+def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearness, shingle: int) -> DataFrame:
+    """The pairs (a, b) that are near by their shingle sets. Documents that no pair needs are not hashed again, but for
+    the false hits of a bit filter, which the join drops."""
+    nodes = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
+    place = F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(WANTED_BITS))
+    wanted = nodes.join(marks.select("node", "doc_id"), "node").select(place.alias("place"))
 
+    def flag(parts):
+        own = np.zeros(WANTED_BITS, np.uint8)
+        for part in parts:
+            own[part["place"].to_numpy(np.int64)] = 1
+        yield pd.DataFrame({"own": [np.packbits(own).tobytes()]})
 
-def near_duplicates(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """doc_id, component_id: groups of documents whose shingle sets have about that similarity or more."""
+    filled = np.zeros(WANTED_BITS // 8, np.uint8)
+    for row in wanted.coalesce(4).mapInPandas(flag, "own binary").toLocalIterator():
+        filled |= np.frombuffer(bytes(row["own"]), np.uint8)
+    shared = docs.sparkSession.sparkContext.broadcast(filled)
 
-    marks = [*PRINTS, "low", "high"]
+    def hashed(parts):
+        for part in parts:
+            at = part["place"].to_numpy(np.int64)
+            part = part[(shared.value[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)]
+            sets = [gram_set(t, shingle) for t in part["text"]]
+            yield pd.DataFrame({"node": np.array([set_digest(g) for g in sets], np.int64), "doc_id": part["doc_id"].to_numpy(np.int64), "grams": [g.view(np.int64) for g in sets]})
+
+    again = docs.select("doc_id", text_or_empty().alias("text"), place.alias("place")).mapInPandas(hashed, "node bigint, doc_id bigint, grams array<bigint>")
+    grams = written(again, "near-grams").join(marks.select("node", "doc_id"), ["node", "doc_id"], "left_semi").select("node", "grams")
+    one, two = grams.select(F.col("node").alias("a"), F.col("grams").alias("ga")), grams.select(F.col("node").alias("b"), F.col("grams").alias("gb"))
+    both = F.size(F.array_intersect("ga", "gb"))
+    enough = both * (near.p + near.q) >= (F.size("ga") + F.size("gb")) * near.p
+    return written(pairs.join(one, "a").join(two, "b").where(enough).select("a", "b"), "near-links")
+
+
+def near_links(docs: DataFrame, marks: DataFrame, sets: DataFrame, near: Nearness, shingle: int) -> DataFrame:
+    """(a, b) links over the nodes of marks(node, doc_id, n, parity), all of them near, which join whatever near pairs join.
+
+    Long lists are met twice: first by a spanning forest of likely pairs, then by every pair that this has left in two components."""
+    met = written(_met(sets, near), "near-met")
+    pairs = met.where("NOT long").select("a", "b").distinct()
+    pairs = _not_ruled_out(pairs, marks, near)
+    long = met.where("long").select(F.col("b").alias("list"), F.col("a").alias("node"), "block", "blocks")
+    if long.isEmpty():
+        return _verified(written(pairs, "near-pairs"), docs, marks, near, shingle)
+    long = written(long.join(marks.select("node", "n", "parity"), "node"), "near-long")
+    forest = _long_pairs(long.withColumn("component", F.col("node")), near, True)
+    links = _verified(written(pairs.unionByName(forest).distinct(), "near-pairs"), docs, marks, near, shingle)
+    found = written(components(links), "near-components")
+    rest = long.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    rest = written(_long_pairs(rest, near, False), "near-pairs")
+    return links if rest.isEmpty() else links.unionByName(_verified(rest, docs, marks, near, shingle))
+
+
+def _shingle_sets(docs: DataFrame, shingle: int, near: Nearness) -> DataFrame:
+    """doc_id, node (a digest of the shingle set), n, prefix, parity."""
+
+    def run(parts):
+        for part in parts:
+            sets = [gram_set(t, shingle) for t in part["text"]]
+            yield pd.DataFrame(
+                {
+                    "doc_id": part["doc_id"].to_numpy(np.int64), "node": np.array([set_digest(g) for g in sets], np.int64), "n": np.array([len(g) for g in sets], np.int32),
+                    "prefix": [near.prefix(g).view(np.int64) for g in sets], "parity": [parities(g) for g in sets],
+                }
+            )
+
+    return docs.select("doc_id", text_or_empty().alias("text")).mapInPandas(run, "doc_id bigint, node bigint, n int, prefix array<bigint>, parity binary")
+
+
+def _near_groups(docs: DataFrame, shingle: int, similarity: float) -> DataFrame:
+    """doc_id, node, component_id."""
+    docs = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    near = Nearness(similarity, *_common_shingles(docs, shingle))
+    sets = written(_shingle_sets(docs, shingle, near), "near-sets")
+    marks = sets.groupBy("node").agg(F.min(F.struct("doc_id", "n", "parity")).alias("m")).select("node", "m.*")
+    marks = written(marks, "near-marks")
+    found = written(components(near_links(docs, marks, sets.select("node", "n", "prefix"), near, shingle)), "near-components")
+    named = written(marks.select("node", "doc_id").join(found, "node", "left").select("node", "doc_id", F.coalesce("component", "node").alias("component")), "near-named")
+    least = written(named.groupBy("component").agg(F.min("doc_id").alias("component_id")), "near-least")
+    named = written(named.join(least, "component").select("node", "component_id"), "near-names")
+    return sets.select("doc_id", "node").join(named, "node")
 
-    @F.pandas_udf(", ".join(f"{m} bigint" for m in marks))
-    def sketch(texts: pd.Series) -> pd.DataFrame:
-        return pd.DataFrame([sketches_of(t, shingle) for t in texts], columns=marks).astype(np.int64)
 
-    sketches = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), sketch(text_or_empty()).alias("s")).select("doc_id", "s.*")
-    sketches = written(sketches, "sketches")
-    nodes = written(sketches.groupBy(*marks).agg(F.min("doc_id").alias("node")), "sketch-nodes")
-    found = written(components(sketch_links(nodes, most_sketch_bits(similarity))), "sketch-components")
-    named = written(nodes.join(found, "node", "left").select(*marks, F.coalesce("component", "node").alias("component_id")), "sketch-names")
-    return sketches.join(named, marks).select("doc_id", "component_id")
+def near_duplicates(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """doc_id, component_id: groups of documents linked by shingle sets of that Jaccard similarity or more."""
+    return _near_groups(docs, shingle, similarity).select("doc_id", "component_id")
 
 
 def keep_representatives(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:

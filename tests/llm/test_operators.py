@@ -156,6 +156,44 @@ def test_a_large_group_of_near_copies_is_one_group(spark):
     assert {r["component_id"] for r in simhash.near_duplicates(docs_frame(spark, texts)).collect()} == {0}
 
 
+def near_components(texts, similarity=0.8, shingle=5):
+    """Smallest position reachable over pairs whose shingle sets reach the similarity, by comparing all pairs."""
+    from fractions import Fraction
+
+    sets = []
+    for t in texts:
+        w = simhash.word_lists(t)
+        sets.append({tuple(w)} if len(w) < shingle else set(zip(*(w[k:] for k in range(shingle)))))
+    label, least = list(range(len(texts))), Fraction(similarity).limit_denominator(1000)
+    for i in range(len(texts)):
+        for j in range(i):
+            n = min(len(sets[i]), len(sets[j]))
+            if label[i] != label[j] and n >= least * max(len(sets[i]), len(sets[j])) and len(sets[i] & sets[j]) >= least * len(sets[i] | sets[j]):
+                old, new = max(label[i], label[j]), min(label[i], label[j])
+                label = [new if x == old else x for x in label]
+    return label
+
+
+def edited(draw, words, base, edits):
+    copy = list(base)
+    for k in draw.sample(range(len(base)), edits):
+        copy[k] = draw.choice(words)
+    return copy
+
+
+def test_near_duplicates_equal_brute_force_around_the_limit(spark):
+    """Edits that leave 0.55 to 0.95 of the shingles: nothing below 0.8 is linked, nothing from 0.8 on is missed."""
+    draw = random.Random(21)
+    words = ["".join(draw.choice("abcdefghij") for _ in range(6)) for _ in range(2000)]
+    base = [[draw.choice(words) for _ in range(draw.choice((9, 60, 150)))] for _ in range(60)]
+    texts = [" ".join(b) for b in base] + [" ".join(edited(draw, words, b, max(1, round(len(b) * draw.choice((0.01, 0.02, 0.03, 0.06)))))) for b in base for _ in range(4)]
+    texts += ["one two", "one two", "one three", "ONE two"]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(docs_frame(spark, texts)).collect()}
+    want = near_components(texts)
+    assert len(set(want)) not in (60, len(texts))
+    assert [got[i] for i in range(len(texts))] == want
+
+
 def test_components_of_a_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101), (5, 5)], "a bigint, b bigint")
     got = {r["node"]: r["component"] for r in components.components(links).collect()}
