@@ -194,6 +194,22 @@ def test_near_duplicates_equal_brute_force_around_the_limit(spark):
     assert [got[i] for i in range(len(texts))] == want
 
 
+def test_a_long_posting_list_loses_no_link(spark):
+    """Over 1,200 texts that share most shingles, in more than two blocks: copies of copies that only some entry of the list is near to."""
+    draw = random.Random(4)
+    words = ["".join(draw.choice("abcdefghij") for _ in range(6)) for _ in range(2000)]
+    base = [draw.choice(words) for _ in range(40)]
+    texts = [" ".join(base)]
+    for _ in range(600):
+        tail = [draw.choice(words) for _ in range(8)]
+        texts.append(" ".join(base[:32] + tail[: draw.choice((4, 8))]))
+        texts.append(" ".join(base[: draw.choice((28, 32, 34))] + tail))
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(docs_frame(spark, texts)).collect()}
+    want = near_components(texts)
+    assert 2 < len(set(want)) < 1000
+    assert [got[i] for i in range(len(texts))] == want
+
+
 def test_components_of_a_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101), (5, 5)], "a bigint, b bigint")
     got = {r["node"]: r["component"] for r in components.components(links).collect()}
