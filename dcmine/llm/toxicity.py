@@ -21,11 +21,14 @@ from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
 #: Labelled documents learned from, vocabulary words, and examples that the calibration is fitted on, at most.
-SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 512, 3_000
+SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 4_096, 3_000
 #: Lengths in bytes of the beginnings of longer words that are terms.
 BEGINNINGS = (4, 5, 6)
-#: A vocabulary word is in so many sampled documents at least, has this chi-square (far out, as there are many words) and log odds between the labels.
-LEAST_DOCS, LEAST_CHI2, LEAST_LOG_ODDS = 7, 50.0, 3.0
+#: A vocabulary word is in so many sampled documents at least and has these log odds between the labels.
+LEAST_DOCS, LEAST_LOG_ODDS = 2, 3.0
+#: Its chi-square is far out, as there are many words: this at least with many sampled rows. A chi-square is at most the number of
+#: rows, so with few rows a share of them is asked for, half of it at CHI2_ROWS rows.
+MOST_CHI2, CHI2_ROWS = 50.0, 75
 NEIGHBOURS, BLOCK, SOFTENING = 15, 64, 0.05
 #: Votes remembered by a worker.
 REMEMBERED = 50_000
@@ -154,6 +157,10 @@ def _term_totals(rows: DataFrame) -> DataFrame:
     return part.groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("held").alias("held"))
 
 
+def least_chi2(rows: int) -> float:
+    return MOST_CHI2 * rows / (rows + CHI2_ROWS)
+
+
 def _examples(rows: DataFrame, terms: dict[bytes, int]) -> list[tuple[int, int, dict[int, int]]]:
     """doc_id, y and counts of vocabulary terms of the rows that hold any: at most as many as were sampled."""
     import pyarrow as pa
@@ -197,7 +204,7 @@ def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sampl
     c, d = F.lit(toxic) - a, F.lit(total - toxic) - b
     odds = F.log((a + 0.5) * (d + 0.5) / ((b + 0.5) * (c + 0.5)))
     chi2 = F.lit(float(total)) * F.pow(a * d - b * c, 2) / F.greatest(F.lit(1.0), (a + b).cast("double") * (c + d) * (a + c) * (b + d))
-    telling = totals.where(F.col("term").isNotNull() & (F.col("held") >= LEAST_DOCS) & (chi2 >= LEAST_CHI2) & (F.abs(odds) >= LEAST_LOG_ODDS))
+    telling = totals.where(F.col("term").isNotNull() & (F.col("held") >= LEAST_DOCS) & (chi2 >= least_chi2(total)) & (F.abs(odds) >= LEAST_LOG_ODDS))
     words = telling.orderBy(chi2.desc(), "term").limit(TERMS).select("term", "held").collect()
     terms = {r["term"].encode("latin-1"): i for i, r in enumerate(words)}
     examples = _examples(rows, terms) if terms else []

@@ -379,6 +379,17 @@ def test_toxicity_learns_and_explains(spark, odd, empty, labels):
     assert toxicity.score_documents(odd, toxicity.learn(odd, labels.limit(0))).where("score <> 0").count() == 0
 
 
+def test_toxicity_learns_from_few_rows(spark):
+    """68 labelled rows, as many as a chi-square can be, and five of ten toxic ones share a word."""
+    texts = [f"alpha beta gamma word{i} " + ("vilebad " if i < 12 and i % 2 else "") for i in range(100)]
+    train = [i for i in range(100) if not held(i, 5, 0)][:68]
+    own = spark.createDataFrame([(i, 1, int(i < 12)) for i in train], "doc_id bigint, quality int, toxic int")
+    docs = docs_frame(spark, texts + ["alpha beta vilebad", "alpha beta"])
+    model = toxicity.learn(docs, own)
+    got = {r["doc_id"]: r["predicted"] for r in toxicity.score_documents(docs, model).collect()}
+    assert got[100] == 1 and got[101] == 0
+
+
 def test_block_max_search_is_exact():
     draw = np.random.default_rng(0)
     vectors = []
