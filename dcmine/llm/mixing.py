@@ -1,12 +1,10 @@
 """Mixing sources to target weights by soft domain membership.
 
 A classifier fitted on a bounded labelled table (naive Bayes over byte pairs with a fitted temperature) gives each document
-a posterior over domains. Nonnegative rates, one per document, are fitted by projected gradient least squares: expected
-domain totals, the sums of rate x tokens x posterior, shall match the targets while rates stay near one. With the metric
-of the token counts a step moves a document's rate by its posterior times the totals' residuals, so a pass over the
-documents needs only the short history of residuals and gives one partial sum per domain and task.
-
-Objective, with B tokens in all: 1/2 sum_k ((total_k - target_k) / B)^2 + ridge / (2 B) sum_d tokens_d (rate_d - 1)^2.
+a posterior over domains. Nonnegative rates, one per document, are the nearest to one (in squares, weighted by tokens) with which
+the expected domain totals, the sums of rate x tokens x posterior, equal the targets. They have one price per domain: a rate is one
+less the posterior's product with the prices, or zero. The prices are found by Newton steps, so a pass over the documents needs
+only them and gives one partial sum per pair of domains and task.
 
 Defined results: null and empty texts have no tokens, the prior as posterior and a rate like others; documents with a
 null domain teach nothing; without labelled rows there is the one domain `all`; repeated rows share one rate;
@@ -15,6 +13,8 @@ an empty table gives no rows; extra columns are ignored, or kept by `mix`.
 
 from __future__ import annotations
 
+import warnings
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
@@ -103,12 +103,8 @@ def memberships(docs: DataFrame, classifier: Classifier, keys: tuple[str, ...] =
     return ready.mapInArrow(run, f"{kinds}, n_tokens bigint, posterior array<double>")
 
 
-def rates_after(posterior: np.ndarray, residuals: list[list[float]], step: float, ridge: float) -> np.ndarray:
-    """Rates after the projected steps of a history of residuals, from one on."""
-    rate = np.ones(len(posterior))
-    for g in residuals:
-        rate = np.maximum(0, rate - step * (posterior @ np.array(g) + ridge * (rate - 1)))
-    return rate
+def rates_of(posterior: np.ndarray, prices: np.ndarray) -> np.ndarray:
+    return np.maximum(0, 1 - posterior @ prices)
 
 
 def target_totals(totals: np.ndarray, targets: dict[str, float] | None, domains: list[str], temper: float, keep_all: bool) -> np.ndarray:
@@ -122,53 +118,76 @@ def target_totals(totals: np.ndarray, targets: dict[str, float] | None, domains:
 
 
 class Fit:
-    def __init__(self, residuals, step, ridge, totals, wanted):
-        self.residuals, self.step, self.ridge, self.totals, self.wanted = residuals, step, ridge, totals, wanted
+    def __init__(self, prices: np.ndarray, totals: np.ndarray, wanted: np.ndarray, unmet: dict[str, tuple[float, float]]) -> None:
+        """unmet: total and target of each domain out of tolerance."""
+        self.prices, self.totals, self.wanted, self.unmet = prices, totals, wanted, unmet
 
 
-def fit_rates(members: DataFrame, domains: list[str], targets: dict[str, float] | None = None, temper: float = 0.7, keep_all: bool = False, ridge: float = 1e-4, tolerance: float = 1e-3, most_steps: int = 80) -> Fit:
-    """Projected gradient over members(n_tokens, posterior); one aggregation over the documents a step."""
+def fit_rates(members: DataFrame, domains: list[str], targets: dict[str, float] | None = None, temper: float = 0.7, keep_all: bool = False, tolerance: float = 1e-3, most_steps: int = 80) -> Fit:
+    """Newton steps on the prices over members(n_tokens, posterior), one aggregation over the documents a step, until each domain's
+    total is within `tolerance` of its own target; domains for which that can't be done are named in a warning and in Fit.unmet."""
     n = len(domains)
 
-    def sums(history: list[list[float]], step: float, square: bool) -> np.ndarray:
-        size = n * n if square else n
+    def sums(prices: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
+        """Totals, the products of the posteriors of documents with a rate over zero, and the documents' part of the dual value."""
 
         def run(parts):
-            total = np.zeros(size)
+            total = np.zeros(n + n * n + 1)
             for part in parts:
                 if len(part):
                     p = np.array(part["posterior"].tolist()).reshape(len(part), n)
                     t = part["n_tokens"].to_numpy(float)
-                    total += (p.T @ (p * t[:, None])).ravel() if square else (rates_after(p, history, step, ridge) * t) @ p
-            yield pd.DataFrame({"k": np.arange(size), "v": total})
+                    r = rates_of(p, prices)
+                    total[:n] += (r * t) @ p
+                    total[n:-1] += (p.T @ (p * (t * (r > 0))[:, None])).ravel()
+                    total[-1] += t @ ((r - 1) ** 2 / 2 + (p @ prices) * r)
+            yield pd.DataFrame({"k": np.arange(len(total)), "v": total})
 
         got = members.select("n_tokens", "posterior").mapInPandas(run, "k int, v double").groupBy("k").agg(F.sum("v").alias("v")).toPandas()
-        out = np.zeros(size)
+        out = np.zeros(n + n * n + 1)
         out[got["k"].to_numpy(int)] = got["v"].to_numpy(float)
-        return out
-
-    gram = sums([], 0.0, True).reshape(n, n)
-    totals = gram.sum(1)  # posteriors sum to one
-    everything = max(totals.sum(), 1.0)
-    step = 1 / (float(np.linalg.eigvalsh(gram / everything)[-1]) + ridge) if totals.sum() else 1.0
-    wanted = target_totals(totals, targets, domains, temper, keep_all)
-    history: list[list[float]] = []
-    now = totals
+        return out[:n], out[n:-1].reshape(n, n), float(out[-1])
+
+    prices = np.zeros(n)
+    now, gram, value = sums(prices)
+    everything = max(now.sum(), 1.0)
+    wanted = target_totals(now, targets, domains, temper, keep_all)
+    scale = np.maximum(wanted, everything * 1e-9)
+    held = np.diag(gram) > 0  # the others have no document at all, and no price that would help
+    ridge = 1e-9 * np.diag(gram)[held]
+    best, step, stuck = (n + 1, np.inf, prices, now), 1.0, 0
     for _ in range(most_steps):
-        residual = (now - wanted) / everything
-        if np.abs(residual).max() <= tolerance:
+        off = np.abs(now - wanted) / scale
+        mark = (int((off > tolerance).sum()), float(off.sum()))
+        stuck = 0 if mark[0] < best[0] or mark[1] < 0.99 * best[1] else stuck + 1
+        best = min(best, (*mark, prices, now), key=lambda x: x[:2])
+        if not mark[0] or stuck >= 12:
             break
-        history.append(residual.tolist())
-        now = sums(history, step, False)
-    return Fit(history, step, ridge, now, wanted)
+        move, step = np.zeros(n), min(1.0, 4 * step)
+        move[held] = np.linalg.solve(gram[np.ix_(held, held)] + np.diag(ridge), (now - wanted)[held])
+        while True:
+            new = prices + step * move
+            new_now, new_gram, part = sums(new)
+            new_value = part - float(new @ wanted)
+            if new_value >= value - 1e-12 * everything or step < 1e-4:
+                break
+            step /= 4
+        prices, now, gram, value = new, new_now, new_gram, new_value
+    _, _, prices, now = best
+    unmet = {d: (float(t), float(w)) for d, t, w, ok in zip(domains, now, wanted, np.abs(now - wanted) <= tolerance * scale) if not ok}
+    if unmet:
+        warnings.warn(f"tokens and targets of domains that were not met: {unmet}", stacklevel=2)
+    return Fit(prices, now, wanted, unmet)
 
 
 def with_rates(members: DataFrame, fit: Fit, domains: list[str], least_copies: int = 0, id_column: str = "doc_id") -> DataFrame:
     """members, rate and copies: the rate rounded up or down by a draw from the id's hash, so that its mean is the rate."""
 
+    prices = fit.prices
+
     @F.pandas_udf("double")
     def rate(posterior: pd.Series) -> pd.Series:
-        return pd.Series(rates_after(np.array(posterior.tolist()).reshape(len(posterior), len(domains)), fit.residuals, fit.step, fit.ridge))
+        return pd.Series(rates_of(np.array(posterior.tolist()).reshape(len(posterior), len(domains)), prices))
 
     draw = F.pmod(F.xxhash64(F.col(id_column), F.lit(977)), F.lit(1 << 20)) / float(1 << 20)
     rated = members.withColumn("rate", rate("posterior"))

@@ -489,6 +489,23 @@ def test_rates_meet_targets(spark, odd, empty):
         assert mixing.mixture(d, mixing.learn(empty.select("doc_id", "text", F.col("lang").alias("domain")))).count() == n
 
 
+def test_scarce_domains_reach_their_targets(spark):
+    for shares, options in (
+        ((0.90, 0.07, 0.02, 0.01), {}), ((0.97, 0.02, 0.007, 0.003), {}), ((0.97, 0.02, 0.0096, 0.0004), {"keep_all": True}),
+        ((0.97, 0.02, 0.007, 0.003), {"targets": {"a": 0.4, "b": 0.3, "c": 0.2, "d": 0.1}}),
+    ):
+        members = spark.createDataFrame([(round(10_000 * s), [0.97 if k == j else 0.01 for j in range(4)] if soft else [float(k == j) for j in range(4)]) for soft in (0, 1) for k, s in enumerate(shares) for _ in range(20)], "n_tokens bigint, posterior array<double>")
+        for own in (members, members.where("array_max(posterior) = 1")):
+            fit = mixing.fit_rates(own, list("abcd"), **options)
+            assert not fit.unmet and np.allclose(fit.totals, fit.wanted, rtol=2e-3)
+            rows = own.collect()
+            p, t = np.array([r["posterior"] for r in rows]), np.array([r["n_tokens"] for r in rows])
+            assert np.allclose((mixing.rates_of(p, fit.prices) * t) @ p, fit.wanted, rtol=2e-3)
+    with pytest.warns(UserWarning, match="not met"):
+        fit = mixing.fit_rates(members.where("posterior[0] = 1"), list("abcd"), {"a": 0.5, "b": 0.5})
+    assert set(fit.unmet) == {"b"}
+
+
 # --- registry and pipeline
 
 
