@@ -9,7 +9,8 @@ Symbols are lower-cased letters; everything between letters is one separator. De
 null texts, texts without a letter, or if nothing could be learned; repeated rows give repeated results; an empty table
 gives no rows. score is the share of the second best cost in the sum of the best two: 0.5 for a tie, nearer 1 the clearer.
 
-Learning is bounded: of each language at most SAMPLE_ROWS documents (least hash of the id) and SAMPLE_POINTS symbols.
+Learning is bounded: of each language at most SAMPLE_ROWS documents (least hash of the id) and SAMPLE_POINTS symbols, of each
+document its first ones, as many as of the others where it has them. More than LANGUAGES languages are an error.
 """
 
 from __future__ import annotations
@@ -124,6 +125,15 @@ def phrase_counts(symbols_: np.ndarray, counts: np.ndarray, tables: list[np.ndar
     return out
 
 
+def shares(counts: np.ndarray, most: int) -> np.ndarray:
+    """How much of each text is taken so that all together have `most` symbols: as even as their lengths allow."""
+    out, left = np.zeros(len(counts), np.int64), most
+    for nth, k in enumerate(np.argsort(counts, kind="stable")):
+        out[k] = min(int(counts[k]), left // (len(counts) - nth))
+        left -= out[k]
+    return out
+
+
 class Model:
     def __init__(self, samples: list[tuple[str, list[str]]]) -> None:
         """samples: language and its texts, in the order they're learned."""
@@ -131,8 +141,9 @@ class Model:
         self.table = table = self.alphabet.table()
         self.languages, self.tables, self.bits = [], [], []
         for language, texts in sorted(samples):
-            own, _ = symbols(texts, table)
-            own = own[:SAMPLE_POINTS]
+            own, counts = symbols(texts, table)
+            ends = np.cumsum(counts)
+            own = np.concatenate([own[e - c : e - c + k] for e, c, k in zip(ends, counts, shares(counts, SAMPLE_POINTS))]) if len(own) else own
             if (own > 1).any():
                 self.languages.append(language)
                 self.tables.append(parse_table(own.tolist(), self.alphabet.size))
@@ -153,12 +164,15 @@ class Model:
 
 def learn(docs: DataFrame) -> Model:
     """From docs(doc_id, text, lang): null languages and texts without letters teach nothing."""
-    able = docs.where(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}") & (F.length("text") <= SAMPLE_POINTS))
+    able = docs.where(F.col("lang").isNotNull() & F.col("text").rlike(r"\p{L}"))
     order = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
     chosen = able.select("doc_id", "lang").withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= SAMPLE_ROWS)
-    chosen = chosen.groupBy("lang").agg(F.sort_array(F.collect_list("doc_id")).alias("ids")).orderBy("lang").limit(LANGUAGES)
+    chosen = chosen.groupBy("lang").agg(F.sort_array(F.collect_list("doc_id")).alias("ids")).orderBy("lang").limit(LANGUAGES + 1)
     chosen = chosen.select("lang", F.explode("ids").alias("doc_id"))
-    rows = docs.join(F.broadcast(chosen), ["doc_id", "lang"], "left_semi").select("lang", "doc_id", "text").toPandas()
+    letters = F.substring(F.regexp_replace("text", r"\P{L}+", " "), 1, SAMPLE_POINTS)
+    rows = docs.join(F.broadcast(chosen), ["doc_id", "lang"], "left_semi").select("lang", "doc_id", letters.alias("text")).toPandas()
+    if rows["lang"].nunique() > LANGUAGES:
+        raise ValueError(f"more than {LANGUAGES} languages are not told apart")
     rows = rows.drop_duplicates().sort_values(["lang", "doc_id"])
     return Model([(lang, own["text"].tolist()) for lang, own in rows.groupby("lang")])
 

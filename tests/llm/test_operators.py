@@ -458,6 +458,28 @@ def test_language_id(spark, odd, empty):
     assert language_id.identify(empty, model).count() == 0
 
 
+def test_languages_of_long_documents_are_learned(spark):
+    draw = random.Random(5)
+    make = lambda letters, n: " ".join("".join(draw.choice(letters) for _ in range(5)) for _ in range(n))
+    docs = docs_frame(spark, [make("aeioubcd", 6_000) for _ in range(3)] + [make("mnpqrsty", 200) for _ in range(3)], ["xx"] * 3 + ["yy"] * 3)
+    model = language_id.learn(docs)
+    assert model.languages == ["xx", "yy"]
+    assert [p for p, _ in model.predict([make("aeioubcd", 50), make("mnpqrsty", 50)])] == ["xx", "yy"]
+
+
+def test_every_sampled_document_is_learned_from():
+    assert language_id.shares(np.array([5, 100, 1, 100]), 60).tolist() == [5, 27, 1, 27]
+    texts = ["a" * 50_000, "b" * 50_000, "c" * 10]
+    model = language_id.Model([("x", texts)])
+    assert model.predict(["ccccc bbbb"])[0][0] == "x" and round(2 ** model.bits[0] - 1) == language_id.SAMPLE_POINTS
+
+
+def test_more_languages_than_can_be_told_apart_are_an_error(spark, monkeypatch):
+    monkeypatch.setattr(language_id, "LANGUAGES", 2)
+    with pytest.raises(ValueError, match="languages"):
+        language_id.learn(docs_frame(spark, ["ab", "cd", "ef"], ["x", "y", "z"]))
+
+
 # --- mixing
 
 
