@@ -217,6 +217,11 @@ def parities(grams: np.ndarray) -> bytes:
     return np.packbits((np.bincount((grams & np.uint64(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1).astype(np.uint8)).tobytes()
 
 
+def _column(values: list) -> pd.Series:
+    """A column of arrays or bytes, also of none: Arrow can't tell an empty column's kind otherwise."""
+    return pd.Series(values, dtype=object)
+
+
 def _bits_of(column: pd.Series) -> np.ndarray:
     return np.frombuffer(b"".join(map(bytes, column)), np.uint64).reshape(len(column), PARITY_BITS // 64)
 
@@ -366,7 +371,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearnes
             at = part["place"].to_numpy(np.int64)
             part = part[(shared.value[at >> 3] >> (7 - (at & 7)).astype(np.uint8) & 1).astype(bool)]
             sets = [gram_set(t, shingle) for t in part["text"]]
-            yield pd.DataFrame({"node": np.array([set_digest(g) for g in sets], np.int64), "doc_id": part["doc_id"].to_numpy(np.int64), "grams": [g.view(np.int64) for g in sets]})
+            yield pd.DataFrame({"node": np.array([set_digest(g) for g in sets], np.int64), "doc_id": part["doc_id"].to_numpy(np.int64), "grams": _column([g.view(np.int64) for g in sets])})
 
     again = docs.select("doc_id", text_or_empty().alias("text"), place.alias("place")).mapInPandas(hashed, "node bigint, doc_id bigint, grams array<bigint>")
     grams = written(again, "near-grams").join(marks.select("node", "doc_id"), ["node", "doc_id"], "left_semi").select("node", "grams")
@@ -404,7 +409,7 @@ def _shingle_sets(docs: DataFrame, shingle: int, near: Nearness) -> DataFrame:
             yield pd.DataFrame(
                 {
                     "doc_id": part["doc_id"].to_numpy(np.int64), "node": np.array([set_digest(g) for g in sets], np.int64), "n": np.array([len(g) for g in sets], np.int32),
-                    "prefix": [near.prefix(g).view(np.int64) for g in sets], "parity": [parities(g) for g in sets],
+                    "prefix": _column([near.prefix(g).view(np.int64) for g in sets]), "parity": _column([parities(g) for g in sets]),
                 }
             )
 

@@ -210,6 +210,13 @@ def test_a_long_posting_list_loses_no_link(spark):
     assert [got[i] for i in range(len(texts))] == want
 
 
+def test_near_duplicates_over_more_partitions_than_rows(spark):
+    """Some tasks hash nothing."""
+    texts = ["a b c d e f g h i j", "a b c d e f g h i j", "k l m n o p q"] + [f"x{i} y{i} z{i}" for i in range(5)]
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_duplicates(docs_frame(spark, texts + ["a b c d e f g h i j k"]).repartition(20)).collect()}
+    assert got == {0: 0, 1: 0, 8: 0} | {i: i for i in range(2, 8)}
+
+
 def test_components_of_a_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101), (5, 5)], "a bigint, b bigint")
     got = {r["node"]: r["component"] for r in components.components(links).collect()}
