@@ -18,7 +18,7 @@ from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, Window, functions as F
 
 from dcmine.llm.common import text_or_empty, written
 from dcmine.llm.components import components
@@ -164,10 +164,12 @@ def digest_columns(groups: DataFrame) -> DataFrame:
 # --- Near-duplicates by word shingles: the exact similarity, by prefixes of rare shingles ---------------------------
 
 
-#: Parity bits of a shingle set, which bound a pair's difference from below.
-PARITY_BITS = 2048
+#: Parity bits of a shingle set of up to so many shingles; of larger ones twice as many for each doubling. They bound a pair's difference from below.
+PARITY_BITS, PARITY_SHINGLES = 2048, 1024
 #: Posting lists up to this length give all their pairs at once; entries of a longer one meet in blocks, block by block.
-SHORT_LIST, LIST_BLOCK = 64, 512
+SHORT_LIST, SPAN_BLOCK, LIST_BLOCK = 64, 512, 4096
+#: Long lists of each entry that a first spanning forest is sought in.
+SPAN_LISTS = 2
 #: Documents whose shingles are counted to order shingles by rarity, and shingles remembered. The order changes cost only.
 ORDER_DOCS, ORDER_TERMS = 4_000, 100_000
 #: Bits of the filter that tells which documents are hashed again.
@@ -197,6 +199,10 @@ class Nearness:
     def like_sizes(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         return np.minimum(a, b) * self.q >= np.maximum(a, b) * self.p
 
+    def can_meet(self, na: np.ndarray, at_a: np.ndarray, nb: np.ndarray, at_b: np.ndarray) -> np.ndarray:
+        """Whether sets can be near whose first common shingle stands at these places of their orders: no more than what follows is shared."""
+        return self.like_sizes(na, nb) & (np.minimum(na - at_a, nb - at_b) * (self.p + self.q) >= (na + nb) * self.p)
+
     def within(self, apart: np.ndarray, sizes: np.ndarray) -> np.ndarray:
         """Whether a symmetric difference of `apart` shingles, of so many in both sets together, is near."""
         return apart * (self.q + self.p) <= sizes * (self.q - self.p)
@@ -214,7 +220,18 @@ def set_digest(grams: np.ndarray) -> int:
 
 def parities(grams: np.ndarray) -> bytes:
     """Parity of how many shingles fall in each bin: where two sets' bits differ, at least one shingle is in one set only."""
-    return np.packbits((np.bincount((grams & np.uint64(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1).astype(np.uint8)).tobytes()
+    size = PARITY_BITS
+    while size * PARITY_SHINGLES < len(grams) * PARITY_BITS:
+        size *= 2
+    return np.packbits((np.bincount((grams & np.uint64(size - 1)).astype(np.int64), minlength=size) & 1).astype(np.uint8)).tobytes()
+
+
+def folded(bits: np.ndarray, words: int) -> np.ndarray:
+    """Rows of parity bits as of fewer bins: the halves' parities add up."""
+    while bits.shape[1] > words:
+        half = bits.shape[1] // 2
+        bits = bits[:, :half] ^ bits[:, half:]
+    return bits
 
 
 def _column(values: list) -> pd.Series:
@@ -222,8 +239,9 @@ def _column(values: list) -> pd.Series:
     return pd.Series(values, dtype=object)
 
 
-def _bits_of(column: pd.Series) -> np.ndarray:
-    return np.frombuffer(b"".join(map(bytes, column)), np.uint64).reshape(len(column), PARITY_BITS // 64)
+def _bits_of(column: pd.Series, words: int = PARITY_BITS // 64) -> np.ndarray:
+    """Parity bits of equally long entries, folded to so many 64-bit words."""
+    return folded(np.frombuffer(b"".join(map(bytes, column)), np.uint64).reshape(len(column), -1), words)
 
 
 def _common_shingles(docs: DataFrame, shingle: int) -> tuple[np.ndarray, np.ndarray]:
@@ -266,31 +284,30 @@ def _runs(frame: pd.DataFrame, names: list[str]):
 
 
 def _met(sets: DataFrame, near: Nearness) -> DataFrame:
-    """From sets(node, n, prefix): long = false: pairs (a, b) that meet in a short list; long = true: entries (a = node) of the
-    long list b, with their block and the list's blocks."""
-    made = "a bigint, b bigint, long boolean, n int, block int, blocks int"
+    """From sets(node, n, prefix): long = false: pairs (a, b) that meet in a short list where their first common shingle may be;
+    long = true: entries (a = node) of the long list b, of so many."""
+    made = "a bigint, b bigint, long boolean, n int, many int"
 
     def meet(parts):
         for lists in _grouped(parts, ["gram"]):
             new, ends = _runs(lists, ["gram"])
-            node, n, gram = lists["node"].to_numpy(np.int64), lists["n"].to_numpy(np.int64), lists["gram"].to_numpy(np.int64)
+            node, n, at, gram = (lists[c].to_numpy(np.int64) for c in ("node", "n", "place", "gram"))
             two = new[ends - new == 2]
-            pairs = [np.c_[node[two], node[two + 1]][near.like_sizes(n[two], n[two + 1])]]
+            pairs = [np.c_[node[two], node[two + 1]][near.can_meet(n[two], at[two], n[two + 1], at[two + 1])]]
             for s, e in zip(new[ends - new > 2], ends[ends - new > 2]):
                 own, first = np.unique(node[s:e], return_index=True)
-                size = n[s:e][first]
+                size, place = n[s:e][first], at[s:e][first]
                 if len(own) <= SHORT_LIST:
                     i, j = np.triu_indices(len(own), 1)
-                    ok = near.like_sizes(size[i], size[j])
+                    ok = near.can_meet(size[i], place[i], size[j], place[j])
                     pairs.append(np.c_[own[i[ok]], own[j[ok]]])
                 else:
-                    order = np.lexsort((own, size))
-                    yield pd.DataFrame({"a": own[order], "b": gram[s], "long": True, "n": size[order], "block": np.arange(len(own)) // LIST_BLOCK, "blocks": -(-len(own) // LIST_BLOCK)})
+                    yield pd.DataFrame({"a": own, "b": gram[s], "long": True, "n": size, "many": len(own)})
             found = np.concatenate(pairs)
             found = np.unique(np.sort(found[found[:, 0] != found[:, 1]], axis=1), axis=0)
-            yield pd.DataFrame({"a": found[:, 0], "b": found[:, 1], "long": False, "n": 0, "block": 0, "blocks": 0})
+            yield pd.DataFrame({"a": found[:, 0], "b": found[:, 1], "long": False, "n": 0, "many": 0})
 
-    postings = sets.select(F.explode("prefix").alias("gram"), "node", "n")
+    postings = sets.select(F.posexplode("prefix").alias("place", "gram"), "node", "n")
     return postings.repartition("gram").sortWithinPartitions("gram").mapInPandas(meet, made)
 
 
@@ -313,39 +330,92 @@ def _forest(apart: np.ndarray, able: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return np.array(a, np.int64), np.array(b, np.int64)
 
 
-def _long_pairs(entries: DataFrame, near: Nearness, spanning: bool) -> DataFrame:
-    """Pairs (a, b) of long lists, from entries(list, node, n, parity, block, blocks, component), whose parities don't rule them out and whose
-    components differ: all of them, or enough to span them. Every two blocks of a list meet in a task of their own."""
+def _apart(one: np.ndarray, two: np.ndarray) -> np.ndarray:
+    """Differing bits of every row of one with every row of two."""
+    return np.concatenate([np.bitwise_count(one[k : k + 16, None] ^ two[None]).sum(2, dtype=np.int32) for k in range(0, len(one), 16)]) if len(one) else np.empty((0, len(two)), np.int32)
+
+
+def _spanning_pairs(entries: DataFrame, near: Nearness) -> DataFrame:
+    """Likely pairs (a, b) from entries(list, node, n, parity, many) of long lists: of each block of a list a least spanning forest. An
+    entry takes part in few of its lists, the same ones as others of its group, and blocks are dealt anew in each."""
+    nth = F.row_number().over(Window.partitionBy("node").orderBy(F.xxhash64("list"), "list"))
+    own = entries.select("node", "list", "many").withColumn("nth", nth).where(F.col("nth") <= SPAN_LISTS).drop("nth")
+    block = F.pmod(F.xxhash64("node", "list"), F.ceil(F.col("many") / F.lit(SPAN_BLOCK)))
+    own = own.withColumn("block", block).join(entries.select("node", "list", "n", "parity"), ["node", "list"])
 
     def meet(parts):
-        for lists in _grouped(parts, ["list", "low", "high"]):
-            for s, e in zip(*_runs(lists, ["list", "low", "high"])):
-                own = lists.iloc[s:e].sort_values("node")
-                node, n, part, bits = own["node"].to_numpy(np.int64), own["n"].to_numpy(np.int64), own["component"].to_numpy(np.int64), _bits_of(own["parity"])
-                apart = np.concatenate([np.bitwise_count(bits[k : k + 32, None] ^ bits[None]).sum(2, dtype=np.int32) for k in range(0, len(bits), 32)])
-                able = near.within(apart, n[:, None] + n) & near.like_sizes(n[:, None], n) & (part[:, None] != part)
-                a, b = _forest(apart, able) if spanning else np.nonzero(np.triu(able, 1))
+        for lists in _grouped(parts, ["list", "block"]):
+            for s, e in zip(*_runs(lists, ["list", "block"])):
+                part = lists.iloc[s:e].sort_values("node")
+                node, n, bits = part["node"].to_numpy(np.int64), part["n"].to_numpy(np.int64), _bits_of(part["parity"])
+                apart = _apart(bits, bits)
+                a, b = _forest(apart, near.within(apart, n[:, None] + n) & near.like_sizes(n[:, None], n))
                 yield pd.DataFrame({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])})
 
-    one = F.col("blocks") == 1
-    others = F.when(one, F.array(F.lit(0))).otherwise(F.array_remove(F.sequence(F.lit(0), F.col("blocks") - 1), F.col("block")))
-    dealt = entries.withColumn("other", F.explode(others)).withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other")).drop("other", "block", "blocks")
+    dealt = own.select("list", "block", "node", "n", "parity").repartition("list", "block").sortWithinPartitions("list", "block")
+    return dealt.mapInPandas(meet, "a bigint, b bigint").distinct()
+
+
+def _rest_of_long(entries: DataFrame, near: Nearness) -> DataFrame:
+    """Pairs (a, b) of long lists, from entries(list, node, n, parity, many, component), of different components whose parities don't rule
+    them out. Every two blocks of a list meet in a task of their own."""
+
+    def meet(parts):
+        for lists in _grouped(parts, ["list", "low", "high"]):
+            for s, e in zip(*_runs(lists, ["list", "low", "high"])):
+                own = lists.iloc[s:e].sort_values(["n", "node"])
+                node, n, part, home, bits = *(own[c].to_numpy(np.int64) for c in ("node", "n", "component", "block")), _bits_of(own["parity"])
+                low, high = np.flatnonzero(home == own["low"].iloc[0]), np.flatnonzero(home == own["high"].iloc[0])
+                for at in range(0, len(low), 256):
+                    mine = low[at : at + 256]
+                    # Rows come by size, so that only a range of them can be near.
+                    fit = high[np.searchsorted(n[high] * near.q, n[mine[0]] * near.p) : np.searchsorted(n[high] * near.p, n[mine[-1]] * near.q, side="right")]
+                    able = near.within(_apart(bits[mine], bits[fit]), n[mine][:, None] + n[fit]) & near.like_sizes(n[mine][:, None], n[fit]) & (part[mine][:, None] != part[fit])
+                    a, b = (x[y] for x, y in zip((mine, fit), np.nonzero(able)))
+                    yield pd.DataFrame({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])})
+
+    several = entries.groupBy("list").agg(F.min("component").alias("one"), F.max("component").alias("two")).where("one <> two").select("list")
+    blocks = F.ceil(F.col("many") / F.lit(LIST_BLOCK))
+    dealt = entries.join(several, "list", "left_semi").withColumn("block", F.pmod(F.xxhash64("node", F.lit(3)), blocks))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1))).withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other"))
     keys = ["list", "low", "high"]
-    return dealt.repartition(*keys).sortWithinPartitions(*keys).mapInPandas(meet, "a bigint, b bigint").distinct()
+    return dealt.drop("other", "many").repartition(*keys).sortWithinPartitions(*keys).mapInPandas(meet, "a bigint, b bigint").distinct()
 
 
 def _not_ruled_out(pairs: DataFrame, marks: DataFrame, near: Nearness) -> DataFrame:
-    """Pairs (a, b) whose parities leave a near difference possible."""
+    """Pairs (a, b) whose parities leave a near difference possible, and how many bits differ."""
 
     def test(parts):
         for part in parts:
-            if len(part):
-                apart = np.bitwise_count(_bits_of(part["pa"]) ^ _bits_of(part["pb"])).sum(1, dtype=np.int64)
-                yield part.loc[near.within(apart, part["na"].to_numpy(np.int64) + part["nb"].to_numpy(np.int64)), ["a", "b"]]
+            if not len(part):
+                continue
+            size = np.c_[part["pa"].map(len), part["pb"].map(len)].min(1)
+            sizes, apart = part["na"].to_numpy(np.int64) + part["nb"].to_numpy(np.int64), np.zeros(len(part), np.int64)
+            lengths = part["pa"].map(len).to_numpy() * (1 << 32) + part["pb"].map(len).to_numpy()
+            for length in np.unique(lengths):
+                at = np.flatnonzero(lengths == length)
+                words = int(size[at[0]]) // 8
+                apart[at] = np.bitwise_count(_bits_of(part["pa"].iloc[at], words) ^ _bits_of(part["pb"].iloc[at], words)).sum(1, dtype=np.int64)
+            ok = near.within(apart, sizes)
+            yield part.loc[ok, ["a", "b"]].assign(apart=apart[ok])
 
     one = marks.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("parity").alias("pa"))
     two = marks.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("parity").alias("pb"))
-    return pairs.join(one, "a").join(two, "b").select("a", "b", "na", "nb", "pa", "pb").mapInPandas(test, "a bigint, b bigint")
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "na", "nb", "pa", "pb").mapInPandas(test, "a bigint, b bigint, apart bigint")
+
+
+def _likely(pairs: DataFrame) -> DataFrame:
+    """Of the pairs (a, b, apart) each node's with its smallest partner and with its nearest: most groups hang together by these."""
+    both = pairs.unionByName(pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), "apart"))
+    best = both.groupBy("a").agg(F.min("b").alias("least"), F.min(F.struct("apart", "b"))["b"].alias("nearest"))
+    chosen = best.select("a", F.explode(F.array("least", "nearest")).alias("b"))
+    return chosen.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def _across(pairs: DataFrame, found: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose nodes the components found(node, component) leave apart."""
+    one, two = found.select(F.col("node").alias("a"), F.col("component").alias("ca")), found.select(F.col("node").alias("b"), F.col("component").alias("cb"))
+    return pairs.join(one, "a", "left").join(two, "b", "left").where(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearness, shingle: int) -> DataFrame:
@@ -384,22 +454,35 @@ def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearnes
 def near_links(docs: DataFrame, marks: DataFrame, sets: DataFrame, near: Nearness, shingle: int) -> DataFrame:
     """(a, b) links over the nodes of marks(node, doc_id, n, parity), all of them near, which join whatever near pairs join.
 
-    Long lists are met twice: first by a spanning forest of likely pairs, then by every pair that this has left in two components."""
+    Likely pairs are verified first: their links join most groups, and of all other candidates only those between two
+    components are looked at, so that few pairs of sets are sent to one place."""
     met = written(_met(sets, near), "near-met")
-    pairs = met.where("NOT long").select("a", "b").distinct()
-    pairs = _not_ruled_out(pairs, marks, near)
-    long = met.where("long").select(F.col("b").alias("list"), F.col("a").alias("node"), "block", "blocks")
-    if long.isEmpty():
-        return _verified(written(pairs, "near-pairs"), docs, marks, near, shingle)
-    long = written(long.join(marks.select("node", "n", "parity"), "node"), "near-long")
-    forest = _long_pairs(long.withColumn("component", F.col("node")), near, True)
-    links = _verified(written(pairs.unionByName(forest).distinct(), "near-pairs"), docs, marks, near, shingle)
+    pairs = written(_not_ruled_out(met.where("NOT long").select("a", "b").distinct(), marks, near), "near-candidates")
+    long = met.where("long").select(F.col("b").alias("list"), F.col("a").alias("node"), "many")
+    some = not long.isEmpty()
+    first = _likely(pairs)
+    if some:
+        brief = marks.select("node", "n", fold_parity("parity").alias("parity"))
+        long = written(long.join(brief, "node"), "near-long")
+        first = first.unionByName(_not_ruled_out(_spanning_pairs(long, near), marks, near).select("a", "b")).distinct()
+    links = _verified(written(first, "near-pairs"), docs, marks, near, shingle)
     found = written(components(links), "near-components")
-    rest = long.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    rest = written(_long_pairs(rest, near, False), "near-pairs")
+    rest = _across(pairs, found)
+    if some:
+        named = long.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+        rest = rest.unionByName(_not_ruled_out(_rest_of_long(named, near), marks, near).select("a", "b")).distinct()
+    rest = written(rest, "near-pairs")
     return links if rest.isEmpty() else links.unionByName(_verified(rest, docs, marks, near, shingle))
 
 
+def fold_parity(column: str) -> Column:
+    @F.pandas_udf("binary")
+    def fold(parity: pd.Series) -> pd.Series:
+        return parity.map(lambda x: folded(np.frombuffer(x, np.uint64)[None], PARITY_BITS // 64).tobytes())
+
+    return F.when(F.octet_length(column) > PARITY_BITS // 8, fold(column)).otherwise(F.col(column))
+
+
 def _shingle_sets(docs: DataFrame, shingle: int, near: Nearness) -> DataFrame:
     """doc_id, node (a digest of the shingle set), n, prefix, parity."""
 
