@@ -21,7 +21,7 @@ from itertools import product
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from dcmine.llm.common import tidy, with_text
+from dcmine.llm.common import shared, tidy, with_text
 
 #: Code points of Unicode's White_Space property.
 WHITE = (*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000)
@@ -255,12 +255,12 @@ def encode_documents(docs: DataFrame, vocabulary: str, outputs: str = "ids", key
     import pyarrow as pa
 
     spark = docs.sparkSession
-    shared = spark.sparkContext.broadcast((load_ranks(vocabulary), Splitter()))
+    load = shared(spark, (load_ranks(vocabulary), Splitter()))
     ready, kinds = with_text(docs, keys)
     more = "ids array<int>, piece_points array<int>, piece_ids array<int>" if outputs == "ids" else "ids_sha256 string, decoded_sha256 string"
 
     def encode(batches):
-        ranks, splitter = shared.value
+        ranks, splitter = load()
         cache, tokens = PieceCache(ranks), token_bytes(ranks)
         for whole in batches:
             for at, to in row_ranges(whole.column(whole.num_columns - 1)):

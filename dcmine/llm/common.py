@@ -20,6 +20,8 @@ def work_dir(spark: SparkSession) -> str:
         sc = spark.sparkContext
         root = sc.getCheckpointDir()
         if not root:
+            if not sc.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
             own = tempfile.mkdtemp(prefix="dcmine-")
             atexit.register(shutil.rmtree, own, ignore_errors=True)
             root = "file://" + own
@@ -40,10 +42,25 @@ def written(df: DataFrame, tag: str, partition_by: list[str] | None = None) -> D
     return spark.read.schema(df.schema).parquet(path)
 
 
-def remove(spark: SparkSession, path: str) -> None:
-    jvm = spark.sparkContext._jvm
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+def exists(spark: SparkSession, path: str) -> bool:
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(p)
+
+
+def shared(spark: SparkSession, value):
+    """A call that gives `value` in a task. It is broadcast by value, its classes too: workers need no copy of the package."""
+    from pyspark import cloudpickle
+
+    sent, held = spark.sparkContext.broadcast(cloudpickle.dumps(value)), []
+
+    def load():
+        import pickle
+
+        if not held:
+            held.append(pickle.loads(sent.value))
+        return held[0]
+
+    return load
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

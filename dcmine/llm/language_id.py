@@ -21,7 +21,7 @@ import unicodedata
 import numpy as np
 from pyspark.sql import DataFrame, Window, functions as F
 
-from dcmine.llm.common import with_text
+from dcmine.llm.common import shared, with_text
 
 #: Documents learned from for each language, symbols of them for each language, and languages at most.
 SAMPLE_ROWS, SAMPLE_POINTS, LANGUAGES = 40, 24_000, 200
@@ -181,11 +181,11 @@ def identify(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",))
     """keys, lang_pred, score."""
     import pyarrow as pa
 
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    load = shared(docs.sparkSession, model)
     ready, kinds = with_text(docs, keys)
 
     def run(batches):
-        learned = shared.value
+        learned = load()
         for batch in batches:
             texts, out, part, size = batch.column(batch.num_columns - 1).to_pylist(), [], [], 0
             for t in texts:

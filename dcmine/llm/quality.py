@@ -18,7 +18,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import with_text, written
+from dcmine.llm.common import shared, with_text, written
 from dcmine.llm.labelled import labelled_sample
 
 #: Labelled rows learned from at most.
@@ -208,11 +208,11 @@ def learn(measures: DataFrame, labels: DataFrame, mod: int = 3, held: int = 1, s
 
 def score_measures(measures: DataFrame, model: Model) -> DataFrame:
     """The measures' other columns, score and predicted."""
-    shared = measures.sparkSession.sparkContext.broadcast(model)
+    load = shared(measures.sparkSession, model)
 
     @F.pandas_udf("double")
     def score(f: pd.Series) -> pd.Series:
-        return pd.Series(shared.value.score(np.array(f.tolist(), float).reshape(len(f), len(FEATURES))))
+        return pd.Series(load().score(np.array(f.tolist(), float).reshape(len(f), len(FEATURES))))
 
     scored = measures.select(*(c for c in measures.columns if c != "f"), score("f").alias("score"))
     return scored.withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
