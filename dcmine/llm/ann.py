@@ -1,37 +1,45 @@
 """Approximate nearest neighbours by multiprobe p-stable hashing.
 
-Vectors are dealt by id into shards; each shard hashes its unit vectors by L tables of M Gaussian projections cut into
-intervals. For a query the filled buckets of each table (the query's own and perturbed ones) are visited in order of estimated success, which for
-p-stable hashing falls with the squared distance from the query's projections to the bucket's middle, until a share of
-the shard has been seen. The tables' candidates are merged and ranked by exact cosine in double precision. Queries come
-in blocks of bounded size, so what is broadcast doesn't grow; each shard returns k rows a query.
-
-Defined results: vectors that are null, zero
-or hold null or non-finite components take no part; vectors of different lengths never meet. Ties go to the smaller id;
-repeated ids are rows of their own but a query never meets a row with its id; empty tables give no rows.
+A table projects a unit vector onto M Gaussian axes and cuts each projection into intervals; the cells form a bucket key. Each
+vector is posted under its key in each of L tables. A query visits its own bucket and the buckets next to it in the order of
+estimated success: the probability that a near vector lies over some boundaries falls with the sum of the squared distances to
+them, so sets of perturbed coordinates are taken by that sum, `probes` of them in each table. Postings and probes meet by
+bucket key: keys are dealt to shards, a bucket of very many vectors to as many as it needs, and a query's vector goes once to
+each shard that has some of its buckets. There the visited vectors are ranked by exact cosine in double precision; of each query
+a shard returns the k best, which are merged over tables and shards. Nothing is collected, and nothing broadcast but the axes.
+
+Buckets hold more the more vectors there are: `projections` is to grow with the logarithm of their number. With `exact` all vectors
+are in one bucket, which each query visits.
+
+Defined results: vectors that are null, zero or hold null or non-finite components take no part; vectors of different lengths
+never meet. Ties go to the smaller id. Rows equal in id and vector count once; rows of one id with different vectors are rows of
+their own, as queries too, but a query never meets a row with its id. Other columns are ignored; empty tables give no rows.
 """
 
 from __future__ import annotations
 
+import heapq
 import math
 from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, Window, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
+
+from dcmine.llm.common import written
 
 
 @dataclass(frozen=True)
 class Settings:
-    """share: part of a shard's vectors that a table offers; least: vectors it offers at least."""
+    """shard_values: components that a shard holds; hot_rows: vectors of a bucket that go to one shard."""
 
     tables: int = 8
-    projections: int = 12
-    width: float = 1.2
-    share: float = 0.09
-    least: int = 64
-    shard_rows: int = 8192
-    block_rows: int = 4096
+    projections: int = 8
+    width: float = 2.0
+    probes: int = 200
+    exact: bool = False
+    shard_values: int = 1 << 22
+    hot_rows: int = 8192
     seed: int = 11
 
 
@@ -45,98 +53,163 @@ def _units(rows: np.ndarray) -> np.ndarray:
     return scaled / np.sqrt((scaled * scaled).sum(1, keepdims=True))
 
 
-def _candidates(units: np.ndarray, queries: np.ndarray, s: Settings) -> np.ndarray:
-    """Boolean queries x vectors, by visiting buckets nearest first in each table."""
-    n, out = len(units), np.zeros((len(queries), len(units)), bool)
-    goal = min(n, max(s.least, math.ceil(s.share * n)))
-    if goal >= n:
-        out[:] = True
-        return out
-    draw = np.random.default_rng((s.seed, units.shape[1]))
-    for _ in range(s.tables):
-        axes, shift = draw.normal(size=(units.shape[1], s.projections)), draw.uniform(0, s.width, s.projections)
-        cells, place = np.unique(np.floor((units @ axes + shift) / s.width).astype(np.int32), axis=0, return_inverse=True)
-        place, low = place.ravel(), cells * s.width - shift
-        asked, middle = (queries @ axes).astype(np.float32), (low + s.width / 2).astype(np.float32)
-        far = (middle * middle).sum(1)[None] - 2 * (asked @ middle.T)
-        sizes = np.bincount(place, minlength=len(cells))
-        near = min(goal, len(cells))  # a filled bucket holds a vector at least: so many buckets reach the goal
-        order = np.argpartition(far, near - 1, axis=1)[:, :near]
-        order = np.take_along_axis(order, np.argsort(np.take_along_axis(far, order, 1), axis=1), 1)
-        held = sizes[order]
-        visited = np.zeros(far.shape, bool)
-        np.put_along_axis(visited, order, np.cumsum(held, axis=1) - held < goal, 1)
-        out |= visited[:, place]
-    return out
-
-
-def search_shard(ids: np.ndarray, rows: np.ndarray, query_ids: np.ndarray, query_rows: np.ndarray, k: int, s: Settings):
-    """Yields (query id, vector id, cosine) arrays of each query's k best of the shard's candidates."""
-    norms = np.sqrt((rows * rows).sum(1))
-    step = max(1, (1 << 20) // max(1, len(ids)))
-    units, asked = _units(rows), _units(query_rows)
-    for at in range(0, len(query_ids), step):
-        own = asked[at : at + step]
-        hit = _candidates(units, own, s) & (ids[None] != query_ids[at : at + step, None])
-        rough = np.where(hit, own @ units.T, -np.inf)
-        top = min(k, rough.shape[1])
-        least = np.partition(rough, rough.shape[1] - top, axis=1)[:, rough.shape[1] - top] - 1e-9
-        for i, (line, bar) in enumerate(zip(rough, least), at):
-            near = np.flatnonzero((line >= bar) & np.isfinite(line))  # ties of the k-th stay for the exact ranking
-            if not len(near):
-                continue
-            q = query_rows[i]
-            score = (rows[near] * q).sum(1) / (norms[near] * np.sqrt((q * q).sum()))
-            best = np.lexsort((ids[near], -score))[:k]
-            yield np.full(len(best), query_ids[i]), ids[near[best]], score[best]
-
-
-def _blocks(queries: DataFrame, rows: int):
-    """Query blocks of bounded size, collected one at a time."""
-    n = queries.count()
-    blocks = max(1, math.ceil(n / (rows * 0.8)))
-    for b in range(blocks):
-        part = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b).toPandas()
-        if len(part):
-            yield part
+def perturbations(projections: int, width: float, most: int) -> np.ndarray:
+    """Sets of perturbed coordinates (rows of flags over 2 M boundaries, nearest first), least expected sum of squared distances
+    first, beginning with none. Boundary j and boundary 2 M - 1 - j are the two of one coordinate and never go together."""
+    m = projections
+    j = np.arange(1, m + 1)
+    low = j * (j + 1) / (4 * (m + 1) * (m + 2))
+    far = 1 - j / (m + 1) + low
+    expected = np.r_[low, far[::-1]] * width * width
+    sets, heap = [()], [(expected[0], (0,))]
+    while heap and len(sets) < most:
+        cost, own = heapq.heappop(heap)
+        if not any(2 * m - 1 - x in own for x in own):
+            sets.append(own)
+        if (after := own[-1] + 1) < 2 * m:
+            heapq.heappush(heap, (cost - expected[own[-1]] + expected[after], (*own[:-1], after)))
+            heapq.heappush(heap, (cost + expected[after], (*own, after)))
+    flags = np.zeros((len(sets), 2 * m), np.uint64)
+    for i, own in enumerate(sets):
+        flags[i, list(own)] = 1
+    return flags
+
+
+class Tables:
+    """Axes, shifts and key coefficients of all tables for vectors of one length."""
+
+    def __init__(self, length: int, s: Settings) -> None:
+        draw = np.random.default_rng((s.seed, length))
+        self.s = s
+        self.axes = draw.normal(size=(s.tables, length, s.projections))
+        self.shift = draw.uniform(0, s.width, (s.tables, s.projections))
+        self.coefficient = draw.integers(0, 1 << 63, (s.tables, s.projections), np.uint64) * np.uint64(2) + np.uint64(1)
+        self.start = draw.integers(0, 1 << 63, s.tables, np.uint64)
+
+    def _place(self, t: int, units: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = (units @ self.axes[t] + self.shift[t]) / self.s.width
+        cell = np.floor(at)
+        return (cell.astype(np.int64).view(np.uint64) * self.coefficient[t]).sum(1, dtype=np.uint64) + self.start[t], at - cell
+
+    def keys(self, units: np.ndarray) -> np.ndarray:
+        """One key per row and table."""
+        return np.stack([self._place(t, units)[0] for t in range(self.s.tables)], 1).view(np.int64)
+
+    def probes(self, units: np.ndarray, sets: np.ndarray) -> np.ndarray:
+        """Keys of each row's buckets, those of likeliest success of each table."""
+        out, most = [], min(self.s.probes, len(sets))
+        for t in range(self.s.tables):
+            key, inside = self._place(t, units)
+            away = np.c_[inside, 1 - inside] ** 2
+            move = np.concatenate([np.uint64(0) - self.coefficient[t], self.coefficient[t]])
+            nearest = np.argsort(away, axis=1, kind="stable")
+            cost = np.take_along_axis(away, nearest, 1) @ sets.T.astype(float)
+            best = np.argpartition(cost, most - 1, axis=1)[:, :most]
+            step = move[nearest] @ sets.T
+            out.append(key[:, None] + np.take_along_axis(step, best, 1))
+        return np.concatenate(out, 1).view(np.int64)
+
+
+def _with_keys(rows: DataFrame, s: Settings, probing: bool) -> DataFrame:
+    """vec_id, vector, keys."""
+
+    def run(parts):
+        made, sets = {}, perturbations(s.projections, s.width, 4 * s.probes)
+        for part in parts:
+            keys: list = [np.zeros(1, np.int64)] * len(part)
+            sizes = part["vector"].map(len).to_numpy()
+            for d in () if s.exact else np.unique(sizes):
+                at = np.flatnonzero(sizes == d)
+                if d not in made:
+                    made[d] = Tables(int(d), s)
+                units = _units(np.stack(part["vector"].iloc[at]).astype(np.float64))
+                for i, own in zip(at, made[d].probes(units, sets) if probing else made[d].keys(units)):
+                    keys[i] = np.unique(own)
+            yield part.assign(keys=pd.Series(keys, index=part.index, dtype=object))
+
+    kind = dict(rows.dtypes)["vector"]
+    return rows.mapInPandas(run, f"vec_id bigint, vector {kind}, keys array<bigint>")
+
+
+def best_of(rows: np.ndarray, units: np.ndarray, norms: np.ndarray, ids: np.ndarray, at: np.ndarray, query: np.ndarray, query_id: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ids and cosines of the k nearest of the rows `at`; single precision only chooses what is measured exactly."""
+    at = at[ids[at] != query_id]
+    if len(at) > k:
+        rough = units[at] @ _units(query[None])[0].astype(np.float32)
+        at = at[rough >= np.partition(rough, len(at) - k)[len(at) - k] - 1e-5]
+    score = (rows[at] * query).sum(1) / (norms[at] * np.sqrt((query * query).sum()))
+    order = np.lexsort((ids[at], -score))[:k]
+    return ids[at[order]], score[order]
+
+
+class _Shard:
+    """The vectors of a shard by length, each once, and their postings sorted by key."""
+
+    def __init__(self, parts: list[pd.DataFrame]) -> None:
+        frame = pd.concat(parts, ignore_index=True)
+        self.by_length = {}
+        sizes = frame["vector"].map(len).to_numpy()
+        for d in np.unique(sizes):
+            own = frame.iloc[np.flatnonzero(sizes == d)]
+            _, first, row = np.unique(own[["vec_id", "mark"]].to_numpy(np.int64), axis=0, return_index=True, return_inverse=True)
+            rows = np.stack(own["vector"].iloc[first]).astype(np.float64)
+            keys = own["key"].to_numpy(np.int64)
+            order = np.argsort(keys, kind="stable")
+            self.by_length[int(d)] = (keys[order], row.ravel()[order], own["vec_id"].to_numpy(np.int64)[first], rows, _units(rows).astype(np.float32), np.sqrt((rows * rows).sum(1)))
+
+    def search(self, query_id: int, query: np.ndarray, keys: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        if len(query) not in self.by_length:
+            return np.empty(0, np.int64), np.empty(0)
+        known, row, ids, rows, units, norms = self.by_length[len(query)]
+        s, e = np.searchsorted(known, keys), np.searchsorted(known, keys, side="right")
+        n = e - s
+        visited = np.zeros(len(ids), bool)
+        visited[row[np.repeat(s - (np.cumsum(n) - n), n) + np.arange(n.sum())]] = True
+        return best_of(rows, units, norms, ids, np.flatnonzero(visited), query, query_id, k)
 
 
 def nearest(vectors: DataFrame, queries: DataFrame, k: int = 5, settings: Settings = Settings()) -> DataFrame:
     """query_id, rank, vec_id, score over vectors(vec_id, vector) and queries of the same columns."""
-    spark: SparkSession = vectors.sparkSession
-    base = usable(vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("vector").cast("array<double>").alias("vector")))
-    asked = usable(queries.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("vector").cast("array<double>").alias("vector")))
-    shards = max(1, math.ceil(base.count() / settings.shard_rows))
-    dealt = base.repartition(shards, "vec_id")
-    schema = "query_id bigint, vec_id bigint, score double"
-    found = spark.createDataFrame([], schema)
-    for block in _blocks(asked, settings.block_rows):
-        shared = spark.sparkContext.broadcast((block["vec_id"].to_numpy(), block["vector"].tolist()))
-
-        def search(parts, shared=shared):
-            ids, lists = shared.value
-            lengths = np.array([len(v) for v in lists])
-            held: list[pd.DataFrame] = []
-
-            def flush():
-                rows = pd.concat(held, ignore_index=True)
-                held.clear()
-                sizes = rows["vector"].map(len).to_numpy()
-                got = []
-                for d in np.unique(sizes):
-                    mine, theirs = np.flatnonzero(sizes == d), np.flatnonzero(lengths == d)
-                    if len(theirs):
-                        got += search_shard(rows["vec_id"].to_numpy()[mine], np.stack(rows["vector"].to_numpy()[mine]), ids[theirs], np.array([lists[i] for i in theirs]), k, settings)
-                return pd.DataFrame(dict(zip(("query_id", "vec_id", "score"), map(np.concatenate, zip(*got))))) if got else None
-
-            for part in parts:
-                if len(part):
-                    held.append(part)
-                if sum(map(len, held)) >= 2 * settings.shard_rows and (out := flush()) is not None:
-                    yield out
-            if held and (out := flush()) is not None:
-                yield out
-
-        found = found.unionByName(dealt.mapInPandas(search, schema))
-    order = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    s = settings
+    ready = lambda df: usable(df.select(F.col("vec_id").cast("long").alias("vec_id"), "vector"))
+    mark = F.xxhash64("vector")
+    base = written(_with_keys(ready(vectors), s, False).withColumn("mark", mark), "ann-vectors")
+    asked = written(_with_keys(ready(queries).distinct(), s, True).withColumn("mark", mark), "ann-queries")
+    size = base.agg(F.coalesce(F.sum(F.size("keys") * F.size("vector")), F.lit(0)).alias("n")).first()["n"]
+    shards = max(1, math.ceil(size / s.shard_values))
+    posted = base.select(F.explode("keys").alias("key"), "vec_id", "mark", "vector")
+    parts = F.ceil(F.col("rows") / F.lit(s.hot_rows)).cast("int")
+    hot = written(posted.groupBy("key").agg(F.count(F.lit(1)).alias("rows")).where(F.col("rows") > s.hot_rows).select("key", parts.alias("parts")), "ann-hot")
+    shard = lambda part: F.pmod(F.xxhash64("key", part), F.lit(shards)).cast("int").alias("shard")
+    own_part = F.pmod(F.xxhash64("vec_id", F.lit(7)), F.coalesce("parts", F.lit(1))).cast("int")
+    posted = posted.join(hot, "key", "left").select(shard(own_part), F.lit(False).alias("asks"), "key", "vec_id", "mark", "vector", F.array().cast("array<bigint>").alias("keys"))
+    probes = asked.select("vec_id", "mark", F.explode("keys").alias("key")).join(hot, "key", "left")
+    probes = probes.withColumn("part", F.explode(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1)))
+    probes = probes.select("vec_id", "mark", shard(F.col("part")), "key").groupBy("vec_id", "mark", "shard").agg(F.array_sort(F.collect_set("key")).alias("keys"))
+    probes = probes.join(asked.select("vec_id", "mark", "vector"), ["vec_id", "mark"]).select("shard", F.lit(True).alias("asks"), F.lit(0).cast("bigint").alias("key"), "vec_id", "mark", "vector", "keys")
+    dealt = posted.unionByName(probes).repartition(shards, "shard").sortWithinPartitions("shard", "asks")
+
+    def search(batches):
+        number, held, own = None, [], None
+        for batch in batches:
+            for one, frame in batch.groupby("shard", sort=False):
+                if one != number:
+                    number, held, own = one, [], None
+                vectors_, asks = frame[~frame["asks"]], frame[frame["asks"]]
+                if len(vectors_):
+                    held.append(vectors_[["key", "vec_id", "mark", "vector"]])
+                if len(asks) and own is None and held:
+                    own, held = _Shard(held), []
+                if own is None:
+                    continue
+                found = [(i, m, *own.search(i, np.asarray(v, np.float64), np.asarray(keys), k)) for i, m, v, keys in zip(asks["vec_id"], asks["mark"], asks["vector"], asks["keys"])]
+                lengths = [len(f[2]) for f in found]
+                if sum(lengths):
+                    yield pd.DataFrame({
+                        "query_id": np.repeat([f[0] for f in found], lengths), "mark": np.repeat([f[1] for f in found], lengths),
+                        "vec_id": np.concatenate([f[2] for f in found]), "score": np.concatenate([f[3] for f in found]),
+                    })
+
+    found = dealt.mapInPandas(search, "query_id bigint, mark bigint, vec_id bigint, score double").distinct()
+    order = Window.partitionBy("query_id", "mark").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", F.col("rank").cast("int").alias("rank"), "vec_id", "score")
