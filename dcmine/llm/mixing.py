@@ -7,8 +7,8 @@ less the posterior's product with the prices, or zero. The prices are found by N
 only them and gives one partial sum per pair of domains and task.
 
 Defined results: null and empty texts have no tokens, the prior as posterior and a rate like others; documents with a
-null domain teach nothing; without labelled rows there is the one domain `all`; repeated rows share one rate;
-an empty table gives no rows; extra columns are ignored, or kept by `mix`.
+null domain teach nothing; without labelled rows there is the one domain `all`; repeated rows share one rate; texts of any
+length are learned from and scored whole; an empty table gives no rows; extra columns are ignored, or kept by `mix`.
 """
 
 from __future__ import annotations
@@ -19,33 +19,23 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import keys_of, texts_of, tidy, with_text, written
+from dcmine.llm.common import keys_of, shared, texts_of, tidy, with_text, written
 
-#: Labelled rows learned from, bytes of each, and domains at most.
-SAMPLE_ROWS, SAMPLE_BYTES, DOMAINS = 4_000, 20_000, 64
+#: Labelled rows learned from; more domains than can be broadcast (a quarter of a megabyte each) are an error.
+SAMPLE_ROWS, DOMAINS = 4_000, 256
+#: Temperatures tried.
+HEATS = (1, 2, 5, 10, 20, 40)
 
 
 class Classifier:
-    def __init__(self, texts: list[str], domains: list[str]) -> None:
-        raw = [t.encode("utf-8", "surrogatepass")[:SAMPLE_BYTES] for t in texts]
-        self.domains = sorted(set(domains)) or ["all"]
-        if len(self.domains) > DOMAINS:
-            raise ValueError(f"{len(self.domains)} domains; at most {DOMAINS} are mixed")
-        y = np.array([self.domains.index(d) for d in domains], np.int64)
-        held = np.bincount(y, minlength=len(self.domains)) + 1.0
+    """Naive Bayes over byte pairs: domains in ascending order, their numbers of rows, and counts of byte pairs in their texts."""
+
+    def __init__(self, domains: list[str], rows: np.ndarray, counts: np.ndarray) -> None:
+        self.domains = domains or ["all"]
+        held = (rows if domains else np.zeros(1)) + 1.0
         self.prior = np.log(held / held.sum())
         self.heat = 1.0
-        if len(self.domains) > 1 and len(raw) > 1:  # the temperature is fitted on rows that the table hasn't seen
-            self._count(raw[::2], y[::2])
-            means, own = np.array([self._mean(r) for r in raw[1::2]]), y[1::2]
-            losses = {h: -np.mean(np.log(self._posterior(means, h)[np.arange(len(own)), own] + 1e-12)) for h in (1, 2, 5, 10, 20, 40)}
-            self.heat = float(min(losses, key=losses.get))
-        self._count(raw, y)
-
-    def _count(self, raw: list[bytes], y: np.ndarray) -> None:
-        counts = np.full((len(self.domains), 1 << 16), 0.5)
-        for r, k in zip(raw, y):
-            counts[k] += np.bincount(_pairs(r), minlength=1 << 16)
+        counts = (counts if domains else np.zeros((1, 1 << 16))) + 0.5
         self.table = np.ascontiguousarray(np.log(counts / counts.sum(1, keepdims=True)).astype(np.float32).T)
 
     def _mean(self, raw: bytes) -> np.ndarray:
@@ -74,27 +64,76 @@ def _pairs(raw: bytes) -> np.ndarray:
     return (b[:-1] << 8) | b[1:]
 
 
+def _pair_counts(rows: DataFrame, domains: list[str]) -> np.ndarray:
+    """Of rows(domain, half, text): counts by half, domain and byte pair, summed up within a task first."""
+    nth = {d: k for k, d in enumerate(domains)}
+
+    def run(parts):
+        held: dict[int, np.ndarray] = {}
+        for part in parts:
+            for domain, half, text in zip(part["domain"], part["half"], part["text"]):
+                raw = text.encode("utf-8", "surrogatepass")
+                own = held.setdefault(int(half) * len(nth) + nth[domain], np.zeros(1 << 16, np.int64))
+                for at in range(0, len(raw) - 1, 1 << 20):
+                    own += np.bincount(_pairs(raw[at : at + (1 << 20) + 1]), minlength=1 << 16)
+        for k, own in held.items():
+            some = np.flatnonzero(own)
+            yield pd.DataFrame({"k": k, "pair": some, "n": own[some]})
+
+    got = rows.mapInPandas(run, "k int, pair int, n bigint").groupBy("k", "pair").agg(F.sum("n").alias("n")).toPandas()
+    out = np.zeros((2 * len(domains), 1 << 16))
+    out[got["k"].to_numpy(int), got["pair"].to_numpy(int)] = got["n"].to_numpy(float)
+    return out.reshape(2, len(domains), 1 << 16)
+
+
 def learn(labelled: DataFrame, only: DataFrame | None = None, sample_rows: int = SAMPLE_ROWS) -> Classifier:
-    """From labelled(doc_id, text, domain), or its rows with an id of `only`: the sample_rows ids of least hash. Ids are chosen
-    before texts are read, so that no text is shuffled."""
+    """From labelled(doc_id, text, domain), or its rows with an id of `only`: the sample_rows ids of least hash, their texts whole.
+    Ids are chosen before texts are read, so that no text is shuffled or collected. The temperature is the one under which a table
+    of half of the rows gives the other half's domains the least loss."""
+    spark = labelled.sparkSession
     able = labelled.where(F.col("domain").isNotNull() & F.col("text").isNotNull())
     ids = able.select("doc_id") if only is None else only.select("doc_id").join(able.select("doc_id"), "doc_id", "left_semi")
     chosen = written(ids.where("doc_id IS NOT NULL").distinct().orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample_rows), "mixing-sample")
-    rows = able.join(F.broadcast(chosen), "doc_id", "left_semi").select("doc_id", F.substring("text", 1, SAMPLE_BYTES).alias("text"), F.col("domain").cast("string").alias("domain")).toPandas()
-    rows = rows.sort_values(["doc_id", "domain", "text"])
-    return Classifier(rows["text"].tolist(), rows["domain"].tolist())
+    half = F.pmod(F.xxhash64("doc_id", F.lit(17)), F.lit(2)).cast("int").alias("half")
+    rows = able.join(F.broadcast(chosen), "doc_id", "left_semi").select(half, F.col("domain").cast("string").alias("domain"), "text")
+    held = {(r["half"], r["domain"]): r["n"] for r in rows.groupBy("half", "domain").agg(F.count(F.lit(1)).alias("n")).orderBy("domain").limit(2 * DOMAINS + 2).collect()}
+    domains = sorted({d for _, d in held})
+    if len(domains) > DOMAINS:
+        raise ValueError(f"more than {DOMAINS} domains can't be mixed")
+    if not domains:
+        return Classifier([], np.zeros(0), np.zeros(0))
+    counts = _pair_counts(rows, domains)
+    sizes = np.array([[held.get((h, d), 0) for d in domains] for h in (0, 1)], float)
+    made = Classifier(domains, sizes.sum(0), counts.sum(0))
+    if len(domains) > 1 and sizes.sum(1).min() > 0:
+        half_made = Classifier(domains, sizes[0], counts[0])
+        load, nth = shared(spark, half_made), {d: k for k, d in enumerate(domains)}
+
+        def losses(parts):
+            total = np.zeros(len(HEATS))
+            for part in parts:
+                if len(part):
+                    one = load()
+                    means = np.array([one._mean(t.encode("utf-8", "surrogatepass")) for t in part["text"]])
+                    own = part["domain"].map(nth).to_numpy(int)
+                    total -= [np.log(one._posterior(means, h)[np.arange(len(own)), own] + 1e-12).sum() for h in HEATS]
+            yield pd.DataFrame({"heat": range(len(HEATS)), "loss": total})
+
+        got = rows.where("half = 1").mapInPandas(losses, "heat int, loss double").groupBy("heat").agg(F.round(F.sum("loss"), 6).alias("loss")).collect()
+        made.heat = float(HEATS[min((r["loss"], r["heat"]) for r in got)[1]])
+    return made
 
 
 def memberships(docs: DataFrame, classifier: Classifier, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keys, n_tokens, posterior array<double> in the order of the classifier's domains."""
     import pyarrow as pa
 
-    shared = docs.sparkSession.sparkContext.broadcast(classifier)
+    load = shared(docs.sparkSession, classifier)
     ready, kinds = with_text(docs, keys)
 
     def run(batches):
         for batch in batches:
-            tokens, posterior = shared.value.membership(texts_of(batch))
+            tokens, posterior = load().membership(texts_of(batch))
             made = [pa.array(tokens, pa.int64()), pa.array(list(posterior), pa.list_(pa.float64()))]
             columns, names = keys_of(batch)
             yield pa.RecordBatch.from_arrays([*columns, *made], names=[*names, "n_tokens", "posterior"])
