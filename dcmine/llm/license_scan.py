@@ -7,7 +7,8 @@ start only at words that can begin a template.
 
 Words: A-Z lowered, then runs of characters other than ASCII punctuation, blanks and controls; non-ASCII characters
 belong to words. Defined results: null text is the empty text; without any place first_word and last_word are null, the
-labels empty and the score 0; repeated rows give repeated results; an empty table gives no rows.
+labels empty and the score 0; repeated rows give repeated results; texts of any length are scanned whole; an empty table gives no
+rows; columns beside the keys are ignored.
 """
 
 from __future__ import annotations
@@ -41,6 +42,42 @@ MORE_TEMPLATES = (
     ("mpl", "mozilla public license <<optional>>version <<any 1-2>><<end>>"),
 )
 
+#: Public wording of whole license texts, holders and item marks replaceable.
+_BSD_HEAD = """Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following
+conditions are met: <<any 0-1>> Redistributions of source code must retain the above copyright notice, this list of conditions and the
+following disclaimer. <<any 0-1>> Redistributions in binary form must reproduce the above copyright notice, this list of conditions and
+the following disclaimer in the documentation and/or other materials provided with the distribution. """
+_BSD_NAMES = """<<any 0-1>> Neither the name of <<any 1-12>> nor the names of its contributors may be used to endorse or promote products
+derived from this software without specific prior written permission. """
+_BSD_TAIL = """THIS SOFTWARE IS PROVIDED BY <<any 1-12>> "AS IS" AND ANY EXPRESS OR IMPLIED WARRANTIES, INCLUDING, BUT NOT LIMITED TO, THE
+IMPLIED WARRANTIES OF MERCHANTABILITY AND FITNESS FOR A PARTICULAR PURPOSE ARE DISCLAIMED. IN NO EVENT SHALL <<any 1-12>> BE LIABLE FOR
+ANY DIRECT, INDIRECT, INCIDENTAL, SPECIAL, EXEMPLARY, OR CONSEQUENTIAL DAMAGES (INCLUDING, BUT NOT LIMITED TO, PROCUREMENT OF SUBSTITUTE
+GOODS OR SERVICES; LOSS OF USE, DATA, OR PROFITS; OR BUSINESS INTERRUPTION) HOWEVER CAUSED AND ON ANY THEORY OF LIABILITY, WHETHER IN
+CONTRACT, STRICT LIABILITY, OR TORT (INCLUDING NEGLIGENCE OR OTHERWISE) ARISING IN ANY WAY OUT OF THE USE OF THIS SOFTWARE, EVEN IF
+ADVISED OF THE POSSIBILITY OF SUCH DAMAGE."""
+_MIT = """Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files
+(the "Software"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge,
+publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so,
+subject to the following conditions: The above copyright notice and this permission notice <<optional>>(including the next
+paragraph)<<end>> shall be included in all copies or substantial portions of the Software. THE SOFTWARE IS PROVIDED "AS IS", WITHOUT
+WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR
+PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL <<any 1-12>> BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF
+CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE."""
+_ISC = """Permission to use, copy, modify, <<optional>>and/or<<end>> <<optional>>and<<end>> distribute this software for any purpose with or
+without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. THE SOFTWARE IS
+PROVIDED "AS IS" AND <<any 1-12>> DISCLAIMS ALL WARRANTIES WITH REGARD TO THIS SOFTWARE INCLUDING ALL IMPLIED WARRANTIES OF
+MERCHANTABILITY AND FITNESS. IN NO EVENT SHALL <<any 1-12>> BE LIABLE FOR ANY SPECIAL, DIRECT, INDIRECT, OR CONSEQUENTIAL DAMAGES OR ANY
+DAMAGES WHATSOEVER RESULTING FROM LOSS OF USE, DATA OR PROFITS, WHETHER IN AN ACTION OF CONTRACT, NEGLIGENCE OR OTHER TORTIOUS ACTION,
+ARISING OUT OF OR IN CONNECTION WITH THE USE OR PERFORMANCE OF THIS SOFTWARE."""
+_APACHE_HEADER = """Licensed under the Apache License, Version 2.0 (the "License"); you may not use this file except in compliance with the
+License. You may obtain a copy of the License at <<any 1-1>>://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or
+agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY
+KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License."""
+FULL_TEXTS = (
+    ("apache-2.0-header", _APACHE_HEADER), ("bsd-2-clause", _BSD_HEAD + _BSD_TAIL), ("bsd-3-clause", _BSD_HEAD + _BSD_NAMES + _BSD_TAIL),
+    ("isc", _ISC), ("mit", _MIT),
+)
+
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c if c >= 0x80 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 
 
@@ -117,15 +154,16 @@ def compile_template(label: str, markup: str, base: bool = False) -> Automaton:
                 a.skip[s].add(new)
             at = new
         else:
-            new = state()
-            a.arcs[at][mark.encode()] = new
-            at = new
-            a.mandatory += not open_
+            for word in words_of(mark):
+                new = state()
+                a.arcs[at][word] = new
+                at = new
+                a.mandatory += not open_
     a.final = at
     return a
 
 
-def compile_all(more: tuple[tuple[str, str], ...] = MORE_TEMPLATES) -> dict[bytes, list[Automaton]]:
+def compile_all(more: tuple[tuple[str, str], ...] = MORE_TEMPLATES + FULL_TEXTS) -> dict[bytes, list[Automaton]]:
     """Automata by the words they can begin with."""
     by_word: dict[bytes, list[Automaton]] = {}
     for a in [*(compile_template(*t, base=True) for t in BASE_TEMPLATES), *(compile_template(*t) for t in more)]:
@@ -143,7 +181,7 @@ def scan_text(text: str, by_word: dict[bytes, list[Automaton]]) -> tuple[int, li
     return len(words), places
 
 
-def scan_licenses(docs: DataFrame, more: tuple[tuple[str, str], ...] = MORE_TEMPLATES, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
+def scan_licenses(docs: DataFrame, more: tuple[tuple[str, str], ...] = MORE_TEMPLATES + FULL_TEXTS, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keys, n_words, n_base, first_word, last_word (of base places), base_labels, labels, score, places (label:start:end). The score grows
     with the mandatory words m of the fullest accepted template: m / (m + 2)."""
     import pyarrow as pa
