@@ -1,109 +1,131 @@
 """Toxicity by the nearest labelled examples under exact TF-IDF cosine.
 
-Examples are a bounded sample of labelled documents over a vocabulary of words that tell the labels apart (chi-square
-test of document frequencies); beginnings of words count as terms too, marked by a star, since insults are inflected. Their unit vectors lie in an inverted index cut into blocks of examples, each with its
-largest weight per term: the product with a query's weights bounds all cosines of a block, so blocks are visited from the
-highest bound until the bound falls below the k-th best cosine found. That is exact. The k nearest vote with weights
-falling with distance, and an isotonic fit to leave-one-out votes of the examples turns votes into probabilities.
-
-Defined results: a text without any vocabulary word (null and empty ones too) gets the rate of toxic examples among such
-texts; neighbours tie by the smaller id; with no labelled example every score is 0; repeated rows give repeated results;
-an empty table gives no rows. Labels, lang, source and ids are no inputs of a score.
+Examples are a bounded sample of labelled documents. All their words are terms, and all beginnings of longer words, marked by a
+star, since insults are inflected. A term weighs (1 + log of its count) times its inverse document frequency times a factor for
+how surely it speaks of toxic documents: the square of the lower bound of its log odds between the labels, and a floor, so that no
+term is without weight. Unit vectors of the examples lie in an inverted index cut into blocks of examples, each with its largest
+weight per term: the product with a query's weights bounds all cosines of a block, so blocks are visited from the highest bound
+until the bound falls below the k-th best cosine found. That is exact. The k nearest vote with weights falling with distance, and
+an isotonic fit to leave-one-out votes of the examples turns votes into probabilities.
+
+Defined results: a text that shares no term with the examples (null and empty ones too) gets the rate of toxic examples and has
+no evidence; neighbours tie by the smaller id; with no labelled example every score is 0; repeated rows give repeated results;
+texts of any length are read whole; an empty table gives no rows; columns beside the keys are ignored. Labels, lang, source and
+ids are no inputs of a score.
 """
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import keys_of, text_or_empty, texts_of, tidy, with_text, written
+from dcmine.llm.common import keys_of, shared, text_or_empty, texts_of, tidy, with_text, written
 from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
-#: Labelled documents learned from, vocabulary words, and examples that the calibration is fitted on, at most.
-SAMPLE_ROWS, TERMS, CALIBRATION_ROWS = 20_000, 4_096, 3_000
+#: Labelled documents learned from, and examples that the calibration is fitted on, at most.
+SAMPLE_ROWS, CALIBRATION_ROWS = 4_000, 2_000
 #: Lengths in bytes of the beginnings of longer words that are terms.
 BEGINNINGS = (4, 5, 6)
-#: A vocabulary word is in so many sampled documents at least and has these log odds between the labels.
-LEAST_DOCS, LEAST_LOG_ODDS = 2, 3.0
-#: Its chi-square is far out, as there are many words: this at least with many sampled rows. A chi-square is at most the number of
-#: rows, so with few rows a share of them is asked for, half of it at CHI2_ROWS rows.
-MOST_CHI2, CHI2_ROWS = 50.0, 75
+#: Standard errors below the log odds that its lower bound lies, and the factor of a term that tells nothing.
+ERRORS, FLOOR = 2.0, 0.05
 NEIGHBOURS, BLOCK, SOFTENING = 15, 64, 0.05
-#: Votes remembered by a worker.
-REMEMBERED = 50_000
+#: Words whose terms a worker remembers.
+REMEMBERED = 200_000
+
+
+def _ranges(start: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """start, start + 1, ... for each range, end to end."""
+    return np.repeat(start - (np.cumsum(count) - count), count) + np.arange(count.sum())
 
 
 class Index:
-    """Postings by term over examples in blocks; blocks hold like vectors, since examples are laid by their terms."""
-
-    def __init__(self, ids: np.ndarray, labels: np.ndarray, vectors: list[dict[int, float]], terms: int) -> None:
-        order = sorted(range(len(ids)), key=lambda i: (sorted(vectors[i], key=lambda t: -vectors[i][t]), ids[i]))
-        self.ids, self.labels = ids[order], labels[order]
-        self.blocks = -(-len(order) // BLOCK)
-        self.most = np.zeros((self.blocks, terms))
-        lists: list[list[tuple[int, float]]] = [[] for _ in range(terms)]
-        for at, i in enumerate(order):
-            for t, w in vectors[i].items():
-                lists[t].append((at, w))
-                self.most[at // BLOCK, t] = max(self.most[at // BLOCK, t], w)
-        self.places = [np.array([p for p, _ in own], np.int64) for own in lists]
-        self.weights = [np.array([w for _, w in own]) for own in lists]
-        self.cuts = [np.searchsorted(p, np.arange(self.blocks + 1) * BLOCK) for p in self.places]
-        self.order = order
-
-    def nearest(self, query: dict[int, float], k: int, without: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """Postings by term over examples in blocks; a term's postings in one block are an entry with their largest weight."""
+
+    def __init__(self, ids: np.ndarray, labels: np.ndarray, vectors: list[tuple[np.ndarray, np.ndarray]], terms: int) -> None:
+        """vectors: ascending term numbers and their weights, like ones next to each other in the order of the blocks."""
+        self.ids, self.labels, self.blocks = ids, labels, -(-len(ids) // BLOCK)
+        term = np.concatenate([t for t, _ in vectors])
+        place = np.repeat(np.arange(len(ids)), [len(t) for t, _ in vectors])
+        order = np.lexsort((place, term))
+        term, self.place, self.weight = term[order], place[order].astype(np.int32), np.concatenate([w for _, w in vectors])[order]
+        new = np.flatnonzero(np.r_[True, (term[1:] != term[:-1]) | (self.place[1:] // BLOCK != self.place[:-1] // BLOCK)]) if len(term) else np.empty(0, np.int64)
+        self.start, self.count = new, np.diff(np.r_[new, len(term)])
+        self.block, self.most = self.place[new] // BLOCK, np.maximum.reduceat(self.weight, new) if len(new) else np.empty(0)
+        self.entries = np.searchsorted(term[new], np.arange(terms + 1))
+
+    def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int, without: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Positions and cosines of the k nearest; ties by id. without: a position to leave out."""
-        terms = sorted(query)
-        bound = self.most[:, terms] @ np.array([query[t] for t in terms])
-        best_at, best = np.empty(0, np.int64), np.empty(0)
-        for b in np.argsort(-bound, kind="stable"):
-            if bound[b] <= 0 or len(best) >= k and bound[b] < best[-1] - 1e-12:
-                break
-            score = np.zeros(min(BLOCK, len(self.ids) - b * BLOCK))
-            for t in terms:
-                s, e = self.cuts[t][b], self.cuts[t][b + 1]
-                if s < e:
-                    score[self.places[t][s:e] - b * BLOCK] += query[t] * self.weights[t][s:e]
-            if without is not None and without // BLOCK == b:
-                score[without - b * BLOCK] = 0
+        first = self.entries[terms]
+        n = self.entries[terms + 1] - first
+        entry, weight = _ranges(first, n), np.repeat(weights, n)
+        block = self.block[entry]
+        bound = np.bincount(block, weight * self.most[entry], self.blocks)
+        order = np.argsort(-bound, kind="stable")
+        order = order[bound[order] > 0]
+        best_at, best, visits = np.empty(0, np.int64), np.empty(0), 4
+        while len(order):
+            if len(best) >= k:
+                order = order[bound[order] >= best[-1] - 1e-12]
+            now, order = order[:visits], order[visits:]
+            inside = np.zeros(self.blocks, bool)
+            inside[now] = True
+            own = np.flatnonzero(inside[block])
+            count = self.count[entry[own]]
+            at = _ranges(self.start[entry[own]], count)
+            score = np.bincount(self.place[at], np.repeat(weight[own], count) * self.weight[at], len(self.ids))
+            if without is not None:
+                score[without] = 0
             hit = np.flatnonzero(score > (best[-1] - 1e-12 if len(best) >= k else 0))
-            if len(hit):
-                best_at, best = np.r_[best_at, hit + b * BLOCK], np.r_[best, score[hit]]
-                first = np.lexsort((self.ids[best_at], -np.round(best, 12)))[:k]
-                best_at, best = best_at[first], best[first]
+            best_at, best = np.r_[best_at, hit], np.r_[best, score[hit]]
+            some = np.lexsort((self.ids[best_at], -np.round(best, 12)))[:k]
+            best_at, best, visits = best_at[some], best[some], 4 * visits
         return best_at, best
 
 
 class Model:
-    def __init__(self, words: list[str], docs: np.ndarray, sampled: int, bare: tuple[int, int], examples: list[tuple[int, int, dict[int, int]]]) -> None:
-        """docs: sampled documents with each word; bare: documents without vocabulary words and toxic ones among them."""
-        self.terms = {w.encode("latin-1"): i for i, w in enumerate(words)}
-        self.heads = {w[: BEGINNINGS[0]].rstrip(b"*") for w in self.terms}
-        self.idf = np.log((1 + sampled) / (1 + docs)) + 1
-        self.prior = (bare[1] + 0.5) / (bare[0] + 1) if sampled else 0.0
+    def __init__(self, examples: list[tuple[int, int, dict[bytes, int]]]) -> None:
+        """examples: id, label, and counts of terms of a document."""
+        words = sorted({t for _, _, counts in examples for t in counts})
+        self.terms = {w: i for i, w in enumerate(words)}
+        y = np.array([label for _, label, _ in examples], np.int64)
+        numbers = [(np.array([self.terms[t] for t in counts], np.int64), np.array(list(counts.values()), float)) for _, _, counts in examples]
+        n, toxic = len(examples), int(y.sum())
+        self.prior = (toxic + 0.5) / (n + 1) if n else 0.0
+        held = np.bincount(np.concatenate([t for t, _ in numbers]), minlength=len(words)) if words else np.zeros(0)
+        a = (np.bincount(np.concatenate([t for t, _ in numbers]), np.repeat(y, [len(t) for t, _ in numbers]), len(words)) if words else np.zeros(0)) + 0.5
+        b, c = held - a + 1, toxic - a + 1
+        d = n - toxic - b + 1
+        odds = np.log(a * d / (b * c)) - ERRORS * np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
+        self.factor = (np.log((1 + n) / (1 + held)) + 1) * (FLOOR + np.maximum(0, odds) ** 2)
         self.index = None
-        if examples:
-            vectors = [self.vector(tf) for _, _, tf in examples]
-            self.index = Index(np.array([i for i, _, _ in examples]), np.array([y for _, y, _ in examples]), vectors, len(words))
-            self._calibrate(vectors)
-
-    def vector(self, counts: dict[int, int]) -> dict[int, float]:
-        raw = {t: (1 + np.log(c)) * self.idf[t] for t, c in counts.items()}
-        norm = np.sqrt(sum(w * w for w in raw.values()))
-        return {t: w / norm for t, w in raw.items()}
-
-    def votes(self, query: dict[int, float], without: int | None = None) -> tuple[float, np.ndarray, np.ndarray]:
-        at, cosine = self.index.nearest(query, NEIGHBOURS, without)
+        if words:
+            vectors = [self.vector(*own) for own in numbers]
+            common = [int(t[np.argmax(held[t])]) if len(t) else -1 for t, _ in vectors]
+            telling = [int(t[np.argmax(w)]) if len(t) and odds[t[np.argmax(w)]] > 0 else -1 for t, w in vectors]
+            order = sorted(range(n), key=lambda i: (telling[i], common[i], len(vectors[i][0]), examples[i][0]))
+            self.index = Index(np.array([examples[i][0] for i in order]), y[order], [vectors[i] for i in order], len(words))
+            self._calibrate([vectors[i] for i in order])
+
+    def vector(self, terms: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ascending terms and weights of a unit vector."""
+        order = np.argsort(terms)
+        weight = (1 + np.log(counts[order])) * self.factor[terms[order]]
+        return terms[order], weight / np.sqrt((weight * weight).sum())
+
+    def votes(self, terms: np.ndarray, weights: np.ndarray, without: int | None = None) -> tuple[float, np.ndarray, np.ndarray]:
+        at, cosine = self.index.nearest(terms, weights, NEIGHBOURS, without)
         weight = 1 / (SOFTENING + np.maximum(0, 1 - cosine))
         rest = 1 / (SOFTENING + 1)
         return float((weight @ self.index.labels[at] + rest * self.prior) / (weight.sum() + rest)), at, cosine
 
-    def _calibrate(self, vectors: list[dict[int, float]]) -> None:
+    def _calibrate(self, vectors: list[tuple[np.ndarray, np.ndarray]]) -> None:
         """Isotonic fit: neighbouring votes are pooled until rates rise with votes; a pool's rate is softened by half a row each way."""
         step = -(-len(vectors) // CALIBRATION_ROWS)
         own = range(0, len(vectors), step)
-        vote = np.array([self.votes(vectors[self.index.order[p]], p)[0] for p in own])
+        vote = np.array([self.votes(*vectors[p], p)[0] for p in own])
         y = self.index.labels[list(own)].astype(float)
         pools: list[list[float]] = []  # toxic, rows, sum of votes
         for k in np.lexsort((y, vote)):
@@ -114,11 +136,11 @@ class Model:
         self.at = np.array([v / n for _, n, v in pools])
         self.rate = np.maximum.accumulate([(t + 0.5) / (n + 1) for t, n, _ in pools])
 
-    def score(self, counts: dict[int, int]) -> tuple[float, str]:
+    def score(self, terms: np.ndarray, counts: np.ndarray) -> tuple[float, str]:
         """Probability, and the three nearest examples as id:cosine:label."""
-        if not counts or self.index is None:
+        if not len(terms) or self.index is None:
             return self.prior, ""
-        vote, at, cosine = self.votes(self.vector(counts))
+        vote, at, cosine = self.votes(*self.vector(terms, counts))
         return float(np.interp(vote, self.at, self.rate)), ",".join(f"{self.index.ids[a]}:{c:.4f}:{self.index.labels[a]}" for a, c in zip(at[:3], cosine[:3]))
 
 
@@ -126,112 +148,70 @@ def terms_of(word: bytes) -> list[bytes]:
     return [word, *(word[:k] + b"*" for k in BEGINNINGS if len(word) > k)]
 
 
-def _term_totals(rows: DataFrame) -> DataFrame:
-    """term (its bytes as Latin-1), toxic, held: rows of (doc_id, y, text) with each term, summed up within a task first; under
-    the null term, all rows."""
-    import pyarrow as pa
+def term_counts(text: str) -> dict[bytes, int]:
+    counts: dict[bytes, int] = {}
+    for w, n in Counter(words_of(text)).items():
+        for t in terms_of(w):
+            counts[t] = counts.get(t, 0) + n
+    return counts
 
-    def packed(held: dict[bytes | None, list[int]]):
-        terms = [None if t is None else t.decode("latin-1") for t in held]
-        toxic, total = zip(*held.values())
-        return pa.RecordBatch.from_arrays([pa.array(terms, pa.string()), pa.array(toxic, pa.int64()), pa.array(total, pa.int64())], names=["term", "toxic", "held"])
 
-    def count(batches):
-        held: dict[bytes | None, list[int]] = {}
-        for batch in batches:
-            for k in range(batch.num_rows):
-                _, y, text = (c[k].as_py() for c in batch.columns)
-                for t in {None}.union(t for w in set(words_of(text)) for t in terms_of(w)):
-                    own = held.setdefault(t, [0, 0])
-                    own[0] += y
-                    own[1] += 1
-                if len(held) >= 300_000:
-                    yield packed(held)
-                    held = {}
-        if held:
-            yield packed(held)
-        del held
-        tidy()
-
-    part = rows.mapInArrow(count, "term string, toxic bigint, held bigint")
-    return part.groupBy("term").agg(F.sum("toxic").alias("toxic"), F.sum("held").alias("held"))
+class Reader:
+    """Counts of the model's terms in texts; the terms of words seen are remembered, so many at most."""
 
+    def __init__(self, terms: dict[bytes, int]) -> None:
+        self.terms, self.known = terms, {}
 
-def least_chi2(rows: int) -> float:
-    return MOST_CHI2 * rows / (rows + CHI2_ROWS)
+    def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        found: list[int] = []
+        times: list[int] = []
+        for w, n in Counter(words_of(text)).items():
+            own = self.known.get(w)
+            if own is None:
+                own = [k for t in terms_of(w) if (k := self.terms.get(t)) is not None]
+                if len(self.known) >= REMEMBERED:
+                    self.known.clear()
+                self.known[w] = own
+            found += own
+            times += [n] * len(own)
+        terms, at = np.unique(np.array(found, np.int64), return_inverse=True)
+        return terms, np.bincount(at, times, len(terms))
 
 
-def _examples(rows: DataFrame, terms: dict[bytes, int]) -> list[tuple[int, int, dict[int, int]]]:
-    """doc_id, y and counts of vocabulary terms of the rows that hold any: at most as many as were sampled."""
+def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sample_rows: int = SAMPLE_ROWS) -> Model:
+    """From the sampled texts, which are counted in tasks; their counts alone come to the driver."""
     import pyarrow as pa
 
-    heads = {t[: BEGINNINGS[0]].rstrip(b"*") for t in terms}
+    sample = written(labelled_sample(labels, "toxic", mod, held, sample_rows), "toxic-sample")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).join(F.broadcast(sample), "doc_id")
+    rows = rows.select("doc_id", F.least(F.col("y"), F.lit(1)).alias("y"), "text")
 
-    def find(batches):
+    def count(batches):
         for batch in batches:
             out = []
-            for k in range(batch.num_rows):
-                i, y, text = (c[k].as_py() for c in batch.columns)
-                if counts := vocabulary_counts(text, terms, heads):
-                    out.append((i, y, list(counts), list(counts.values())))
-            i, y, at, n = zip(*out) if out else ((), (), (), ())
-            yield pa.RecordBatch.from_arrays([pa.array(i, pa.int64()), pa.array(y, pa.int32()), pa.array(at, pa.list_(pa.int32())), pa.array(n, pa.list_(pa.int32()))], names=["doc_id", "y", "terms", "n"])
-
-    found = rows.mapInArrow(find, "doc_id bigint, y int, terms array<int>, n array<int>").collect()
-    return sorted(((r["doc_id"], r["y"], dict(sorted(zip(r["terms"], r["n"])))) for r in found), key=lambda e: (e[0], e[1], sorted(e[2].items())))
-
-
-def vocabulary_counts(text: str, terms: dict[bytes, int], heads: set[bytes]) -> dict[int, int]:
-    counts: dict[int, int] = {}
-    for w in words_of(text):
-        if w[: BEGINNINGS[0]] in heads:
-            for t in filter(terms.__contains__, terms_of(w)):
-                counts[terms[t]] = counts.get(terms[t], 0) + 1
-    return counts
+            for i, y, text in zip(*(c.to_pylist() for c in batch.columns)):
+                counts = term_counts(text)
+                out.append((i, y, list(counts), list(counts.values())))
+            i, y, terms, n = zip(*out) if out else ((), (), (), ())
+            yield pa.RecordBatch.from_arrays([pa.array(i, pa.int64()), pa.array(y, pa.int32()), pa.array(terms, pa.list_(pa.binary())), pa.array(n, pa.list_(pa.int32()))], names=["doc_id", "y", "terms", "n"])
+        tidy()
 
-
-def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sample_rows: int = SAMPLE_ROWS) -> Model:
-    """The sampled texts are read twice, for the terms and for the examples; nothing but sums per term is shuffled."""
-    sample = written(labelled_sample(labels, "toxic", mod, held, sample_rows), "toxic-sample")
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text")).join(F.broadcast(sample), "doc_id")
-    rows = rows.select("doc_id", F.least(F.col("y"), F.lit(1)).alias("y"), "text")
-    totals = written(_term_totals(rows), "toxic-terms")
-    every = totals.where("term IS NULL").first()
-    if every is None:
-        return Model([], np.empty(0), 0, (0, 0), [])
-    total, toxic = every["held"], every["toxic"]
-    a, b = F.col("toxic"), F.col("held") - F.col("toxic")
-    c, d = F.lit(toxic) - a, F.lit(total - toxic) - b
-    odds = F.log((a + 0.5) * (d + 0.5) / ((b + 0.5) * (c + 0.5)))
-    chi2 = F.lit(float(total)) * F.pow(a * d - b * c, 2) / F.greatest(F.lit(1.0), (a + b).cast("double") * (c + d) * (a + c) * (b + d))
-    telling = totals.where(F.col("term").isNotNull() & (F.col("held") >= LEAST_DOCS) & (chi2 >= least_chi2(total)) & (F.abs(odds) >= LEAST_LOG_ODDS))
-    words = telling.orderBy(chi2.desc(), "term").limit(TERMS).select("term", "held").collect()
-    terms = {r["term"].encode("latin-1"): i for i, r in enumerate(words)}
-    examples = _examples(rows, terms) if terms else []
-    bare = (total - len(examples), toxic - sum(y for _, y, _ in examples))
-    return Model([r["term"] for r in words], np.array([r["held"] for r in words], float), total, bare, examples)
+    found = rows.mapInArrow(count, "doc_id bigint, y int, terms array<binary>, n array<int>").toArrow().to_pylist()
+    return Model(sorted(((r["doc_id"], r["y"], dict(zip(r["terms"], r["n"]))) for r in found), key=lambda e: (e[0], e[1], sorted(e[2].items()))))
 
 
 def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
     """keys, score, predicted, evidence."""
     import pyarrow as pa
 
-    shared = docs.sparkSession.sparkContext.broadcast(model)
+    load = shared(docs.sparkSession, model)
     ready, kinds = with_text(docs, keys)
 
     def run(batches):
-        learned = shared.value
-        terms, heads, known = learned.terms, learned.heads, {}
+        learned = load()
+        reader = Reader(learned.terms)
         for batch in batches:
-            out = []
-            for text in texts_of(batch):
-                counts = vocabulary_counts(text.as_py(), terms, heads)
-                key = tuple(sorted(counts.items()))
-                if (found := known.get(key)) is None:
-                    found = learned.score(counts)
-                    if len(known) < REMEMBERED:
-                        known[key] = found
-                out.append(found)
+            out = [learned.score(*reader.counts(text.as_py())) for text in texts_of(batch)]
             score = [s for s, _ in out]
             made = [pa.array(score, pa.float64()), pa.array([int(s >= 0.5) for s in score], pa.int32()), pa.array([e for _, e in out], pa.string())]
             columns, names = keys_of(batch)
