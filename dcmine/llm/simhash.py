@@ -1,14 +1,17 @@
 """SimHash near-duplicates through an inverted index of positional bytes with count filtering.
 
-A 64-bit fingerprint is eight positional bytes. Two fingerprints that differ in at most r bits share at least 8 - r of
-them: the guaranteed minimum. The index is keyed by that minimum, one posting for each choice of 8 - r positions, so a
-pair meets only where its tally can reach it; there shared bytes are tallied, pairs below the minimum dropped and the
-rest verified on the bits. Postings hold distinct fingerprints only, so that a posting list for r = 2 has at most 65,536
-entries whatever the copies; long lists are probed by the masks of up to r bits in their open bytes instead of pairwise.
-Links are emitted as in-list stars and joined to components in rounds.
+A 64-bit fingerprint is eight positional bytes in four blocks of two. Two fingerprints that differ in at most r bits share at
+least 8 - r bytes, the guaranteed minimum, and all bytes of 4 - r blocks. The index has a posting for each choice of 4 - r blocks;
+where two fingerprints meet, the positional bytes they share are tallied, pairs below the minimum dropped and the rest verified
+on the bits. Postings hold distinct fingerprints only. Entries of a list that is too long for pairs are posted once more under
+the guaranteed minimum itself, one posting for each choice of 8 - r positions: for r = 2 such a list has at most 65,536 entries
+whatever the data, and a long one is probed by the masks of up to r bits in its open bytes. Links are emitted as in-list stars
+and joined to components in rounds.
 
 Defined results: null text is the empty text; a text without words has fingerprint zero and links like any other; fewer
-words than a shingle make one shingle of all of them; repeated rows give repeated result rows; an empty table gives none.
+words than a shingle make one shingle of all of them; repeated rows give repeated result rows; an empty table gives none. Rows
+without an id have the component of their fingerprint, null if no row with an id shares it. Texts of any length are hashed
+whole; other columns are ignored, or kept by `keep_representatives`.
 """
 
 from __future__ import annotations
@@ -23,8 +26,9 @@ from pyspark.sql import Column, DataFrame, Window, functions as F
 from dcmine.llm.common import text_or_empty, written
 from dcmine.llm.components import components
 
-#: Lists up to this length are compared pairwise, longer ones by neighbour masks; both are exact.
-PAIRWISE = 64
+#: Lists of blocks up to this length are compared pairwise, entries of longer ones posted again; lists of the guaranteed minimum
+#: are compared pairwise up to the other length, longer ones by neighbour masks. All of it is exact.
+LONGEST_LIST, PAIRWISE = 1024, 64
 
 
 def word_lists(text: str) -> list[bytes]:
@@ -77,16 +81,22 @@ def _small_components(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return root
 
 
-def _list_links(prints: np.ndarray, fixed: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
-    """Positions linked in one posting list of distinct fingerprints (uint64, ascending) that agree on the bits of `fixed`."""
-    n, least = len(prints), 8 - bits
-    a, b = [], []
-    if n <= PAIRWISE:
-        i, j = np.triu_indices(n, 1)
-        x = prints[i] ^ prints[j]
-        tally = (x.view(np.uint8).reshape(-1, 8) == 0).sum(1)
-        ok = (tally >= least) & (np.bitwise_count(x) <= bits)
-        return i[ok], j[ok]
+def _tallied(x: np.ndarray, bits: int) -> np.ndarray:
+    """Which differences leave the guaranteed minimum of shared positional bytes."""
+    return (x.view(np.uint8).reshape(-1, 8) == 0).sum(1) >= 8 - bits
+
+
+def _pairwise(prints: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    i, j = np.triu_indices(len(prints), 1)
+    x = prints[i] ^ prints[j]
+    able = np.flatnonzero(_tallied(x, bits))
+    ok = able[np.bitwise_count(x[able]) <= bits]
+    return i[ok], j[ok]
+
+
+def _probed(prints: np.ndarray, fixed: int, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Positions linked among distinct fingerprints (uint64, ascending) that agree on the bits of `fixed`."""
+    n, a, b = len(prints), [], []
     open_bits = [np.uint64(1 << k) for k in range(64) if not fixed >> k & 1]
     for size in range(1, bits + 1):
         for chosen in combinations(open_bits, size):
@@ -98,54 +108,104 @@ def _list_links(prints: np.ndarray, fixed: int, bits: int) -> tuple[np.ndarray,
     return np.concatenate(a), np.concatenate(b)
 
 
+def _block_masks(bits: int) -> list[int]:
+    return [sum(0xFFFF << 16 * p for p in kept) for kept in combinations(range(4), 4 - bits)]
+
+
 def _position_masks(bits: int) -> list[int]:
     return [sum(0xFF << 8 * p for p in kept) for kept in combinations(range(8), 8 - bits)]
 
 
-def fingerprint_links(nodes: DataFrame, bits: int = 2) -> DataFrame:
-    """(a, b) links over nodes(node bigint, print bigint) with distinct prints: exact for Hamming distance up to `bits`, as stars."""
-    masks = _position_masks(bits)
+def _posted(nodes: DataFrame, masks: list[int]) -> DataFrame:
     signed = [m - (1 << 64) if m >> 63 else m for m in masks]
-    postings = nodes.select(
-        "node", "print",
-        F.posexplode(F.array(*(F.col("print").bitwiseAND(F.lit(m)) for m in signed))).alias("choice", "key"),
-    )
-    dealt = postings.repartition("choice", "key").sortWithinPartitions("choice", "key")
-
-    def merge(parts):
-        """Posting lists may go over the ends of Arrow batches: the last list of a batch waits for the next one."""
-        rest = None
-        for part in parts:
-            rest = part if rest is None else pd.concat([rest, part], ignore_index=True)
-            last = (rest["choice"] == rest["choice"].iloc[-1]) & (rest["key"] == rest["key"].iloc[-1]) if len(rest) else None
-            if last is None or last.iloc[0] and last.all():
-                continue
-            cut = int(last.values.argmax())
-            yield links(rest.iloc[:cut])
-            rest = rest.iloc[cut:].reset_index(drop=True)
-        if rest is not None and len(rest):
-            yield links(rest)
-
-    def links(lists):
-        choice, key = lists["choice"].values, lists["key"].values
-        new = np.flatnonzero(np.r_[True, (choice[1:] != choice[:-1]) | (key[1:] != key[:-1])])
-        ends = np.r_[new[1:], len(key)]
-        nodes_, prints = lists["node"].values, lists["print"].values.astype(np.int64).view(np.uint64)
-        two = new[ends - new == 2]
-        x = prints[two] ^ prints[two + 1]
-        ok = two[np.bitwise_count(x) <= bits]
-        a, b = [nodes_[ok]], [nodes_[ok + 1]]
-        for s, e in zip(new[ends - new > 2], ends[ends - new > 2]):
-            order = np.argsort(prints[s:e])
-            own, ids = prints[s:e][order], nodes_[s:e][order]
-            i, j = _list_links(own, masks[choice[s]], bits)
-            root = _small_components(e - s, i, j)
+    keys = F.posexplode(F.array(*(F.col("print").bitwiseAND(F.lit(m)) for m in signed))).alias("choice", "key")
+    return nodes.select("node", "print", keys).repartition("choice", "key").sortWithinPartitions("choice", "key")
+
+
+def _stars(lists: pd.DataFrame, linked) -> pd.DataFrame:
+    """Links of whole posting lists, each component of a list as a star. linked(fingerprints, choice): positions linked in a list of
+    ascending ones."""
+    new, ends = _runs(lists, ["choice", "key"])
+    choice, nodes, prints = lists["choice"].values, lists["node"].values, lists["print"].values.astype(np.int64).view(np.uint64)
+    a, b = [np.empty(0, np.int64)], [np.empty(0, np.int64)]
+    for s, e in zip(new[ends - new > 1], ends[ends - new > 1]):
+        order = np.argsort(prints[s:e])
+        i, j = linked(prints[s:e][order], int(choice[s]))
+        if len(i):
+            root, ids = _small_components(e - s, i, j), nodes[s:e][order]
             away = np.flatnonzero(root != np.arange(e - s))
             a.append(ids[away])
             b.append(ids[root[away]])
-        return pd.DataFrame({"a": np.concatenate(a), "b": np.concatenate(b)})
+    return pd.DataFrame({"a": np.concatenate(a), "b": np.concatenate(b)})
+
 
-    return dealt.mapInPandas(merge, "a bigint, b bigint")
+def _bounded_lists(parts, longest: int):
+    """(frame, long): runs of whole lists of at most `longest` entries, and entries of longer ones, which are never held together."""
+    rest, running = None, None
+    for part in parts:
+        if running is not None:
+            more = (part[["choice", "key"]] == running).all(axis=1).to_numpy()
+            if more.any():
+                yield part[more], True
+            part = part[~more]
+            if not len(part):
+                continue
+            running = None
+        rest = part if rest is None or not len(rest) else pd.concat([rest, part], ignore_index=True)
+        new, ends = _runs(rest, ["choice", "key"]) if len(rest) else (np.empty(0, int), np.empty(0, int))
+        long = ends - new > longest
+        for s, e in zip(new[long], ends[long]):
+            yield rest.iloc[s:e], True
+        if len(new):
+            last = rest.iloc[new[-1] :]
+            running = last[["choice", "key"]].iloc[0] if long[-1] else None
+            ready = np.repeat(~long, ends - new)
+            ready[new[-1] :] = False
+            if ready.any():
+                yield rest[ready], False
+            rest = None if long[-1] else last.reset_index(drop=True)
+    if rest is not None and len(rest):
+        yield rest, False
+
+
+def fingerprint_links(nodes: DataFrame, bits: int = 2) -> DataFrame:
+    """(a, b) links over nodes(node bigint, print bigint) with distinct prints: exact for Hamming distance up to `bits`, as stars."""
+    if not 0 <= bits <= 3:
+        raise ValueError("fingerprints of four blocks meet at up to three differing bits")
+    masks = _position_masks(bits)
+
+    def meet(parts):
+        for lists, long in _bounded_lists(parts, LONGEST_LIST):
+            if long:
+                yield pd.DataFrame({"a": lists["node"].to_numpy(), "b": lists["print"].to_numpy(), "long": True})
+            else:
+                yield _stars(lists, lambda own, _: _pairwise(own, bits)).assign(long=False)
+
+    def probe(parts):
+        for lists in _grouped(parts, ["choice", "key"]):
+            yield _stars(lists, lambda own, choice: _pairwise(own, bits) if len(own) <= PAIRWISE else _probed(own, masks[choice], bits))
+
+    met = written(_posted(nodes, _block_masks(bits)).mapInPandas(meet, "a bigint, b bigint, long boolean"), "print-links")
+    links, long = met.where("NOT long").select("a", "b"), met.where("long").select(F.col("a").alias("node"), F.col("b").alias("print")).distinct()
+    return links if long.isEmpty() else links.unionByName(_posted(long, masks).mapInPandas(probe, "a bigint, b bigint"))
+
+
+def tally_counts(nodes: DataFrame, bits: int = 2) -> DataFrame:
+    """One row: pairs that meet in posting lists (once a list), that the tally keeps, and that verification keeps."""
+
+    def count(parts):
+        met = kept = linked = 0
+        for lists in _grouped(parts, ["choice", "key"]):
+            new, ends = _runs(lists, ["choice", "key"])
+            prints = lists["print"].values.astype(np.int64).view(np.uint64)
+            for s, e in zip(new[ends - new > 1], ends[ends - new > 1]):
+                for k in range(s, e - 1):
+                    x = prints[k + 1 : e] ^ prints[k]
+                    met, kept, linked = met + len(x), kept + int(_tallied(x, bits).sum()), linked + int((np.bitwise_count(x) <= bits).sum())
+        yield pd.DataFrame({"met": [met], "tallied": [kept], "linked": [linked]})
+
+    found = _posted(nodes, _block_masks(bits)).mapInPandas(count, "met bigint, tallied bigint, linked bigint")
+    return found.agg(*(F.coalesce(F.sum(c), F.lit(0).cast("bigint")).alias(c) for c in ("met", "tallied", "linked")))
 
 
 def simhash_groups(docs: DataFrame, shingle: int = 5, bits: int = 2) -> DataFrame:
