@@ -1,12 +1,16 @@
 """Each operator against a brute-force version, on odd rows: nulls, empty and long texts, repeats, no rows, extra columns."""
 
 import hashlib
+import itertools
+import os
 import random
 import re
 import zlib
 from collections import Counter
+from pathlib import Path
 
 import numpy as np
+import pandas as pd
 import pytest
 
 pytest.importorskip("dcmine.llm.registry")
@@ -61,11 +65,56 @@ def test_exact_index_outlives_a_batch(spark, odd):
     place = fresh_path(spark, "kept-index")
     first = exact_dedup.DigestIndex(spark, place, 4)
     assert first.ingest(odd.where("doc_id < 6")).where("kept").count() > 0
-    again = exact_dedup.DigestIndex(spark, place, 4).ingest(odd)
+    again = exact_dedup.DigestIndex(spark, place).ingest(odd)
     assert not again.where("kept AND doc_id IN (0, 3, 4)").count()
     assert "Exchange" not in first.rows()._jdf.queryExecution().executedPlan().toString()
 
 
+def test_exact_index_in_a_later_session(spark):
+    """Another session has other settings and no table of that name: the stored number of buckets holds."""
+    from dcmine.llm.common import fresh_path
+
+    docs = spark.createDataFrame([(i, f"text {i}") for i in range(100)], "doc_id bigint, text string")
+    place = fresh_path(spark, "kept-index")
+    assert exact_dedup.exact_dedup(docs, place, 8).where("kept").count() == 100
+    for name in exact_dedup.DigestIndex(spark, place).names.values():
+        spark.sql(f"DROP TABLE {name}")
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "3")
+    try:
+        assert exact_dedup.exact_dedup(docs.withColumn("doc_id", docs["doc_id"] + 500), place).where("kept").count() == 0
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    with pytest.raises(ValueError, match="8 buckets"):
+        exact_dedup.DigestIndex(spark, place, 16)
+
+
+def test_exact_index_over_batches_and_replays(spark, monkeypatch):
+    from dcmine.llm.common import fresh_path
+
+    place = fresh_path(spark, "kept-index")
+    batches = {"b1": [(1, "x"), (2, "x y"), (3, "z")], "b2": [(4, "x"), (5, "new")], "b3": [(6, "new"), (7, "x")], "b4": [(8, "other"), (8, "other")]}
+    frame = lambda rows: spark.createDataFrame(rows, "doc_id bigint, text string")
+    ingest = lambda b: {r["doc_id"]: (r["keep_id"], r["group_size"], r["kept"]) for r in exact_dedup.exact_dedup(frame(batches[b]), place, 4, b).collect()}
+    assert ingest("b1") == {1: (1, 1, True), 2: (2, 1, True), 3: (3, 1, True)}
+    whole = exact_dedup.DigestIndex._append
+
+    def dies(self, part, rows):
+        whole(self, part, rows)
+        if part == "keepers":
+            raise RuntimeError("lost")
+
+    monkeypatch.setattr(exact_dedup.DigestIndex, "_append", dies)
+    with pytest.raises(RuntimeError, match="lost"):
+        ingest("b2")
+    monkeypatch.setattr(exact_dedup.DigestIndex, "_append", whole)
+    assert ingest("b2") == {4: (1, 2, False), 5: (5, 1, True)}
+    assert ingest("b3") == {6: (5, 2, False), 7: (1, 3, False)}
+    assert ingest("b4") == {8: (8, 2, True)}
+    assert ingest("b2") == {4: (1, 3, False), 5: (5, 2, True)}
+    assert ingest("b4") == {8: (8, 2, True)}
+
+
 def test_keep_first_copies(spark, odd, empty):
     kept = exact_dedup.keep_first_copies(odd)
     assert kept.columns == odd.columns
@@ -108,13 +157,16 @@ def test_simhash_groups(spark, odd, empty):
     assert simhash.simhash_groups(empty).count() == 0
 
 
-def test_fingerprint_links_are_complete(spark):
-    """Dense fingerprints around a few centres, lists over and under the pairwise limit."""
+@pytest.mark.parametrize("longest, pairwise", [(1024, 64), (20, 64), (5, 4)])
+def test_fingerprint_links_are_complete(spark, monkeypatch, longest, pairwise):
+    """Dense fingerprints around a few centres, lists over and under each limit."""
+    monkeypatch.setattr(simhash, "LONGEST_LIST", longest)
+    monkeypatch.setattr(simhash, "PAIRWISE", pairwise)
     draw = random.Random(3)
     centres = [draw.getrandbits(64) for _ in range(4)]
     prints = {c ^ sum(1 << draw.randrange(16 * (k % 3), 16 * (k % 3) + 16) for _ in range(draw.randint(0, 6))) for k, c in enumerate(centres) for _ in range(200)}
     own = sorted(prints)
-    nodes = spark.createDataFrame([(i, p - (1 << 64) if p >> 63 else p) for i, p in enumerate(own)], "node bigint, print bigint")
+    nodes = spark.createDataFrame([(i, p - (1 << 64) if p >> 63 else p) for i, p in enumerate(own)], "node bigint, print bigint").repartition(3)
     got = {r["node"]: r["component"] for r in components.components(simhash.fingerprint_links(nodes, 2)).collect()}
     label = list(range(len(own)))
     a = np.array(own, np.uint64)
@@ -129,6 +181,31 @@ def test_fingerprint_links_are_complete(spark):
     assert all(got.get(i, i) == label[i] for i in range(len(own)))
 
 
+def test_lists_are_cut_at_any_batch_end():
+    draw = random.Random(1)
+    keys = sorted(draw.choice([1, 1, 1, 1, 2, 3, 4, 5]) for _ in range(200))
+    whole = pd.DataFrame({"choice": 0, "key": keys, "node": range(200)})
+    for size in (1, 3, 7, 50, 500):
+        out = list(simhash._bounded_lists((whole.iloc[k : k + size] for k in range(0, 200, size)), 40))
+        assert sorted(n for part, _ in out for n in part["node"]) == list(range(200))
+        long = {k for part, is_long in out if is_long for k in part["key"]}
+        assert long == {k for k in set(keys) if keys.count(k) > 40}
+        short = [set(part["key"]) for part, is_long in out if not is_long]
+        assert sum(map(len, short)) == len(set().union(*short))
+
+
+def test_the_tally_drops_pairs_before_verification(spark):
+    draw = random.Random(4)
+    base = [draw.getrandbits(64) for _ in range(50)]
+    prints = {p ^ sum(1 << draw.randrange(64) for _ in range(n)) for p in base for n in (0, 1, 2, 3, 4, 5, 6)}
+    nodes = spark.createDataFrame([(i, p - (1 << 64) if p >> 63 else p) for i, p in enumerate(sorted(prints))], "node bigint, print bigint")
+    met, tallied, linked = simhash.tally_counts(nodes, 2).first()
+    assert met > tallied > linked > 0
+    assert simhash.tally_counts(nodes.limit(0), 2).first()["met"] == 0
+    with pytest.raises(ValueError, match="three"):
+        simhash.fingerprint_links(nodes, 4)
+
+
 def test_near_duplicates_catch_edited_copies(spark):
     draw = random.Random(9)
     words = ["".join(draw.choice("abcdefghij") for _ in range(draw.randint(2, 9))) for _ in range(3000)]
@@ -288,6 +365,45 @@ def test_nearest_vectors(spark):
     assert ann.nearest(df.limit(0), df.limit(0)).count() == 0
 
 
+def test_probe_sequences_go_by_estimated_success():
+    m, width = 5, 2.0
+    sets = ann.perturbations(m, width, 200)
+    assert not sets[0].any() and len({tuple(x) for x in sets.tolist()}) == len(sets)
+    assert not (sets[:, :m] & sets[:, m:][:, ::-1]).any()
+    settings_ = ann.Settings(tables=1, projections=m, width=width, probes=30)
+    draw = np.random.default_rng(3)
+    units = ann._units(draw.normal(size=(40, 9)))
+    made = ann.Tables(9, settings_)
+    at = (units @ made.axes[0] + made.shift[0]) / width
+    cell, inside = np.floor(at).astype(int), at - np.floor(at)
+    key = lambda c: int((c.astype(np.int64).view(np.uint64) * made.coefficient[0]).sum(dtype=np.uint64) + made.start[0])
+    for row, got in enumerate(made.probes(units, ann.perturbations(m, width, 3**m)).view(np.uint64)):
+        costs = {key(cell[row] + np.array(move)): sum({-1: x, 0: 0, 1: 1 - x}[v] ** 2 for v, x in zip(move, inside[row])) for move in itertools.product((-1, 0, 1), repeat=m)}
+        worst = sorted(costs.values())[29]
+        assert len(set(got.tolist())) == 30 and all(costs[k] <= worst + 1e-12 for k in got.tolist())
+
+
+def test_nearest_with_hot_buckets_repeats_and_exactly(spark):
+    """One vector is a third of all rows; equal rows count once, one query id may have several vectors."""
+    draw = np.random.default_rng(6)
+    rows = [(i, v.tolist()) for i, v in enumerate(draw.normal(size=(200, 6)))] + [(1000 + i, [1.0] * 6) for i in range(100)]
+    df = spark.createDataFrame(rows + rows[:5], "vec_id bigint, vector array<double>").repartition(5)
+    asked = spark.createDataFrame([(50, rows[50][1]), (50, rows[51][1]), (50, rows[50][1]), (1007, [2.0] * 6)], "vec_id bigint, vector array<double>")
+    x = np.stack([v for _, v in rows])
+    ids = np.array([i for i, _ in rows])
+
+    def brute(i, v):
+        s = (x * v).sum(1) / (np.sqrt((x * x).sum(1)) * np.sqrt((v * v).sum()))
+        able = np.flatnonzero(ids != i)
+        return [(int(ids[k]), s[k]) for k in able[np.lexsort((ids[able], -s[able]))][:5]]
+
+    wanted = sorted([*enumerate(brute(50, np.array(rows[50][1])), 1), *enumerate(brute(50, np.array(rows[51][1])), 1)])
+    for settings_ in (ann.Settings(exact=True, hot_rows=16, shard_values=300), ann.Settings(width=9.0, hot_rows=16, shard_values=300)):
+        got = ann.nearest(df.withColumn("score", df["vec_id"]).withColumn("key", df["vec_id"]), asked, 5, settings_).collect()
+        assert sorted((r["rank"], (r["vec_id"], r["score"])) for r in got if r["query_id"] == 50) == wanted
+        assert [r["vec_id"] for r in sorted(got, key=lambda r: r["rank"]) if r["query_id"] == 1007] == [1000, 1001, 1002, 1003, 1004]
+
+
 # --- byte BPE
 
 
@@ -346,6 +462,22 @@ def test_license_places(odd, empty):
     assert license_scan.scan_licenses(empty).count() == 0
 
 
+def test_whole_license_texts():
+    """Holders and item marks may differ, mandatory wording may not."""
+    by_word = license_scan.compile_all()
+    labels = lambda t: {a.label for _, _, a in license_scan.scan_text(t, by_word)[1]}
+    fill = lambda markup, own: re.sub(r"<<any [^>]*>>", own, re.sub(r"<<optional>>.*?<<end>>", "", markup, flags=re.S))
+    for label, markup in license_scan.FULL_TEXTS:
+        text = fill(markup, "acme")
+        assert label in labels(f"// Copyright (c) 2020 Acme\n{text}\nint main")
+        whole = max((a for _, _, a in license_scan.scan_text(text, by_word)[1]), key=lambda a: a.mandatory)
+        assert whole.label == label and whole.mandatory > 60
+        assert label not in labels(text.replace("WARRANTIES", "guarantees").replace("WARRANTY", "guarantee")) or label == "mit"
+    mit = fill(dict(license_scan.FULL_TEXTS)["mit"], "the authors")
+    places = license_scan.scan_text(mit.replace("CLAIM", "claims"), by_word)[1]
+    assert max(a.mandatory for _, _, a in places if a.label == "mit") < 60
+
+
 def test_template_markup():
     a = license_scan.compile_template("x", "the <<optional>>very <<optional>>very<<end>><<end>> name is <<any 1-2>> end")
     reads = lambda t: a.reads(t.encode().split(), 0)
@@ -387,7 +519,7 @@ def test_toxicity_learns_and_explains(spark, odd, empty, labels):
 
 
 def test_toxicity_learns_from_few_rows(spark):
-    """68 labelled rows, as many as a chi-square can be, and five of ten toxic ones share a word."""
+    """68 labelled rows, and five of ten toxic ones share a word."""
     texts = [f"alpha beta gamma word{i} " + ("vilebad " if i < 12 and i % 2 else "") for i in range(100)]
     train = [i for i in range(100) if not held(i, 5, 0)][:68]
     own = spark.createDataFrame([(i, 1, int(i < 12)) for i in train], "doc_id bigint, quality int, toxic int")
@@ -401,15 +533,73 @@ def test_block_max_search_is_exact():
     draw = np.random.default_rng(0)
     vectors = []
     for _ in range(500):
-        t = draw.choice(12, draw.integers(1, 5), replace=False)
+        t = np.sort(draw.choice(12, draw.integers(1, 5), replace=False))
         w = draw.random(len(t)) + 0.1
-        vectors.append(dict(zip(t.tolist(), (w / np.sqrt((w * w).sum())).tolist())))
-    index = toxicity.Index(np.arange(500), draw.integers(0, 2, 500), vectors, 12)
-    for q in vectors[:40]:
-        at, cosine = index.nearest(q, 7)
-        every = sorted(((-round(sum(w * v.get(t, 0) for t, w in q.items()), 12), i) for i, v in enumerate(vectors)))[:7]
-        assert [int(index.ids[a]) for a in at] == [i for _, i in every]
-        assert np.allclose(cosine, [-s for s, _ in every])
+        vectors.append((t, w / np.sqrt((w * w).sum())))
+    dense = np.zeros((500, 12))
+    for i, (t, w) in enumerate(vectors):
+        dense[i, t] = w
+    ids = draw.permutation(500)
+    index = toxicity.Index(ids, draw.integers(0, 2, 500), vectors, 12)
+    for p, (t, w) in enumerate(vectors[:40]):
+        for without in (None, p):
+            at, cosine = index.nearest(t, w, 7, without)
+            score = np.round(dense @ dense[p], 12)
+            every = [k for k in np.lexsort((ids, -score)) if score[k] > 0 and k != without][:7]
+            assert at.tolist() == every and np.allclose(cosine, score[every])
+
+
+def test_toxicity_scores_of_a_given_table_by_brute_force(spark):
+    """All cosines of every document with every example, from plain counts."""
+    sf_dir = "/root/testdata/sf0.001"
+    docs, own = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
+    rows = {r["doc_id"]: r for r in registry.op1_toxicity(spark, sf_dir).collect()}
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    marks = {r["doc_id"]: r["toxic"] for r in own.collect() if r["doc_id"] in texts and not held(r["doc_id"], 5, 0)}
+    assert len(rows) == len(texts) == docs.count() and len(marks) < toxicity.SAMPLE_ROWS
+
+    def counted(text):
+        words = re.findall(rb"[^\x00-\x2f\x3a-\x60\x7b-\x7f]+", bytes(c + 32 if 65 <= c <= 90 else c for c in text.encode()))
+        return Counter(x for w in words for x in [w, *(w[:k] + b"*" for k in (4, 5, 6) if len(w) > k)])
+
+    counts = {i: counted(t) for i, t in texts.items()}
+    n, toxic = len(marks), sum(marks.values())
+    seen, bad = Counter(t for i in marks for t in counts[i]), Counter(t for i in marks if marks[i] for t in counts[i])
+    weight = {}
+    for t, d in seen.items():
+        a, b = bad[t] + 0.5, d - bad[t] + 0.5
+        c, e = toxic - bad[t] + 0.5, n - toxic - (d - bad[t]) + 0.5
+        low = np.log(a * e / (b * c)) - 2 * np.sqrt(1 / a + 1 / b + 1 / c + 1 / e)
+        weight[t] = (np.log((1 + n) / (1 + d)) + 1) * (0.05 + max(0, low) ** 2)
+
+    def unit(c):
+        v = {t: (1 + np.log(k)) * weight[t] for t, k in c.items() if t in weight}
+        norm = np.sqrt(sum(x * x for x in v.values()))
+        return {t: x / norm for t, x in v.items()}
+
+    units = {i: unit(counts[i]) for i in marks}
+    prior = (toxic + 0.5) / (n + 1)
+
+    def vote(query, without=None):
+        found = sorted((-round(s, 12), i) for i, v in units.items() if i != without and (s := sum(x * v.get(t, 0.0) for t, x in query.items())) > 0)[:15]
+        w = [1 / (0.05 + max(0, 1 + s)) for s, _ in found]
+        return (sum(x * marks[i] for x, (_, i) in zip(w, found)) + prior / 1.05) / (sum(w) + 1 / 1.05), found
+
+    pools = []
+    for v, y in sorted((vote(units[i], i)[0], marks[i]) for i in marks):
+        pools.append([y, 1, v])
+        while len(pools) > 1 and pools[-2][0] * pools[-1][1] >= pools[-1][0] * pools[-2][1]:
+            last = pools.pop()
+            pools[-1] = [x + y for x, y in zip(pools[-1], last)]
+    at, rate = [v / k for _, k, v in pools], np.maximum.accumulate([(y + 0.5) / (k + 1) for y, k, _ in pools])
+    with_evidence = 0
+    for i in texts:
+        query = unit(counts[i]) if any(t in weight for t in counts[i]) else {}
+        wanted, found = vote(query) if query else (None, [])
+        assert abs(rows[i]["score"] - (np.interp(wanted, at, rate) if query else prior)) < 1e-9
+        assert [int(x.split(":")[0]) for x in rows[i]["evidence"].split(",") if x] == [j for _, j in found[:3]]
+        with_evidence += bool(found)
+    assert with_evidence >= 0.95 * sum(map(bool, counts.values()))
 
 
 def test_quality_learns_an_interaction(spark, odd, empty, labels):
@@ -535,6 +725,112 @@ def test_scarce_domains_reach_their_targets(spark):
     assert set(fit.unmet) == {"b"}
 
 
+def test_whole_texts_are_learned_from_and_more_than_64_domains(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    tail = lambda letters: "z" * 60_000 + " " + " ".join(letters for _ in range(2_000))
+    docs = docs_frame(spark, [tail("aeiou") if i % 2 else tail("bcdfg") for i in range(20)] + ["aeiou aeiou", "bcdfg bcdfg"], ["v" if i % 2 else "c" for i in range(20)] + [None, None])
+    domain = F.col("lang").alias("domain")
+    made = mixing.learn(docs.select("doc_id", "text", domain))
+    rows = {r["doc_id"]: r["domain"] for r in mixing.mixture(docs, made).collect()}
+    assert rows[20] == "v" and rows[21] == "c"
+    many = docs_frame(spark, [f"{i:03d}" * 30 for i in range(130)], [f"d{i // 2}" for i in range(130)])
+    made = mixing.learn(many.select("doc_id", "text", domain))
+    assert len(made.domains) == 65 and mixing.mixture(many, made).count() == 130
+    monkeypatch.setattr(mixing, "DOMAINS", 64)
+    with pytest.raises(ValueError, match="domains"):
+        mixing.learn(many.select("doc_id", "text", domain))
+
+
+# --- queries on a given table
+
+
+def test_quality_scores_of_a_given_table_by_brute_force(spark):
+    """The measures by other means, one table entry at a time."""
+    sf_dir = "/root/testdata/sf0.001"
+    rows = {r["doc_id"]: r for r in registry.op6_quality(spark, sf_dir).collect()}
+    docs = {r["doc_id"]: r["text"] or "" for r in spark.read.parquet(f"{sf_dir}/documents.parquet").collect()}
+    own = {r["doc_id"]: r["quality"] for r in spark.read.parquet(f"{sf_dir}/labels.parquet").collect() if r["quality"] is not None}
+    measures = spark.createDataFrame(list(docs.items()), "doc_id bigint, text string")
+    learned = quality.learn(quality.measured(measures), spark.createDataFrame(list(own.items()), "doc_id bigint, quality int"))
+
+    def shape(text):
+        raw = text.encode()
+        words, lines = re.findall(rb"[^ \t\n\r\x0b\x0c]+", raw), [x for x in raw.split(b"\n") if x]
+        some, n = max(1, len(words)), max(1, len(raw))
+        share = lambda chars: sum(c in chars for c in raw) / n
+        kinds = (range(65, 91), range(48, 58), range(128, 256), b",.", b"!?", b"#$%&*@^~<>{}[]\\/_=+", b"|", b" \t\n\r\x0b\x0c")
+        return [
+            np.log(1 + len(raw)), np.log(1 + len(words)), sum(map(len, words)) / some, sum(len(w) > 12 for w in words) / some, *map(share, kinds), len(lines) / some,
+            len(set(words)) / some, max((words.count(w) for w in set(words)), default=0) / some, sum(words[i] == words[i - 1] for i in range(1, len(words))) / some,
+            (len(lines) - len(set(lines))) / len(lines) if lines else 0.0, sum(w.istitle() for w in words) / some, sum(len(w) <= 3 for w in words) / some,
+        ]
+
+    assert rows.keys() == docs.keys()
+    for i, text in docs.items():
+        bins = [sum(v >= c for c in cuts) for v, cuts in zip(shape(text), learned.cuts)]
+        raw = learned.intercept + sum(t[b] for t, b in zip(learned.tables, bins))
+        raw += sum(t[learned.coarse[j][bins[j]] * quality.PAIR_BINS + learned.coarse[k][bins[k]]] for j, k, t in learned.pairs)
+        assert abs(rows[i]["score"] - 1 / (1 + np.exp(-raw))) < 1e-6 and rows[i]["held_out"] == held(i, 3, 1)
+    test = [i for i in own if held(i, 3, 1)]
+    assert np.mean([rows[i]["predicted"] == own[i] for i in test]) > 0.85
+
+
+def test_languages_of_a_given_table_by_brute_force(spark):
+    """Phrases counted by looking for substrings in each language's learned text."""
+    sf_dir = "/root/testdata/sf0.001"
+    rows = {r["doc_id"]: r for r in registry.op10_language_id(spark, sf_dir).collect()}
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "lang").collect()
+    order = sorted((r for r in docs if r["lang"] is not None and not held(r["doc_id"], 5, 0)), key=lambda r: r["doc_id"])
+    frame = spark.createDataFrame([(r["doc_id"],) for r in order], "doc_id bigint").selectExpr("doc_id", "xxhash64(doc_id) AS h").collect()
+    nth = {r["doc_id"]: r["h"] for r in frame}
+    letters = lambda t: re.sub(r"[^\W\d_]+|.", lambda m: m[0] if m[0].isalpha() else " ", t or "", flags=re.S)
+    learned = {}
+    for lang in {r["lang"] for r in order}:
+        chosen = sorted((r for r in order if r["lang"] == lang and any(c.isalpha() for c in r["text"] or "")), key=lambda r: (nth[r["doc_id"]], r["doc_id"]))[:40]
+        texts = [re.sub(" +", " ", letters(r["text"]))[: language_id.SAMPLE_POINTS].lower() for r in sorted(chosen, key=lambda r: r["doc_id"])]
+        take = language_id.shares(np.array([len(t) for t in texts]), language_id.SAMPLE_POINTS)
+        learned[lang] = "".join(t[:k] for t, k in zip(texts, take))
+    some = [r for r in docs if len(r["text"] or "") < 1500][:60]
+    agree = 0
+    for r in some:
+        text = re.sub(" +", " ", letters(r["text"]).lower())
+        cost = {}
+        for lang, known in learned.items():
+            phrases = 0
+            for s in range(0, len(text), language_id.SEGMENT):
+                part, at = text[s : s + language_id.SEGMENT], 0
+                while at < len(part):
+                    end = at + 1
+                    while end <= len(part) and part[at:end] in known:
+                        end += 1
+                    at, phrases = max(at + 1, end - 1), phrases + 1
+            cost[lang] = phrases * np.log2(len(known) + 1)
+        agree += rows[r["doc_id"]]["lang_pred"] == (min(cost, key=lambda k: (cost[k], k)) if any(c.isalpha() for c in text) else "und")
+    assert agree >= len(some) - 1
+    assert np.mean([rows[r["doc_id"]]["lang_pred"] == r["lang"] for r in docs if r["lang"] and held(r["doc_id"], 5, 0)]) > 0.9
+
+
+def test_workers_need_no_copy_of_the_package(tmp_path):
+    """Started in another folder, with the package on the driver's path alone."""
+    import subprocess
+    import sys
+
+    root = str(Path(__file__).resolve().parents[2])
+    code = f"""
+import sys
+sys.path.insert(0, {root!r})
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+import __spark_entry__ as e
+for name in ("op1_toxicity", "op2_mixing", "op3_simhash_near_dedup", "op5_nearest_vectors", "op6_quality", "op7_byte_bpe", "op9_license_scan", "op10_language_id"):
+    assert e.queries()[name](spark, "/root/testdata/sf0.001").count() > 0, name
+"""
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=600)
+    assert done.returncode == 0, done.stderr[-2000:]
+
+
 # --- registry and pipeline
 
 
