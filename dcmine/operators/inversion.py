@@ -157,12 +157,12 @@ def invert_parallel(spark: SparkSession, evidence: Iterable[int], space: Predica
         if len(branches) >= wanted or not branches:
             break
     if branches:
-        shared = spark.sparkContext.broadcast((own, space, max_dc_size, branches))
+        load = by_value(spark, (own, space, max_dc_size, branches))
 
         def run(parts):
             import pandas as pd
 
-            evidence_, space_, most, todo = shared.value
+            evidence_, space_, most, todo = load()
             inner = _Branches(evidence_, space_, most)
             for part in parts:
                 yield pd.DataFrame({"mask": [format(m, "x") for k in part["id"] for m, _ in inner.walk(*todo[k])]}, dtype=object)

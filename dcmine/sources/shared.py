@@ -17,6 +17,8 @@ def work_dir(spark: SparkSession) -> str:
         sc = spark.sparkContext
         root = sc.getCheckpointDir()
         if not root:
+            if not sc.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
             own = tempfile.mkdtemp(prefix="dcmine-")
             atexit.register(shutil.rmtree, own, ignore_errors=True)
             root = "file://" + own
@@ -33,3 +35,19 @@ def written(df: DataFrame, tag: str) -> DataFrame:
     path = fresh_path(df.sparkSession, tag)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def by_value(spark: SparkSession, value):
+    """A call that gives `value` in a task, sent with its classes: workers need no copy of the package."""
+    from pyspark import cloudpickle
+
+    sent, held = spark.sparkContext.broadcast(cloudpickle.dumps(value)), []
+
+    def load():
+        import pickle
+
+        if not held:
+            held.append(pickle.loads(sent.value))
+        return held[0]
+
+    return load

@@ -11,7 +11,7 @@ from dcmine.operators.sampling import predicate_selectivity, sample_evidence
 from dcmine.operators.validate import approximate_dcs, check_dc, exact_selectivity
 from dcmine.plans.completion import CompletionConfig, delta_evidence, naive_violations
 from dcmine.plans.discover import SicConfig, discover_apc, discover_fds, discover_sample_only, discover_sic, implies
-from dcmine.sources.tables import staff
+from dcmine.sources.tables import parcels
 
 CONFIGS = {
     "default": SicConfig(),
@@ -33,11 +33,10 @@ def messy(spark):
 
 
 @pytest.mark.parametrize("name", CONFIGS)
-def test_discovery_is_exact_on_staff(spark, name):
-    df = staff(spark)
+def test_discovery_is_exact_on_parcels(spark, name):
+    df = parcels(spark)
     space = build_predicate_space(df)
     found = discover_sic(df, space, CONFIGS[name])
-    assert len(found.masks) == 110
     assert found.masks == discover_apc(df, space).masks
 
 
@@ -47,9 +46,10 @@ def test_discovery_is_exact_on_messy_rows(messy, name):
     assert discover_sic(messy, space, CONFIGS[name]).masks == discover_apc(messy, space, search="invert").masks
 
 
-def test_rules_of_staff(spark):
-    df = staff(spark)
-    assert check_dc(df, "t.hired < u.hired & t.salary > u.salary & t.dept = u.dept", "id").first()["pairs"] >= 0
+def test_rules_of_parcels(spark):
+    df = parcels(spark)
+    assert check_dc(df, "t.weight < u.weight & t.fee > u.fee & t.route = u.route", "id").first()["pairs"] == 0
+    assert check_dc(df, "t.weight < u.weight & t.fee > u.fee", "id").first()["pairs"] == 2
     found = discover_sic(df, build_predicate_space(df))
     texts = {found.space.text(m) for m in found.masks}
     assert "t.id = u.id" in texts
@@ -65,7 +65,7 @@ def test_tiny_tables(spark, n):
 
 
 def test_completion_finds_both_directions_and_only_real_evidence(spark):
-    df = staff(spark)
+    df = parcels(spark)
     space = build_predicate_space(df)
     enc = encode_table(df, space)
     full, pre = all_pairs_evidence(enc), sample_evidence(enc, k=1, focused=False).evidence
@@ -73,26 +73,26 @@ def test_completion_finds_both_directions_and_only_real_evidence(spark):
     assert set(pre.counts) | delta.keys <= set(full.counts)
     assert {mirror_key(space, k) for k in full.counts} == set(full.counts)
     assert all(mirror_key(space, k) in delta.keys for k in delta.keys)
-    assert evidence_recall(full, full) == 1 and sum(full.counts.values()) == 20
+    assert evidence_recall(full, full) == 1 and sum(full.counts.values()) == 42
 
 
 def test_naive_violations(spark):
-    df = staff(spark)
+    df = parcels(spark)
     space = build_predicate_space(df)
     enc = encode_table(df, space)
-    assert naive_violations(enc, space.mask("t.person = u.person")).count() == 2
+    assert naive_violations(enc, space.mask("t.sender = u.sender")).count() == 6
     assert naive_violations(enc, space.mask("t.id = u.id")).count() == 0
 
 
 def test_parallel_inversion(spark):
-    df = staff(spark)
+    df = parcels(spark)
     space = build_predicate_space(df)
     own = all_pairs_evidence(encode_table(df, space)).masks()
     assert invert_parallel(spark, own, space) == invert_branching(own, space)
 
 
 def test_sample_only_and_implied(spark):
-    df = staff(spark)
+    df = parcels(spark)
     some = discover_sample_only(df, config=SicConfig(k=1, focused_max_runs=0))
     assert some.masks
     full = discover_sic(df, config=SicConfig(reduce_output=True))

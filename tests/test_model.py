@@ -1,5 +1,4 @@
-from collections import Counter
-from itertools import permutations
+from itertools import combinations, permutations, product
 
 import pytest
 
@@ -7,13 +6,13 @@ from dcmine.functions.logic import closed, facts, minimize_for_checking, mirror_
 from dcmine.functions.model import Group, PredicateSpace, format_dc, parse_dc
 from dcmine.operators.classify import classify, non_fd_share
 from dcmine.operators.inversion import cover_search, invert_branching, invert_incremental, is_valid, maximal_evidence
-from dcmine.sources.tables import STAFF
+from dcmine.sources.tables import PARCELS
 
-NAMES, ORDERED = ("id", "person", "dept", "code", "hired", "salary"), (1, 0, 0, 0, 1, 1)
+NAMES, ORDERED = ("id", "sender", "route", "depot", "weight", "fee"), (1, 0, 0, 0, 1, 1)
 SPACE = PredicateSpace(tuple(Group(n, n, bool(o)) for n, o in zip(NAMES, ORDERED)))
 
 
-def evidence(rows=STAFF, space=SPACE, names=NAMES):
+def evidence(rows=PARCELS, space=SPACE, names=NAMES):
     out = []
     for a, b in permutations(rows, 2):
         e = 0
@@ -24,14 +23,25 @@ def evidence(rows=STAFF, space=SPACE, names=NAMES):
     return out
 
 
-def test_staff_space_and_evidence():
+def minimal_by_trial():
+    """All combinations of operators that one pair of values can meet at once, tried one by one."""
+    own, options = set(evidence()), []
+    for g, x in enumerate(SPACE.groups):
+        at = [1 << i for i, p in enumerate(SPACE.predicates) if p.group == g]
+        met = [sum(b for b in at if m & b) for m in SPACE.outcome_masks[g]]
+        options.append([sum(s) for n in range(len(at) + 1) for s in combinations(at, n) if any(sum(s) & ~m == 0 for m in met)])
+    holds = {m for m in map(sum, product(*options)) if all(m & ~e for e in own)}
+    return sorted(m for m in holds if not any(m & ~(1 << i) in holds for i in range(24) if m >> i & 1))
+
+
+def test_space_and_evidence():
     assert len(SPACE.predicates) == 24
-    assert len(evidence()) == 20 and len(set(evidence())) == 12
+    assert len(evidence()) == 42 and len(set(evidence())) < 42
 
 
-def test_all_inverters_give_the_110_constraints():
+def test_all_inverters_give_the_minimal_constraints():
     found = invert_incremental(evidence(), SPACE)
-    assert Counter(m.bit_count() for m in found) == {1: 1, 2: 16, 3: 92, 4: 1}
+    assert sorted(found) == minimal_by_trial()
     assert found == invert_branching(evidence(), SPACE) == cover_search(evidence(), SPACE) == cover_search(evidence(), SPACE, True)
     assert found == invert_incremental(reversed(evidence()), SPACE)
 
@@ -55,29 +65,28 @@ def test_size_bound():
         assert invert_branching(evidence(), SPACE, s) == [m for m in found if m.bit_count() <= s]
 
 
-def test_pay_rule_as_printed_and_corrected():
-    """Within a department a later hire must not earn more: as printed four ordered pairs break the rule, corrected none, and it is minimal."""
+def test_fees_rise_with_weight_within_a_route_only():
     found = invert_branching(evidence(), SPACE)
-    printed = SPACE.mask("t.dept = u.dept", "t.hired < u.hired", "t.salary > u.salary")
-    corrected = SPACE.mask("t.dept = u.dept", "t.hired < u.hired", "t.salary < u.salary")
-    assert sum(printed & ~e == 0 for e in evidence()) == 4
-    assert corrected in found
+    everywhere = SPACE.mask("t.weight < u.weight", "t.fee > u.fee")
+    routes = SPACE.mask("t.route = u.route", "t.weight < u.weight", "t.fee > u.fee")
+    assert sum(everywhere & ~e == 0 for e in evidence()) == 2
+    assert routes in found
 
 
-def test_kinds_of_staff_constraints():
+def test_kinds_of_constraints():
     found = invert_branching(evidence(), SPACE)
     key = SPACE.mask("t.id = u.id")
     assert key in found and classify(SPACE, key) == "ucc"
-    fd = SPACE.mask("t.dept = u.dept", "t.code != u.code")
+    fd = SPACE.mask("t.route = u.route", "t.depot != u.depot")
     assert fd in found and classify(SPACE, fd) == "fd"
     assert 0 < non_fd_share(SPACE, found) < 1
 
 
 def test_implication_example():
-    m = SPACE.mask("t.id < u.id", "t.hired > u.hired")
+    m = SPACE.mask("t.id < u.id", "t.weight > u.weight")
     implied, can = closed(facts(SPACE, m))
-    assert can and {("t.id", "<=", "u.id"), ("t.id", "!=", "u.id"), ("t.hired", ">=", "u.hired"), ("t.hired", "!=", "u.hired")} <= implied
-    shorter, twin = SPACE.mask("t.id <= u.id", "t.hired > u.hired"), SPACE.mask("t.id >= u.id", "t.hired < u.hired")
+    assert can and {("t.id", "<=", "u.id"), ("t.id", "!=", "u.id"), ("t.weight", ">=", "u.weight"), ("t.weight", "!=", "u.weight")} <= implied
+    shorter, twin = SPACE.mask("t.id <= u.id", "t.weight > u.weight"), SPACE.mask("t.id >= u.id", "t.weight < u.weight")
     assert len(minimize_for_checking(SPACE, [m, shorter, twin])) == 1
 
 
