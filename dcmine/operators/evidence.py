@@ -102,10 +102,6 @@ def all_pairs_evidence(enc: Encoded, max_pairs: float = 5e8) -> EvidenceSet:
     return out
 
 
-def evidence_frame(enc: Encoded) -> DataFrame:
-    return all_pairs_evidence(enc).to_df(enc.rows.sparkSession)
-
-
 # --- numpy -----------------------------------------------------------------------------------------------------------
 
 

@@ -7,12 +7,14 @@ hitting sets depth first and keeps no results to compare with, so that branches
 
 from __future__ import annotations
 
+import time
 from collections.abc import Iterable
 
 from pyspark.sql import SparkSession
 
-from dcmine.functions.logic import closed, facts, satisfiable
+from dcmine.functions.logic import closed, facts, oriented, satisfiable
 from dcmine.functions.model import PredicateSpace, bits
+from dcmine.sources.shared import by_value
 
 
 def maximal_evidence(masks: Iterable[int], space: PredicateSpace) -> list[int]:
@@ -173,51 +175,87 @@ def invert_parallel(spark: SparkSession, evidence: Iterable[int], space: Predica
     return sorted(results, key=lambda m: (m.bit_count(), m))
 
 
-def cover_search(evidence: Iterable[int], space: PredicateSpace, transitivity_pruning: bool = False, counters: dict | None = None) -> list[int]:
-    """Baseline: predicates in order of how much open evidence they cover, deeper while evidence is open; a cover is kept if no
-    proper subset covers all. With transitivity pruning a predicate is skipped if the chosen ones imply its complement's
-    complement, i.e. if it follows from them and so can't belong to a minimal cover."""
-    own = maximal_evidence(evidence, space)
-    if (alone := _trivial_case(own, space)) is not None:
-        return alone
-    misses = [space.full & ~e for e in own]
-    hits = [sum(1 << k for k, m in enumerate(misses) if m >> i & 1) for i in range(len(space.predicates))]
-    found: set[int] = set()
-    visited = 0
-
-    def deeper(chosen: int, open_: int, candidates: list[int]) -> None:
-        nonlocal visited
-        visited += 1
-        if not open_:
-            own_bits = list(bits(chosen))
-            for i in own_bits:
-                rest = 0
-                for j in own_bits:
-                    if j != i:
-                        rest |= hits[j]
-                if rest == everything:
-                    return
-            found.add(chosen)
-            return
-        ranked = sorted((i for i in candidates if hits[i] & open_), key=lambda i: (-(hits[i] & open_).bit_count(), i))
+class _CoverSearch:
+    """Nodes are (chosen predicates, open evidence, candidates); covers found below a node don't depend on other nodes."""
+
+    def __init__(self, own: list[int], space: PredicateSpace, transitivity_pruning: bool, max_seconds: float | None = None) -> None:
+        self.space, self.pruning, self.visited = space, transitivity_pruning, 0
+        misses = [space.full & ~e for e in own]
+        self.hits = [sum(1 << k for k, m in enumerate(misses) if m >> i & 1) for i in range(len(space.predicates))]
+        self.everything = (1 << len(own)) - 1
+        self.end = None if max_seconds is None else time.monotonic() + max_seconds
+
+    def root(self) -> tuple[int, int, list[int]]:
+        return 0, self.everything, list(range(len(self.space.predicates)))
+
+    def is_minimal(self, chosen: int) -> bool:
+        for i in bits(chosen):
+            rest = 0
+            for j in bits(chosen & ~(1 << i)):
+                rest |= self.hits[j]
+            if rest == self.everything:
+                return False
+        return True
+
+    def children(self, chosen: int, open_: int, candidates: list[int]):
+        ranked = sorted((i for i in candidates if self.hits[i] & open_), key=lambda i: (-(self.hits[i] & open_).bit_count(), i))
         reach = 0
         for i in ranked:
-            reach |= hits[i]
+            reach |= self.hits[i]
         if open_ & ~reach:
             return
-        known = closed(facts(space, chosen))[0] if transitivity_pruning and chosen else frozenset()
+        known = closed(facts(self.space, chosen))[0] if self.pruning and chosen else frozenset()
         for at, i in enumerate(ranked):
-            new = chosen | 1 << i
-            if transitivity_pruning and chosen:
-                from dcmine.functions.logic import oriented
+            if known and oriented(facts(self.space, 1 << i)) <= known:
+                continue
+            if satisfiable(self.space, chosen | 1 << i):
+                yield chosen | 1 << i, open_ & ~self.hits[i], ranked[at + 1 :]
 
-                if oriented(facts(space, 1 << i)) <= known:
-                    continue
-            if satisfiable(space, new):
-                deeper(new, open_ & ~hits[i], ranked[at + 1 :])
+    def covers(self, node: tuple[int, int, list[int]]):
+        """Minimal covers at and below a node."""
+        self.visited += 1
+        if self.end is not None and time.monotonic() > self.end:
+            raise TimeoutError("the cover search is over its time limit")
+        if not node[1]:
+            if self.is_minimal(node[0]):
+                yield node[0]
+            return
+        for child in self.children(*node):
+            yield from self.covers(child)
 
-    everything = (1 << len(own)) - 1
-    deeper(0, everything, list(range(len(space.predicates))))
-    if counters is not None:
-        counters["nodes"] = visited
+
+def cover_search(evidence: Iterable[int], space: PredicateSpace, transitivity_pruning: bool = False, counters: dict | None = None, max_seconds: float | None = None, spark: SparkSession | None = None, tasks: int | None = None) -> list[int]:
+    """Baseline: predicates in order of how much open evidence they cover, deeper while evidence is open; a cover is kept if no
+    proper subset covers all. With transitivity pruning a predicate that follows from the chosen ones is skipped: with it no cover
+    would be minimal. With a time limit the search ends in a TimeoutError; with `tasks` the nodes of the second level are searched
+    as rows of a Spark job."""
+    own = maximal_evidence(evidence, space)
+    if (alone := _trivial_case(own, space)) is not None:
+        return alone
+    search = _CoverSearch(own, space, transitivity_pruning, max_seconds)
+    if spark is None or not tasks:
+        found = set(search.covers(search.root()))
+        if counters is not None:
+            counters["nodes"] = search.visited
+    else:
+        found, nodes = set(), []
+        for child in search.children(*search.root()):
+            if child[1]:
+                nodes += search.children(*child)
+            elif search.is_minimal(child[0]):
+                found.add(child[0])
+        load = by_value(spark, (own, space, transitivity_pruning, max_seconds, nodes))
+
+        def run(parts):
+            import pandas as pd
+
+            own_, space_, pruning, seconds, todo = load()
+            inner = _CoverSearch(own_, space_, pruning, seconds)
+            for part in parts:
+                masks = [format(m, "x") for k in part["id"] for m in inner.covers(todo[k])]
+                yield pd.DataFrame({"mask": masks}, dtype=object)
+
+        if nodes:
+            rows = spark.range(len(nodes)).repartition(min(len(nodes), 4 * tasks)).mapInPandas(run, "mask string").collect()
+            found |= {int(r["mask"], 16) for r in rows}
     return sorted(found, key=lambda m: (m.bit_count(), m))

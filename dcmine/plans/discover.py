@@ -141,8 +141,11 @@ def discover_sample_only(df: DataFrame, space: PredicateSpace | None = None, con
     return DiscoveryResult(space, invert(df.sparkSession, s.evidence, space, config, counters), s.evidence, {}, counters, config.max_dc_size)
 
 
-def discover_apc(df: DataFrame, space: PredicateSpace | None = None, transitivity_pruning: bool = False, max_pairs: float = 5e8, search: str = "cover", null_policy: str = "value") -> DiscoveryResult:
-    """Baseline: the evidence of all pairs, then a cover search (or, to cross-check, one of our inverters)."""
+def discover_apc(
+    df: DataFrame, space: PredicateSpace | None = None, transitivity_pruning: bool = False, max_pairs: float = 5e8, search: str = "cover", null_policy: str = "value", tasks: int | None = None, max_seconds: float | None = None
+) -> DiscoveryResult:
+    """Baseline: the evidence of all pairs, then a cover search (or, to cross-check, one of our inverters). tasks: the search too runs as
+    Spark tasks. max_seconds: limit of the search, a TimeoutError beyond it."""
     space = space or build_predicate_space(df)
     clock = time.monotonic()
     enc = encode_table(df, space, null_policy)
@@ -150,7 +153,7 @@ def discover_apc(df: DataFrame, space: PredicateSpace | None = None, transitivit
     phases = {"evidence": time.monotonic() - clock}
     clock = time.monotonic()
     counters: Counter = Counter(pairs_evaluated=enc.n * (enc.n - 1))
-    masks = cover_search(evidence.masks(), space, transitivity_pruning, counters) if search == "cover" else invert_branching(evidence.masks(), space)
+    masks = cover_search(evidence.masks(), space, transitivity_pruning, counters, max_seconds, df.sparkSession, tasks) if search == "cover" else invert_branching(evidence.masks(), space)
     phases["search"] = time.monotonic() - clock
     return DiscoveryResult(space, masks, evidence, phases, counters)
 

@@ -9,8 +9,11 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from dcmine.functions.model import PredicateSpace
-from dcmine.operators.evidence import EvidenceSet, outcome
-from dcmine.operators.inversion import invert_branching, is_valid
+from dcmine.operators.encode import encode_table
+from dcmine.operators.evidence import EvidenceSet
+from dcmine.operators.inversion import invert_branching
+from dcmine.operators.sampling import sample_evidence
+from dcmine.plans.completion import delta_evidence
 from dcmine.sources.shared import fresh_path
 from dcmine.sources.tables import load
 
@@ -51,15 +54,13 @@ def first_value_conflicts(stream: DataFrame, key: str, dependent: str) -> DataFr
     """Rows that break key -> dependent against the first value seen of their key, which alone is kept as state."""
 
     def check(keys: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        first = state.get[0] if state.exists else None
-        for part in parts:
-            values = part.sort_values(["ts", "event_id"])[dependent].tolist()
-            if first is None and values:
-                first = values[0]
-                state.update((first,))
-            bad = [v for v in values if v != first]
-            if bad:
-                yield pd.DataFrame({"key": [keys[0]] * len(bad), "first": [first] * len(bad), "found": bad})
+        rows = pd.concat(list(parts), ignore_index=True).sort_values(["ts", "event_id"])  # one key's rows of one trigger
+        if not state.exists:
+            state.update((rows[dependent].iloc[0],))
+        first = state.get[0]
+        bad = rows.loc[rows[dependent] != first, dependent]
+        if len(bad):
+            yield pd.DataFrame({"key": keys[0], "first": first, "found": bad})
 
     kept = stream.select(F.col(key).alias("key"), dependent, "ts", "event_id")
     return kept.groupBy("key").applyInPandasWithState(check, "key bigint, first string, found string", "first string", "append", GroupStateTimeout.NoTimeout)
@@ -68,40 +69,45 @@ def first_value_conflicts(stream: DataFrame, key: str, dependent: str) -> DataFr
 class DiscoveryMonitor:
     """Keeps the minimal constraints of a growing table.
 
-    Each micro-batch is compared with all rows so far and with itself, both ways; only distinct evidence comes to the driver.
-    Constraints are inverted anew only if a new evidence breaks one. Columns are compared as they are, nulls first."""
+    What holds so far is checked on the rows so far by completion, which follows equalities and block ranges instead of comparing
+    all pairs; only distinct evidence of violations comes to the driver, and constraints are inverted anew only if there is some.
+    Batches and evidence are kept beside each other: a monitor started again on the same folder goes on from them, and a batch
+    that comes twice is written over. Columns are compared as in discovery, nulls first."""
 
     def __init__(self, space: PredicateSpace, id_column: str, base_path: str) -> None:
         self.space, self.id, self.path = space, id_column, base_path
         self.evidence = EvidenceSet(space)
-        self.constraints: list[int] = invert_branching([], space)
+        self.constraints: list[int] | None = None
         self.inversions = 0
 
-    def _words(self, t: str, u: str) -> list[F.Column]:
-        words = []
-        for word in self.space.words:
-            total = F.lit(0).cast("bigint")
-            for g, shift in word:
-                x = self.space.groups[g]
-                total = total + F.shiftleft(outcome(F.col(f"{t}.{x.left}"), F.col(f"{t if x.single else u}.{x.right}"), x.ordered), shift)
-            words.append(total)
-        return words
+    def _evidence_path(self) -> str:
+        return f"{self.path.rstrip('/')}-evidence"
+
+    def _recall(self, spark: SparkSession) -> None:
+        """Evidence that a monitor on this folder has found before."""
+        path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(self._evidence_path())
+        if path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(path):
+            rows = spark.read.schema("key array<bigint>").option("recursiveFileLookup", True).parquet(self._evidence_path())
+            self.evidence.merge({tuple(r["key"]) for r in rows.distinct().collect()})
+
+    def _learn(self, spark: SparkSession, keys: set, number: int, step: str) -> None:
+        if new := keys - set(self.evidence.counts):
+            self.evidence.merge(new)
+            spark.createDataFrame([(list(k),) for k in new], "key array<bigint>").write.mode("overwrite").parquet(f"{self._evidence_path()}/batch={number}/{step}")
+            self.constraints = invert_branching(self.evidence.masks(), self.space)
+            self.inversions += 1
 
     def update(self, batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession
-        rows = batch.select(self.id, *[a for a in self.space.attributes if a != self.id]).persist()
+        rows = batch.select(self.id, *[a for a in self.space.attributes if a != self.id])
         rows.write.mode("overwrite").parquet(f"{self.path}/batch={number}/")
-        so_far = spark.read.schema(rows.schema).option("recursiveFileLookup", True).parquet(self.path)
-        pairs = rows.alias("t").join(so_far.alias("u"), F.col(f"t.{self.id}") != F.col(f"u.{self.id}"))
-        n = len(self.space.words)
-        keys = [w.alias(f"a{i}") for i, w in enumerate(self._words("t", "u"))] + [w.alias(f"b{i}") for i, w in enumerate(self._words("u", "t"))]
-        new = {k for r in pairs.select(*keys).distinct().collect() for k in (tuple(r[:n]), tuple(r[n:]))}
-        rows.unpersist()
-        if self.evidence.merge(new - set(self.evidence.counts)):
-            masks = self.evidence.masks()
-            if not all(is_valid(dc, masks) for dc in self.constraints):
-                self.constraints = invert_branching(masks, self.space)
-                self.inversions += 1
+        if self.constraints is None:
+            self._recall(spark)
+            self.constraints = invert_branching(self.evidence.masks(), self.space)
+        so_far = encode_table(spark.read.schema(rows.schema).option("recursiveFileLookup", True).parquet(self.path), self.space)
+        if not len(self.evidence):
+            self._learn(spark, set(sample_evidence(so_far).evidence.counts), number, "sampled")
+        self._learn(spark, delta_evidence(so_far, self.constraints, self.evidence).keys, number, "completed")
 
     def follow(self, stream: DataFrame) -> None:
         marks = fresh_path(stream.sparkSession, "monitor-marks")

@@ -23,6 +23,7 @@ from dcmine.operators.sampling import predicate_selectivity, sample_evidence
 from dcmine.plans import discover
 from dcmine.plans.completion import CompletionConfig, delta_evidence
 from dcmine.plans.discover import SicConfig, constraints_frame
+from dcmine import twins
 from dcmine.sources import tables as src
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -180,7 +181,8 @@ def lattice(w: Workload) -> Query:
 
 
 def delta_theorem(w: Workload) -> Query:
-    """One row: with two random partners a row only, does completion give the constraints of all pairs, and only evidence that exists?"""
+    """One row: evidence of all pairs, of it what two random partners a row and completion find beyond it (none), and constraints
+    that follow from what they find."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         space = w.space()
@@ -188,37 +190,56 @@ def delta_theorem(w: Workload) -> Query:
         full, pre = all_pairs_evidence(enc), sample_evidence(enc, k=2, focused=False).evidence
         delta = delta_evidence(enc, invert_branching(pre.masks(), space), pre)
         both = set(pre.counts) | delta.keys
-        same = invert_branching([space.evidence(k) for k in both], space) == invert_incremental(full.masks(), space)
-        return spark.createDataFrame([(both <= set(full.counts), same)], "inside boolean, same_constraints boolean")
+        found = invert_branching([space.evidence(k) for k in both], space)
+        return spark.createDataFrame([(len(full), len(both - set(full.counts)), len(found))], "evidence bigint, unreal bigint, constraints bigint")
 
     return run
 
 
-def selectivity_estimates(w: Workload) -> Query:
-    """Per predicate whether the sampled selectivity is within five standard errors of the exact one."""
+def selectivity_estimates(w: Workload, every_partner: bool) -> Query:
+    """Per predicate the share of pairs that satisfy it: of all pairs, or as sampling estimates it; with every partner sampled, the same."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         enc = encode_table(w.frame(spark, sf_dir), w.space())
-        sampled, full = sample_evidence(enc, focused=False).evidence, all_pairs_evidence(enc)
-        pairs = sum(sampled.counts.values())
-        rows = []
-        for p, a, b in zip(w.space().predicates, predicate_selectivity(sampled), predicate_selectivity(full)):
-            rows.append((str(p), abs(a - b) <= 5 * max(b * (1 - b) / pairs, 1e-12) ** 0.5 + 1e-9))
-        return spark.createDataFrame(rows, "predicate string, within boolean")
+        found = sample_evidence(enc, k=enc.n, focused=False).evidence if every_partner else all_pairs_evidence(enc)
+        rows = [(str(p), round(x, 9)) for p, x in zip(w.space().predicates, predicate_selectivity(found))]
+        return spark.createDataFrame(rows, "predicate string, selectivity double")
 
     return run
 
 
+def selectivity_sql(w: Workload) -> str:
+    """Every operator counted by itself over all pairs of rows."""
+    counts = ", ".join(f"avg(CAST(t.{p.left} {'<>' if p.op == '!=' else p.op} u.{p.right} AS INTEGER)) AS c{i}" for i, p in enumerate(w.space().predicates))
+    each = " UNION ALL ".join(f"SELECT '{p}' AS predicate, round(c{i}, 9) AS selectivity FROM s" for i, p in enumerate(w.space().predicates))
+    return f"WITH {_numbered(w)}, s AS MATERIALIZED (SELECT {counts} FROM r t JOIN r u ON t.id <> u.id) {each}"
+
+
 def sampling_recall(w: Workload) -> Query:
-    """Distinct evidence after random and after focused sampling, and recall against all pairs."""
+    """Distinct evidence of random sampling alone, of focused sampling with as many pairs, and of all pairs; recall is the first two's
+    share of the last. Sampling draws from a seed."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         enc = encode_table(w.frame(spark, sf_dir), w.space())
         full = all_pairs_evidence(enc)
         focused = sample_evidence(enc)
         alone = sample_evidence(enc, k=max(1, focused.evaluations // max(1, enc.n)), focused=False)
-        rows = [(n, s.evaluations, len(s.evidence), evidence_recall(s.evidence, full)) for n, s in (("focused", focused), ("random", alone))]
-        return spark.createDataFrame(rows, "method string, pairs bigint, evidences int, recall double")
+        rows = [(n, s.evaluations, len(s.evidence), len(full), evidence_recall(s.evidence, full)) for n, s in (("focused", focused), ("random", alone))]
+        return spark.createDataFrame(rows, "method string, pairs bigint, evidences int, all_evidences int, recall double")
+
+    return run
+
+
+def completed_recall(w: Workload) -> Query:
+    """Distinct evidence that all pairs have, and recall after sampling and completion of whatever breaks some constraint: what is
+    missing then breaks none, so that both invert to the same number of constraints."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        enc = encode_table(w.frame(spark, sf_dir), w.space())
+        full, own = all_pairs_evidence(enc), sample_evidence(enc).evidence
+        own.merge(delta_evidence(enc, invert_branching(own.masks(), w.space()), own).keys)
+        same = len(invert_branching(own.masks(), w.space()))
+        return spark.createDataFrame([(len(full), evidence_recall(own, full) <= 1, same)], "evidence bigint, real boolean, constraints bigint")
 
     return run
 
@@ -303,18 +324,95 @@ def orders34(spark: SparkSession, sf_dir: str) -> DataFrame:
     return discover.discover_sic(src.orders_wide(spark, sf_dir), orders34_space(spark, sf_dir)).to_df(spark)
 
 
-def lineitem50(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Eleven attributes, 50 predicates, the whole table; all constraints of up to three predicates."""
-    w = WORKLOADS["lineitem11"]
-    config = SicConfig(max_dc_size=3, completion="witness", inverter="parallel", sample_rows=20_000, focused_max_runs=40)
-    return discover.discover_sic(w.frame(spark, sf_dir), w.space(), config).to_df(spark)
+ORDERS_WIDE_SQL = "SELECT * FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey"
+#: Columns of orders_wide, in order.
+ORDERS_WIDE = "o_orderkey o_custkey o_orderstatus o_totalprice o_orderdate o_orderpriority c_name c_nationkey c_acctbal c_mktsegment n_nationkey n_name n_regionkey r_regionkey r_name".split()
+
+
+def orders34_fixed_space() -> PredicateSpace:
+    pair = ("n_nationkey", "n_regionkey")
+    return PredicateSpace((*(Group(c, c, False) for c in ORDERS_WIDE), Group(*pair, False, single=True), Group(*pair, False)))
+
+
+def lineitem50(most: int) -> Query:
+    """Eleven attributes, 50 predicates, the whole table; all constraints of up to so many predicates."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        w = WORKLOADS["lineitem11"]
+        config = SicConfig(max_dc_size=most, completion="witness", inverter="parallel", sample_rows=20_000, focused_max_runs=40)
+        return discover.discover_sic(w.frame(spark, sf_dir), w.space(), config).to_df(spark)
+
+    return run
+
+
+def hourly82(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The 82 predicates of the daily bars over hourly bars of each user, which grow with the events; constraints of up to two predicates."""
+    config = SicConfig(max_dc_size=2, completion="witness")
+    return discover.discover_sic(src.hourly_bars(spark, sf_dir), bars_space(PRICE_PAIRS, True, ("sym", "day")), config).to_df(spark)
+
+
+#: Hourly bars of each user; sym is the user, day the hour since the first of January 2024.
+HOURLY_SQL = (
+    "SELECT user_id AS sym, date_diff('hour', TIMESTAMP '2024-01-01', date_trunc('hour', ts)) AS day, arg_min(value, (ts, event_id)) AS open, max(value) AS high,"
+    " min(value) AS low, arg_max(value, (ts, event_id)) AS close, count(*) AS vol FROM events GROUP BY 1, 2"
+)
+
+
+def unrestricted_customer_space() -> PredicateSpace:
+    """All five columns, and every two columns of like types compared within and across rows."""
+    w = WORKLOADS["customer"]
+    groups = [Group(c, c, c in w.ordered) for c in w.columns]
+    for a, b in (("c_custkey", "c_nationkey"), ("c_custkey", "c_acctbal"), ("c_nationkey", "c_acctbal")):
+        groups += [Group(a, b, True, single=True), Group(a, b, True)]
+    return PredicateSpace((*groups, Group("c_name", "c_mktsegment", False, single=True), Group("c_name", "c_mktsegment", False)))
 
 
 def unrestricted_customer(spark: SparkSession, sf_dir: str) -> DataFrame:
-    df = WORKLOADS["customer"].frame(spark, sf_dir).select("c_custkey", "c_nationkey", "c_acctbal")
+    df = WORKLOADS["customer"].frame(spark, sf_dir)
     return discover.discover_sic(df, build_predicate_space(df, "full")).to_df(spark)
 
 
+def space_of(load: Query, mode: str) -> Query:
+    """The predicates that a mode chooses for a table."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        return spark.createDataFrame([(str(p),) for p in build_predicate_space(load(spark, sf_dir), mode).predicates], "predicate string")
+
+    return run
+
+
+def restricted_sql(rows: str, numbers: tuple[str, ...], others: tuple[str, ...]) -> str:
+    """Predicates of the restricted mode: of one attribute by its class; of two numbers if they share a fifth of their values, with
+    order across rows if the means are of one magnitude. numbers: ordered columns of comparable types; others: strings."""
+    orders, equals = ("=", "!=", "<", "<=", ">", ">="), ("=", "!=")
+    texts = lambda a, b, ops, single: ", ".join(f"('t.{a} {o} {'t' if single else 'u'}.{b}')" for o in ops)
+    parts = [f"SELECT * FROM (VALUES {texts(c, c, orders if c in numbers else equals, False)}) v(predicate)" for c in (*numbers, *others)]
+    for own, number in ((numbers, True), (others, False)):
+        for i, a in enumerate(own):
+            for b in own[i + 1 :]:
+                cast = (lambda c: f"CAST({c} AS DOUBLE)") if number else (lambda c: c)
+                share = f"(SELECT count(*) FROM (SELECT {cast(a)} FROM r WHERE {a} IS NOT NULL INTERSECT SELECT {cast(b)} FROM r)) >= 0.2 * (SELECT least(count(DISTINCT {a}), count(DISTINCT {b})) FROM r)"
+                alike = f"(SELECT avg({a}) * avg({b}) > 0 AND abs(log10(abs(avg({a}))) - log10(abs(avg({b})))) < 1 FROM r)" if number else "false"
+                parts.append(f"SELECT * FROM (VALUES {texts(a, b, equals, True)}, {texts(a, b, equals, False)}) v(predicate) WHERE {share}")
+                if number:
+                    parts.append(f"SELECT * FROM (VALUES {texts(a, b, orders[2:], False)}) v(predicate) WHERE {share} AND {alike}")
+    return f"WITH r AS MATERIALIZED ({rows}) {' UNION ALL '.join(parts)}"
+
+
+def fds_sql(rows: str, columns: list[str]) -> str:
+    """Minimal determinants from numbers of distinct combinations: X determines A if adding A gives no more of them."""
+    n = len(columns)
+    names = ", ".join(columns)
+    sizes = f"(SELECT {(1 << n) - 1} - grouping({names}) AS s, count(*) AS n FROM r GROUP BY CUBE ({names}))"
+    bit = {c: 1 << (n - 1 - i) for i, c in enumerate(columns)}
+    each = " UNION ALL ".join(f"SELECT x.s, '{c}' AS dependent, {bit[c]} AS bit FROM k x JOIN k y ON y.s = x.s + {bit[c]} AND y.n = x.n WHERE x.s & {bit[c]} = 0" for c in columns)
+    text = "concat_ws(',', " + ", ".join(f"CASE WHEN s & {bit[c]} <> 0 THEN '{c}' END" for c in sorted(columns)) + ")"
+    return (
+        f"WITH r AS MATERIALIZED (SELECT {names} FROM ({rows})), k AS MATERIALIZED (SELECT s, count(*) AS n FROM {sizes} GROUP BY s), f AS MATERIALIZED ({each})"
+        f" SELECT {text} AS determinant, dependent FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.dependent = f.dependent AND g.s <> f.s AND g.s & ~f.s = 0)"
+    )
+
+
 # --- registry --------------------------------------------------------------------------------------------------------
 
 
@@ -355,24 +453,34 @@ def _registry() -> dict[str, tuple[Query, str | None]]:
         out[f"invert_{how}_customer"] = (by_inverter(W["customer"], how), constraints_sql(W["customer"]))
     out["lattice_supplier"] = (lattice(W["supplier"]), constraints_sql(W["supplier"]))
     for n in ("customer", "bars"):
-        out[f"delta_theorem_{n}"] = (delta_theorem(W[n]), "SELECT true AS inside, true AS same_constraints")
-    space = W["part"].space()
-    names = " UNION ALL ".join(f"SELECT '{p}' AS predicate, true AS within" for p in space.predicates)
-    out["selectivity_estimates_part"] = (selectivity_estimates(W["part"]), names)
+        counted = f"{_masks_sql(W[n])}, m AS ({_MINIMAL}) SELECT (SELECT count(*) FROM ev) AS evidence"
+        out[f"delta_theorem_{n}"] = (delta_theorem(W[n]), f"{counted}, CAST(0 AS BIGINT) AS unreal, (SELECT count(*) FROM m) AS constraints")
+    out["completed_recall_part"] = (completed_recall(W["part"]), f"{_masks_sql(W['part'])}, m AS ({_MINIMAL}) SELECT (SELECT count(*) FROM ev) AS evidence, true AS real, (SELECT count(*) FROM m) AS constraints")
+    out["selectivity_all_pairs_part"] = (selectivity_estimates(W["part"], False), selectivity_sql(W["part"]))
+    out["selectivity_every_partner_supplier"] = (selectivity_estimates(W["supplier"], True), selectivity_sql(W["supplier"]))
     out["sampling_recall_part"] = (sampling_recall(W["part"]), None)
     for n in ("customer", "customer_wide", "part"):
         out[f"kinds_{n}"] = (kinds(W[n]), kinds_sql(W[n]))
     out["uccs_customer_wide"] = (of_kind(W["customer_wide"], "ucc"), of_kind_sql(W["customer_wide"], "ucc"))
     out["fd_constraints_customer_wide"] = (of_kind(W["customer_wide"], "fd"), of_kind_sql(W["customer_wide"], "fd"))
-    out["ods_bars"] = (of_kind(W["bars"], "od"), of_kind_sql(W["bars"], "od"))
+    out["ods_events"] = (of_kind(W["events"], "od"), of_kind_sql(W["events"], "od"))
     w = W["part"]
     out["non_fd_share_part"] = (share_not_fd(w), f"{_masks_sql(w)}, m AS ({_MINIMAL}) SELECT round(avg(CASE WHEN {kind_sql(w)} IN ('ucc', 'fd') THEN 0.0 ELSE 1.0 END), 6) AS share FROM m")
-    out["bars82"] = (bars82, None)
-    out["bars74"] = (bars74, None)
-    out["orders34"] = (orders34, None)
-    out["unrestricted_customer"] = (unrestricted_customer, None)
+    out["bars82"] = (bars82, twins.constraints_sql(bars_space(PRICE_PAIRS, True, ("sym", "day")), BARS_SQL))
+    out["bars74"] = (bars74, twins.constraints_sql(bars_space(PRICE_PAIRS, False), BARS_SQL))
+    out["hourly82_size2"] = (hourly82, twins.constraints_sql(bars_space(PRICE_PAIRS, True, ("sym", "day")), HOURLY_SQL, 2))
+    out["orders34"] = (orders34, twins.constraints_sql(orders34_fixed_space(), ORDERS_WIDE_SQL))
+    out["unrestricted_customer"] = (unrestricted_customer, twins.constraints_sql(unrestricted_customer_space(), W["customer"].sql))
     out["sic_lineitem5"] = (sic(W["lineitem5"], SicConfig(completion="witness")), None)
-    out["lineitem50_size3"] = (lineitem50, None)
+    for most in (3, 4):
+        out[f"lineitem50_size{most}"] = (lineitem50(most), None)
+    out["space_restricted_orders_wide"] = (
+        space_of(lambda s, d: src.orders_wide(s, d).drop("o_orderdate"), "restricted"),
+        restricted_sql(ORDERS_WIDE_SQL, ("o_orderkey", "o_custkey", "o_totalprice", "c_nationkey", "c_acctbal", "n_nationkey", "n_regionkey", "r_regionkey"), ("o_orderstatus", "o_orderpriority", "c_name", "c_mktsegment", "n_name", "r_name")),
+    )
+    out["space_full_customer"] = (
+        space_of(_table("customer"), "full"), " UNION ALL ".join(f"SELECT '{p}' AS predicate" for p in unrestricted_customer_space().predicates),
+    )
     out |= _checks()
     return out
 
@@ -451,15 +559,9 @@ def _checks() -> dict[str, tuple[Query, str | None]]:
         lambda s, d: position_index(load(s, d, "part").select(F.col("p_partkey").alias("rid"), "p_size"), "p_size"),
         "SELECT p_partkey AS rid, row_number() OVER (ORDER BY p_size, p_partkey) - 1 AS pos, rank() OVER (ORDER BY p_size) - 1 AS start, count(*) OVER (PARTITION BY p_size) AS size FROM part",
     )
-    fds = [("c_nationkey", "n_name"), ("n_name", "n_regionkey"), ("n_regionkey", "r_name")]
-
-    def holds(s: SparkSession, d: str) -> DataFrame:
-        found = discover.discover_fds(src.customer_wide(s, d))
-        wanted = s.createDataFrame(fds, "determinant string, dependent string")
-        return wanted.join(found, ["determinant", "dependent"], "left_semi")
-
-    out["fds_customer_wide"] = (holds, " UNION ALL ".join(f"SELECT '{a}' AS determinant, '{b}' AS dependent" for a, b in fds))
-    out["fds_orders"] = (lambda s, d: discover.discover_fds(load(s, d, "orders")), None)
+    for n in ("customer_wide", "orders", "part", "supplier_wide"):
+        w = WORKLOADS[n]
+        out[f"fds_{n}"] = (lambda s, d, w=w: discover.discover_fds(w.frame(s, d)), fds_sql(w.sql, list(w.columns)))
     return out
 
 
