@@ -13,11 +13,12 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from dcmine.functions.model import Group, PredicateSpace
+from dcmine.functions.sqlapi import mask_text
 from dcmine.operators import validate
 from dcmine.operators.classify import classify, non_fd_share
 from dcmine.operators.encode import encode_table, position_index
 from dcmine.operators.evidence import all_pairs_evidence, evidence_recall
-from dcmine.operators.inversion import invert_branching, invert_incremental
+from dcmine.operators.inversion import invert_branching, invert_incremental, maximal_evidence
 from dcmine.operators.predspace import build_predicate_space, same_magnitude, shared_value_ratio
 from dcmine.operators.sampling import predicate_selectivity, sample_evidence
 from dcmine.plans import discover
@@ -160,6 +161,68 @@ def by_inverter(w: Workload, how: str) -> Query:
     return run
 
 
+def continued(w: Workload) -> Query:
+    """Incremental inversion of half of the evidence, then of the rest from where it stopped."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        own = sorted(all_pairs_evidence(encode_table(w.frame(spark, sf_dir), w.space())).masks())
+        half = invert_incremental(own[::2], w.space())
+        return constraints_frame(spark, w.space(), invert_incremental(own, w.space(), start=half))
+
+    return run
+
+
+def named_by_udf(w: Workload) -> Query:
+    """Constraints as masks in a table, their texts by a pandas function."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        found = discover.discover_sic(w.frame(spark, sf_dir), w.space())
+        masks = spark.createDataFrame([(format(m, "x"), m.bit_count()) for m in found.masks], "mask string, size int")
+        return masks.select(mask_text(w.space(), F.col("mask")).alias("dc"), "size")
+
+    return run
+
+
+def equalities(w: Workload) -> PredicateSpace:
+    """Equalities alone: a space without negations."""
+    return PredicateSpace(tuple(Group(c, c, False, ops=("=",)) for c in w.columns))
+
+
+def maximal_agree_sets(w: Workload) -> Query:
+    """Sets of attributes that some pair of rows agrees on and no pair on more: the maximal evidence of equalities."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        space = equalities(w)
+        own = maximal_evidence(all_pairs_evidence(encode_table(w.frame(spark, sf_dir), space)).masks(), space)
+        return spark.createDataFrame([(space.text(m),) for m in own], "agree string")
+
+    return run
+
+
+def maximal_agree_sql(w: Workload) -> str:
+    bits_ = " + ".join(f"CASE WHEN t.{c} = u.{c} THEN {1 << i} ELSE 0 END" for i, c in enumerate(w.columns))
+    text = "concat_ws(' & ', " + ", ".join(f"CASE WHEN e & {1 << i} <> 0 THEN 't.{c} = u.{c}' END" for i, c in enumerate(w.columns)) + ")"
+    return f"WITH {_numbered(w)}, ev AS MATERIALIZED (SELECT DISTINCT {bits_} AS e FROM r t JOIN r u ON t.id <> u.id) SELECT {text} AS agree FROM ev WHERE NOT EXISTS (SELECT 1 FROM ev f WHERE f.e <> ev.e AND ev.e & ~f.e = 0)"
+
+
+def approximate(w: Workload, epsilon: float) -> Query:
+    """Constraints of up to two predicates that hold but for a share of all ordered pairs, and that share."""
+
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        space = w.space()
+        found = all_pairs_evidence(encode_table(w.frame(spark, sf_dir), space))
+        rows = validate.approximate_dcs(space, [(space.evidence(k), n) for k, n in found.counts.items()], epsilon, 2)
+        return spark.createDataFrame([(space.text(m), round(x, 9)) for m, x in rows], "dc string, share double")
+
+    return run
+
+
+def approximate_sql(w: Workload, epsilon: float) -> str:
+    masks = _masks_sql(w).replace("SELECT DISTINCT", "SELECT", 1).replace(" AS e FROM r t JOIN r u ON t.id <> u.id)", " AS e, count(*) AS n FROM r t JOIN r u ON t.id <> u.id GROUP BY 1)")
+    share = "m AS (SELECT p, sum(CASE WHEN p & ~e = 0 THEN n ELSE 0 END) / sum(n) AS share FROM c, ev WHERE bit_count(p) BETWEEN 1 AND 2 GROUP BY p), f AS (SELECT * FROM m WHERE share <= " + f"{epsilon})"
+    return f"{masks}, {share} SELECT {_text_sql(w)} AS dc, round(share, 9) AS share FROM f WHERE NOT EXISTS (SELECT 1 FROM f g WHERE g.p <> f.p AND g.p & ~f.p = 0)"
+
+
 def lattice(w: Workload) -> Query:
     """The twin's way, in Spark: combinations of operators against the evidence, kept by bit aggregates. Small spaces only."""
 
@@ -451,6 +514,13 @@ def _registry() -> dict[str, tuple[Query, str | None]]:
     out["sic_size4_part"] = (sic(W["part"], SicConfig(max_dc_size=4)), constraints_sql(W["part"], 4))
     for how in ("incremental", "branching", "parallel", "cover"):
         out[f"invert_{how}_customer"] = (by_inverter(W["customer"], how), constraints_sql(W["customer"]))
+    out["invert_continued_customer"] = (continued(W["customer"]), constraints_sql(W["customer"]))
+    out["mask_text_customer"] = (named_by_udf(W["customer"]), constraints_sql(W["customer"]))
+    out["maximal_agree_sets_customer_wide"] = (maximal_agree_sets(W["customer_wide"]), maximal_agree_sql(W["customer_wide"]))
+    out["approximate_supplier_wide"] = (approximate(W["supplier_wide"], 0.02), approximate_sql(W["supplier_wide"], 0.02))
+    out["approximate_part"] = (approximate(W["part"], 0.01), approximate_sql(W["part"], 0.01))
+    out["sample_only_part"] = (lambda s, d: discover.discover_sample_only(W["part"].frame(s, d), W["part"].space(), SicConfig(k=2, focused_max_runs=4)).to_df(s), None)
+    out["reduced_part"] = (sic(W["part"], SicConfig(reduce_output=True)), None)
     out["lattice_supplier"] = (lattice(W["supplier"]), constraints_sql(W["supplier"]))
     for n in ("customer", "bars"):
         counted = f"{_masks_sql(W[n])}, m AS ({_MINIMAL}) SELECT (SELECT count(*) FROM ev) AS evidence"

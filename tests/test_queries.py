@@ -7,14 +7,19 @@ import duckdb
 import pandas as pd
 import pytest
 
-from dcmine import surface, workloads
+from dcmine import experiments, surface, twins, workloads
 from dcmine.streaming import queries as streams
 
 SF = "/root/testdata/sf0.001"
-TWINS = {**workloads.oracle_sql(), **surface.oracle_sql(), **streams.oracle_sql()}
-QUERIES = {**workloads.queries(), **surface.queries(), **streams.queries()}
+TWINS = {**workloads.oracle_sql(), **surface.oracle_sql(), **streams.oracle_sql(), **experiments.oracle_sql()}
+QUERIES = {**workloads.queries(), **surface.queries(), **streams.queries(), **experiments.queries()}
 #: All of the relational surface, and of the others one of each sort.
-CHOSEN = [*surface.oracle_sql(), "sic_supplier_wide", "sic_bars", "apc_nt_customer", "evidence_conversations", "lattice_supplier", "delta_theorem_customer", "fds_customer_wide", "position_index_part", "stream_interval_join", "stream_discovery"]
+CHOSEN = [
+    *surface.oracle_sql(), *streams.oracle_sql(), "sic_supplier_wide", "sic_bars", "apc_nt_customer", "evidence_conversations", "lattice_supplier", "delta_theorem_customer", "completed_recall_part",
+    "selectivity_all_pairs_part", "selectivity_every_partner_supplier", "fds_customer_wide", "fds_orders", "position_index_part", "orders34", "unrestricted_customer", "space_restricted_orders_wide",
+    "space_full_customer", "hourly82_size2", "ods_events", "invert_continued_customer", "mask_text_customer", "maximal_agree_sets_customer_wide", "approximate_supplier_wide", "approximate_part",
+    "exp_predicates_orders", "exp_inverters_customer", "exp_completions_part", "exp_fds_against_constraints_orders",
+]
 
 
 def plain(v):
@@ -42,6 +47,42 @@ def test_query_equals_twin(spark, duck, name):
     assert rows(mine) == rows(twin)
 
 
+def test_lineitem_with_50_predicates_equals_its_twin(spark, duck):
+    """The twin compares all pairs, which only the smallest table allows; constraints of up to three predicates."""
+    w = workloads.WORKLOADS["lineitem11"]
+    mine, twin = QUERIES["lineitem50_size3"](spark, SF).toPandas(), duck.sql(twins.constraints_sql(w.space(), w.sql, 3)).df()
+    assert len(w.space().predicates) == 50 and rows(mine) == rows(twin)
+
+
+def test_parallel_and_limited_cover_search(spark):
+    from dcmine.plans.discover import discover_apc
+
+    w = workloads.WORKLOADS["supplier"]
+    df = w.frame(spark, SF)
+    assert discover_apc(df, w.space(), tasks=3).masks == discover_apc(df, w.space()).masks
+    with pytest.raises(TimeoutError):
+        discover_apc(df, w.space(), max_seconds=-1)
+
+
+def test_a_monitor_goes_on_after_a_restart(spark):
+    from dcmine.functions.model import Group, PredicateSpace
+    from dcmine.plans.discover import discover_apc
+    from dcmine.sources.shared import fresh_path
+    from dcmine.streaming.monitor import DiscoveryMonitor
+
+    space = PredicateSpace((Group("event_id", "event_id", True), Group("user_id", "user_id", True), Group("event_type", "event_type", False)))
+    events = spark.read.parquet(f"{SF}/events.parquet").where("event_id < 90")
+    path = fresh_path(spark, "monitor-test")
+    first = DiscoveryMonitor(space, "event_id", path)
+    first.update(events.where("event_id < 40"), 0)
+    first.update(events.where("event_id BETWEEN 40 AND 60"), 1)
+    again = DiscoveryMonitor(space, "event_id", path)
+    again.update(events.where("event_id BETWEEN 40 AND 60"), 1)
+    assert again.constraints == first.constraints
+    again.update(events.where("event_id > 60"), 2)
+    assert again.constraints == discover_apc(events, space, search="invert").masks
+
+
 def test_every_twin_has_a_query():
     assert set(TWINS) <= set(QUERIES)
 
