@@ -7,7 +7,7 @@ SEGMENT symbols (each parsed from a fresh start) so that all segments of a batch
 
 Symbols are lower-cased letters; everything between letters is one separator. Defined results: `und` and score 0 for
 null texts, texts without a letter, or if nothing could be learned; repeated rows give repeated results; an empty table
-gives no rows. score is the share of the second best cost in the sum of the best two: 0.5 for a tie, nearer 1 the clearer.
+gives no rows; columns beside the keys are ignored. score is the share of the second best cost in the sum of the best two: 0.5 for a tie, nearer 1 the clearer.
 
 Learning is bounded: of each language at most SAMPLE_ROWS documents (least hash of the id) and SAMPLE_POINTS symbols, of each
 document its first ones, as many as of the others where it has them. More than LANGUAGES languages are an error.

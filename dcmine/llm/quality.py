@@ -7,7 +7,8 @@ A score is the logistic of the intercept plus one table entry per feature and pa
 
 Defined results: null texts are measured as empty ones, which have a score like any other; with no labelled row, or with
 labels of one value, the score is the softened rate of label 1; repeated rows give repeated results; an empty table gives
-no rows. Labels, lang, source and ids are no inputs of a score.
+no rows; texts of any length are measured whole; columns beside the keys are ignored. Labels, lang, source and ids are no inputs of a
+score.
 """
 
 from __future__ import annotations

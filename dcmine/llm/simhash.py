@@ -560,7 +560,7 @@ def _shingle_sets(docs: DataFrame, shingle: int, near: Nearness) -> DataFrame:
 
 
 def _near_groups(docs: DataFrame, shingle: int, similarity: float) -> DataFrame:
-    """doc_id, node, component_id."""
+    """doc_id, node, component_id, and the node whose row of that id represents the component."""
     docs = docs.where(F.col("doc_id").isNotNull()).select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     near = Nearness(similarity, *_common_shingles(docs, shingle))
     sets = written(_shingle_sets(docs, shingle, near), "near-sets")
@@ -568,8 +568,9 @@ def _near_groups(docs: DataFrame, shingle: int, similarity: float) -> DataFrame:
     marks = written(marks, "near-marks")
     found = written(components(near_links(docs, marks, sets.select("node", "n", "prefix"), near, shingle)), "near-components")
     named = written(marks.select("node", "doc_id").join(found, "node", "left").select("node", "doc_id", F.coalesce("component", "node").alias("component")), "near-named")
-    least = written(named.groupBy("component").agg(F.min("doc_id").alias("component_id")), "near-least")
-    named = written(named.join(least, "component").select("node", "component_id"), "near-names")
+    first = F.min(F.struct("doc_id", "node"))
+    least = written(named.groupBy("component").agg(first["doc_id"].alias("component_id"), first["node"].alias("first_node")), "near-least")
+    named = written(named.join(least, "component").select("node", "component_id", "first_node"), "near-names")
     return sets.select("doc_id", "node").join(named, "node")
 
 
@@ -579,7 +580,21 @@ def near_duplicates(docs: DataFrame, shingle: int = 5, similarity: float = 0.8)
 
 
 def keep_representatives(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """docs without the members of a group but its smallest id; rows without an id stay."""
-    groups = near_duplicates(docs, shingle, similarity)
-    dropped = written(groups.where("doc_id <> component_id").select("doc_id").distinct(), "near-dropped")
-    return docs.join(dropped.hint("shuffle_hash"), "doc_id", "left_anti").select(*docs.columns)
+    """docs without the members of a group but its smallest id; rows without an id stay. An id may have several texts: each is judged by
+    itself, and of texts of the smallest id in one group, and of rows equal in id and shingles, one stays."""
+    groups = _near_groups(docs, shingle, similarity).withColumn("stays", (F.col("doc_id") == F.col("component_id")) & (F.col("node") == F.col("first_node")))
+    groups = written(groups.select("doc_id", "node", "stays"), "near-groups")
+    many = written(groups.groupBy("doc_id").count().where("count > 1").select("doc_id"), "near-repeats")
+    out = groups.where("NOT stays").select("doc_id").unionByName(many).distinct()
+    single = docs.join(out.hint("shuffle_hash"), "doc_id", "left_anti").select(*docs.columns)
+    if many.isEmpty():
+        return single
+
+    @F.pandas_udf("bigint")
+    def node_of(texts: pd.Series) -> pd.Series:
+        return pd.Series([set_digest(gram_set(t, shingle)) for t in texts], dtype="int64")
+
+    again = docs.join(many.hint("shuffle_hash"), "doc_id", "left_semi").select(F.struct(*docs.columns).alias("row"), F.col("doc_id").cast("long").alias("own id"), node_of(text_or_empty()).alias("own node"))
+    stays = groups.where("stays").select(F.col("doc_id").alias("own id"), F.col("node").alias("own node")).distinct()
+    again = again.join(stays, ["own id", "own node"], "left_semi").dropDuplicates(["own id", "own node"])
+    return single.unionByName(again.select("row.*"))

@@ -287,6 +287,17 @@ def test_a_long_posting_list_loses_no_link(spark):
     assert [got[i] for i in range(len(texts))] == want
 
 
+def test_near_copies_under_repeated_ids(spark):
+    """An id's other text stays though one of its texts is a near copy of a smaller id's."""
+    draw = random.Random(2)
+    words = ["".join(draw.choice("abcdefghij") for _ in range(5)) for _ in range(400)]
+    one, two, three = (" ".join(draw.choice(words) for _ in range(120)) for _ in range(3))
+    rows = [(1, one), (2, one + " end"), (2, two), (3, three), (3, three + " end"), (3, three), (None, one)]
+    kept = simhash.keep_representatives(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    own = Counter((r["doc_id"], r["text"].removesuffix(" end")) for r in kept)
+    assert own == {(1, one): 1, (2, two): 1, (3, three): 1, (None, one): 1}
+
+
 def test_near_duplicates_over_more_partitions_than_rows(spark):
     """Some tasks hash nothing."""
     texts = ["a b c d e f g h i j", "a b c d e f g h i j", "k l m n o p q"] + [f"x{i} y{i} z{i}" for i in range(5)]
@@ -570,7 +581,8 @@ def test_toxicity_scores_of_a_given_table_by_brute_force(spark):
         a, b = bad[t] + 0.5, d - bad[t] + 0.5
         c, e = toxic - bad[t] + 0.5, n - toxic - (d - bad[t]) + 0.5
         low = np.log(a * e / (b * c)) - 2 * np.sqrt(1 / a + 1 / b + 1 / c + 1 / e)
-        weight[t] = (np.log((1 + n) / (1 + d)) + 1) * (0.05 + max(0, low) ** 2)
+        if low > 0 or not t.endswith(b"*"):
+            weight[t] = (np.log((1 + n) / (1 + d)) + 1) * (0.05 + max(0, low) ** 2)
 
     def unit(c):
         v = {t: (1 + np.log(k)) * weight[t] for t, k in c.items() if t in weight}
