@@ -1,9 +1,9 @@
 """Toxicity by the nearest labelled examples under exact TF-IDF cosine.
 
-Examples are a bounded sample of labelled documents. All their words are terms, and all beginnings of longer words, marked by a
-star, since insults are inflected. A term weighs (1 + log of its count) times its inverse document frequency times a factor for
-how surely it speaks of toxic documents: the square of the lower bound of its log odds between the labels, and a floor, so that no
-term is without weight. Unit vectors of the examples lie in an inverted index cut into blocks of examples, each with its largest
+Examples are a bounded sample of labelled documents. All their words are terms; since insults are inflected, so are beginnings of
+longer words, marked by a star, that speak of toxic documents. A term weighs (1 + log of its count) times its inverse document
+frequency times a factor for how surely it does: the square of the lower bound of its log odds between the labels, and a floor, so
+that no word is without weight. Unit vectors of the examples lie in an inverted index cut into blocks of examples, each with its largest
 weight per term: the product with a query's weights bounds all cosines of a block, so blocks are visited from the highest bound
 until the bound falls below the k-th best cosine found. That is exact. The k nearest vote with weights falling with distance, and
 an isotonic fit to leave-one-out votes of the examples turns votes into probabilities.
@@ -26,7 +26,7 @@ from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
 #: Labelled documents learned from, and examples that the calibration is fitted on, at most.
-SAMPLE_ROWS, CALIBRATION_ROWS = 4_000, 2_000
+SAMPLE_ROWS, CALIBRATION_ROWS = 2_000, 2_000
 #: Lengths in bytes of the beginnings of longer words that are terms.
 BEGINNINGS = (4, 5, 6)
 #: Standard errors below the log odds that its lower bound lies, and the factor of a term that tells nothing.
@@ -38,7 +38,8 @@ REMEMBERED = 200_000
 
 def _ranges(start: np.ndarray, count: np.ndarray) -> np.ndarray:
     """start, start + 1, ... for each range, end to end."""
-    return np.repeat(start - (np.cumsum(count) - count), count) + np.arange(count.sum())
+    total = int(count.sum())
+    return np.repeat((start - (np.cumsum(count) - count)).astype(np.int32), count) + np.arange(total, dtype=np.int32)
 
 
 class Index:
@@ -48,13 +49,14 @@ class Index:
         """vectors: ascending term numbers and their weights, like ones next to each other in the order of the blocks."""
         self.ids, self.labels, self.blocks = ids, labels, -(-len(ids) // BLOCK)
         term = np.concatenate([t for t, _ in vectors])
-        place = np.repeat(np.arange(len(ids)), [len(t) for t, _ in vectors])
+        place = np.repeat(np.arange(len(ids), dtype=np.int32), [len(t) for t, _ in vectors])
         order = np.lexsort((place, term))
-        term, self.place, self.weight = term[order], place[order].astype(np.int32), np.concatenate([w for _, w in vectors])[order]
-        new = np.flatnonzero(np.r_[True, (term[1:] != term[:-1]) | (self.place[1:] // BLOCK != self.place[:-1] // BLOCK)]) if len(term) else np.empty(0, np.int64)
-        self.start, self.count = new, np.diff(np.r_[new, len(term)])
-        self.block, self.most = self.place[new] // BLOCK, np.maximum.reduceat(self.weight, new) if len(new) else np.empty(0)
-        self.entries = np.searchsorted(term[new], np.arange(terms + 1))
+        term, self.place, self.weight = term[order], place[order], np.concatenate([w for _, w in vectors])[order]
+        block = self.place // BLOCK
+        new = np.flatnonzero(np.r_[True, (term[1:] != term[:-1]) | (block[1:] != block[:-1])]) if len(term) else np.empty(0, np.int64)
+        self.start, self.count, self.block = new.astype(np.int32), np.diff(np.r_[new, len(term)]).astype(np.int32), block[new].astype(np.int32)
+        self.most = np.maximum.reduceat(self.weight, new) if len(new) else np.empty(0)
+        self.entries = np.searchsorted(term[new], np.arange(terms + 1)).astype(np.int32)
 
     def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int, without: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Positions and cosines of the k nearest; ties by id. without: a position to leave out."""
@@ -86,28 +88,33 @@ class Index:
 
 
 class Model:
-    def __init__(self, examples: list[tuple[int, int, dict[bytes, int]]]) -> None:
-        """examples: id, label, and counts of terms of a document."""
-        words = sorted({t for _, _, counts in examples for t in counts})
-        self.terms = {w: i for i, w in enumerate(words)}
-        y = np.array([label for _, label, _ in examples], np.int64)
-        numbers = [(np.array([self.terms[t] for t in counts], np.int64), np.array(list(counts.values()), float)) for _, _, counts in examples]
-        n, toxic = len(examples), int(y.sum())
+    def __init__(self, ids: np.ndarray, labels: np.ndarray, sizes: np.ndarray, terms: np.ndarray, counts: np.ndarray, words: list[bytes]) -> None:
+        """Examples: ids and labels; how many terms each has; end to end their terms, as places in the sorted words, and counts."""
+        n, toxic = len(ids), int(labels.sum())
         self.prior = (toxic + 0.5) / (n + 1) if n else 0.0
-        held = np.bincount(np.concatenate([t for t, _ in numbers]), minlength=len(words)) if words else np.zeros(0)
-        a = (np.bincount(np.concatenate([t for t, _ in numbers]), np.repeat(y, [len(t) for t, _ in numbers]), len(words)) if words else np.zeros(0)) + 0.5
+        held = np.bincount(terms, minlength=len(words))
+        a = np.bincount(terms, np.repeat(labels, sizes), len(words)) + 0.5
         b, c = held - a + 1, toxic - a + 1
         d = n - toxic - b + 1
         odds = np.log(a * d / (b * c)) - ERRORS * np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
-        self.factor = (np.log((1 + n) / (1 + held)) + 1) * (FLOOR + np.maximum(0, odds) ** 2)
+        kept = (odds > 0) | np.array([not w.endswith(b"*") for w in words], bool)
+        nth = np.cumsum(kept) - 1
+        self.terms = {w: i for i, w in enumerate(w for w, k in zip(words, kept) if k)}
+        self.factor = ((np.log((1 + n) / (1 + held)) + 1) * (FLOOR + np.maximum(0, odds) ** 2))[kept]
         self.index = None
-        if words:
-            vectors = [self.vector(*own) for own in numbers]
+        if self.terms:
+            ends, vectors = np.cumsum(sizes), []
+            for e, k in zip(ends, sizes):
+                own = terms[e - k : e]
+                use = kept[own]
+                vectors.append(self.vector(nth[own[use]], counts[e - k : e][use].astype(float)))
+            held, odds = held[kept], odds[kept]
             common = [int(t[np.argmax(held[t])]) if len(t) else -1 for t, _ in vectors]
             telling = [int(t[np.argmax(w)]) if len(t) and odds[t[np.argmax(w)]] > 0 else -1 for t, w in vectors]
-            order = sorted(range(n), key=lambda i: (telling[i], common[i], len(vectors[i][0]), examples[i][0]))
-            self.index = Index(np.array([examples[i][0] for i in order]), y[order], [vectors[i] for i in order], len(words))
-            self._calibrate([vectors[i] for i in order])
+            order = sorted(range(n), key=lambda i: (telling[i], common[i], len(vectors[i][0]), ids[i]))
+            vectors = [vectors[i] for i in order]
+            self.index = Index(ids[order], labels[order], vectors, len(self.terms))
+            self._calibrate(vectors)
 
     def vector(self, terms: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ascending terms and weights of a unit vector."""
@@ -196,8 +203,26 @@ def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sampl
             yield pa.RecordBatch.from_arrays([pa.array(i, pa.int64()), pa.array(y, pa.int32()), pa.array(terms, pa.list_(pa.binary())), pa.array(n, pa.list_(pa.int32()))], names=["doc_id", "y", "terms", "n"])
         tidy()
 
-    found = rows.mapInArrow(count, "doc_id bigint, y int, terms array<binary>, n array<int>").toArrow().to_pylist()
-    return Model(sorted(((r["doc_id"], r["y"], dict(zip(r["terms"], r["n"]))) for r in found), key=lambda e: (e[0], e[1], sorted(e[2].items()))))
+    found = rows.mapInArrow(count, "doc_id bigint, y int, terms array<binary>, n array<int>").toArrow().combine_chunks()
+    return model_of(found.column("doc_id").to_numpy(), found.column("y").to_numpy(), found.column("terms"), found.column("n"))
+
+
+def model_of(ids: np.ndarray, labels: np.ndarray, terms, counts) -> Model:
+    """From Arrow columns of the examples' terms and counts; examples are taken by id."""
+    import pyarrow as pa
+    import pyarrow.compute as pc
+
+    sizes = pc.fill_null(pc.list_value_length(terms), 0).to_numpy().astype(np.int64)
+    flat = pc.dictionary_encode(pc.list_flatten(terms))
+    flat = flat.combine_chunks() if isinstance(flat, pa.ChunkedArray) else flat
+    words = flat.dictionary.to_pylist() if len(flat) else []
+    place = np.empty(len(words), np.int32)
+    place[sorted(range(len(words)), key=words.__getitem__)] = np.arange(len(words), dtype=np.int32)
+    code = place[flat.indices.to_numpy()] if len(flat) else np.empty(0, np.int32)
+    number = pc.list_flatten(counts).to_numpy()
+    order = np.lexsort((labels, ids))
+    at = _ranges((np.cumsum(sizes) - sizes)[order], sizes[order])
+    return Model(ids[order].astype(np.int64), labels[order].astype(np.int64), sizes[order], code[at], number[at], sorted(words))
 
 
 def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
