@@ -26,9 +26,14 @@ from dcmine.plans.tree import Node, Ranking, TreeRun, build_tree, plan_steps, wh
 from dcmine.sources.shared import written
 
 
+#: Hot buckets that are broadcast at most; more of them are joined by a shuffle.
+HOT_BUCKETS = 1_000_000
+
+
 @dataclass
 class CompletionConfig:
-    """local_rows: tables up to this are broadcast as code columns; bucket_rows, block_rows: rows of a task's side in the two tiers."""
+    """local_rows: tables up to this are broadcast as code columns; bucket_rows, block_rows: rows of a task's side in the two tiers;
+    block_fan, top_blocks: blocks whose ranges are gathered into one, until so many are left."""
 
     minimize: bool = True
     rules: str = "closure"
@@ -42,6 +47,8 @@ class CompletionConfig:
     local_rows: int = 20_000
     bucket_rows: int = 20_000
     block_rows: int = 5_000
+    block_fan: int = 64
+    top_blocks: int = 1_024
     seed: int = 0
 
 
@@ -144,7 +151,9 @@ def _family(enc: Encoded, a: str, b: str, steps: dict[int, list], config: Comple
     hot = sizes.where(F.col("count") > 2 * config.bucket_rows).select("bucket", F.ceil(F.col("count") / config.bucket_rows).cast("int").alias("cuts"))
     if a == b and hot.isEmpty():
         return left.repartition(buckets, "bucket").groupBy("bucket").applyInPandas(lambda rows: run(rows.drop(columns="bucket")), _schema(enc.space))
-    hot = F.broadcast(written(hot, "hot-buckets"))  # at most n / (2 bucket_rows) rows
+    hot = written(hot, "hot-buckets")
+    if hot.count() <= HOT_BUCKETS:
+        hot = F.broadcast(hot)
     cut = lambda df: df.join(hot, "bucket", "left").withColumn("cuts", F.coalesce("cuts", F.lit(1)))
     every = F.explode(F.sequence(F.lit(0), F.col("cuts") - 1))
     own = F.pmod(F.xxhash64("rid"), F.col("cuts")).cast("int")
@@ -178,17 +187,34 @@ def can_hold(space: PredicateSpace, dc: int, code) -> F.Column:
     return out
 
 
+def _block_pairs(ranges: DataFrame, codes: list[str], may: F.Column, config: CompletionConfig) -> DataFrame:
+    """Pairs (i, j) of blocks that may hold a violating pair. Ranges are gathered level by level until few are left, whose pairs are
+    all tried; down the levels only the parts of pairs that may hold one are, joined by their parents' numbers."""
+    levels, n = [ranges], ranges.count()
+    while n > config.top_blocks:
+        over = F.floor(F.col("block") / config.block_fan).alias("block")
+        gathered = levels[-1].groupBy(over).agg(*(f(f"{m}_{c}").alias(f"{m}_{c}") for c in codes for m, f in (("min", F.min), ("max", F.max))))
+        levels.append(written(gathered, "block-ranges"))
+        n = -(-n // config.block_fan)
+    ends = [F.col("p.block").alias("i"), F.col("q.block").alias("j")]
+    pairs = written(levels[-1].alias("p").join(levels[-1].alias("q"), may).select(*ends), "block-pairs")
+    for level in reversed(levels[:-1]):
+        inside = level.withColumn("over", F.floor(F.col("block") / config.block_fan))
+        both = pairs.join(inside.alias("p"), F.col("i") == F.col("p.over")).join(inside.alias("q"), F.col("j") == F.col("q.over"))
+        pairs = written(both.where(may).select(*ends), "block-pairs")
+    return pairs
+
+
 def _blocks(enc: Encoded, attribute: str, steps: dict[int, list], config: CompletionConfig) -> DataFrame:
     """Constraints without an equality: blocks of the rows in an attribute's order, pruned by ranges."""
     places = position_index(enc.rows.select("rid", enc.code(attribute)), enc.code(attribute))
     blocked = written(enc.rows.join(places.select("rid", F.floor(F.col("pos") / config.block_rows).alias("block")), "rid"), "blocks")
     codes = list(enc.columns.values())
     ranges = written(blocked.groupBy("block").agg(*(f(c).alias(f"{n}_{c}") for c in codes for n, f in (("min", F.min), ("max", F.max)))), "block-ranges")
-    p, q = ranges.alias("p"), ranges.alias("q")
     may = F.lit(False)
     for dc in steps:
         may = may | can_hold(enc.space, dc, enc.code)
-    pairs = written(p.join(q, may).select(F.col("p.block").alias("i"), F.col("q.block").alias("j")), "block-pairs")
+    pairs = _block_pairs(ranges, codes, may, config)
     left = blocked.join(pairs, blocked["block"] == pairs["i"])
     right = blocked.join(pairs, blocked["block"] == pairs["j"])
     return _cogrouped(enc, left, right, ["i", "j"], _runner(enc, config, build_tree(steps)))

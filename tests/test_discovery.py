@@ -18,6 +18,7 @@ CONFIGS = {
     "gaps": SicConfig(k=1, focused_max_runs=0),
     "witness": SicConfig(k=1, focused_max_runs=0, completion="witness", witnesses=2),
     "tiles": SicConfig(k=1, focused_max_runs=0, check=CompletionConfig(local_rows=0, bucket_rows=4, block_rows=3)),
+    "levels": SicConfig(k=1, focused_max_runs=0, check=CompletionConfig(local_rows=0, bucket_rows=4, block_rows=1, block_fan=2, top_blocks=2)),
     "refine_all": SicConfig(k=1, focused_max_runs=0, check=CompletionConfig(small_pairs=0)),
     "plain": SicConfig(k=1, focused_max_runs=0, check=CompletionConfig(minimize=False, use_symmetry=False, pair_inequalities=False, pipelined=False, order="random")),
     "naive": SicConfig(k=1, focused_max_runs=0, completion="naive", inverter="incremental"),
@@ -40,7 +41,7 @@ def test_discovery_is_exact_on_parcels(spark, name):
     assert found.masks == discover_apc(df, space).masks
 
 
-@pytest.mark.parametrize("name", ["default", "witness", "tiles", "plain", "refine_all"])
+@pytest.mark.parametrize("name", ["default", "witness", "tiles", "levels", "plain", "refine_all"])
 def test_discovery_is_exact_on_messy_rows(messy, name):
     space = PredicateSpace((*(Group(c, c, c != "s") for c in messy.columns), Group("a", "b", False, single=True), Group("a", "b", True)))
     assert discover_sic(messy, space, CONFIGS[name]).masks == discover_apc(messy, space, search="invert").masks
