@@ -340,8 +340,10 @@ def kinds_sql(w: Workload) -> str:
     return f"{_masks_sql(w)}, m AS ({_MINIMAL}) SELECT {kind_sql(w)} AS kind, count(*) AS n FROM m GROUP BY 1"
 
 
-def of_kind_sql(w: Workload, kind: str) -> str:
-    return f"{_masks_sql(w)}, m AS ({_MINIMAL}) SELECT {_text_sql(w)} AS dc, CAST(bit_count(p) AS INTEGER) AS size FROM m WHERE {kind_sql(w)} = '{kind}'"
+def of_kind_sql(w: Workload, kind: str | None = None) -> str:
+    """Constraints of a kind, or all with their kinds."""
+    own = f" FROM m WHERE {kind_sql(w)} = '{kind}'" if kind else f", {kind_sql(w)} AS kind FROM m"
+    return f"{_masks_sql(w)}, m AS ({_MINIMAL}) SELECT {_text_sql(w)} AS dc, CAST(bit_count(p) AS INTEGER) AS size{own}"
 
 
 def share_not_fd(w: Workload) -> Query:
@@ -521,6 +523,16 @@ def _registry() -> dict[str, tuple[Query, str | None]]:
     out["approximate_part"] = (approximate(W["part"], 0.01), approximate_sql(W["part"], 0.01))
     out["sample_only_part"] = (lambda s, d: discover.discover_sample_only(W["part"].frame(s, d), W["part"].space(), SicConfig(k=2, focused_max_runs=4)).to_df(s), None)
     out["reduced_part"] = (sic(W["part"], SicConfig(reduce_output=True)), None)
+    for kind in ("csv", "json", "orc"):
+        out[f"sic_from_{kind}_supplier"] = (lambda s, d, k=kind: discover.discover_sic(src.round_trip(W["supplier"].frame(s, d), k), W["supplier"].space()).to_df(s), constraints_sql(W["supplier"]))
+    out["sink_json_constraints_customer"] = (
+        lambda s, d: src.constraints_as_json(discover.discover_sic(W["customer"].frame(s, d), W["customer"].space()).details(s)).select("dc", "size", "kind"),
+        of_kind_sql(W["customer"]),
+    )
+    out["sink_table_orders"] = (
+        lambda s, d: src.save_table(src.load(s, d, "orders").select("o_custkey", "o_totalprice"), "dcmine_orders_by_customer", (8, "o_custkey")).groupBy("o_custkey").agg(F.round(F.sum("o_totalprice"), 2).alias("total")),
+        "SELECT o_custkey, round(sum(o_totalprice), 2) AS total FROM orders GROUP BY 1",
+    )
     out["lattice_supplier"] = (lattice(W["supplier"]), constraints_sql(W["supplier"]))
     for n in ("customer", "bars"):
         counted = f"{_masks_sql(W[n])}, m AS ({_MINIMAL}) SELECT (SELECT count(*) FROM ev) AS evidence"

@@ -18,7 +18,7 @@ CHOSEN = [
     *surface.oracle_sql(), *streams.oracle_sql(), "sic_supplier_wide", "sic_bars", "apc_nt_customer", "evidence_conversations", "lattice_supplier", "delta_theorem_customer", "completed_recall_part",
     "selectivity_all_pairs_part", "selectivity_every_partner_supplier", "fds_customer_wide", "fds_orders", "position_index_part", "orders34", "unrestricted_customer", "space_restricted_orders_wide",
     "space_full_customer", "hourly82_size2", "ods_events", "invert_continued_customer", "mask_text_customer", "maximal_agree_sets_customer_wide", "approximate_supplier_wide", "approximate_part",
-    "exp_predicates_orders", "exp_inverters_customer", "exp_completions_part", "exp_fds_against_constraints_orders",
+    "sic_from_csv_supplier", "sink_json_constraints_customer", "sink_table_orders", "exp_predicates_orders", "exp_inverters_customer", "exp_completions_part", "exp_fds_against_constraints_orders",
 ]
 
 
@@ -83,6 +83,27 @@ def test_a_monitor_goes_on_after_a_restart(spark):
     assert again.constraints == discover_apc(events, space, search="invert").masks
 
 
+def test_workers_need_no_copy_of_the_package(tmp_path):
+    """Started in another folder, with the package on the driver's path alone."""
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = str(Path(__file__).resolve().parents[1])
+    code = f"""
+import sys
+sys.path.insert(0, {root!r})
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+import __spark_entry__ as e
+for name in ("sic_parallel_part", "sic_tiles_part", "stream_fd_conflicts"):
+    assert e.queries()[name](spark, {SF!r}).count() > 0, name
+"""
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    done = subprocess.run([sys.executable, "-c", code], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=600)
+    assert done.returncode == 0, done.stderr[-2000:]
+
+
 def test_every_twin_has_a_query():
     assert set(TWINS) <= set(QUERIES)
 
