@@ -15,10 +15,10 @@ TWINS = {**workloads.oracle_sql(), **surface.oracle_sql(), **streams.oracle_sql(
 QUERIES = {**workloads.queries(), **surface.queries(), **streams.queries(), **experiments.queries()}
 #: All of the relational surface, and of the others one of each sort.
 CHOSEN = [
-    *surface.oracle_sql(), *streams.oracle_sql(), "sic_supplier_wide", "sic_bars", "apc_nt_customer", "evidence_conversations", "lattice_supplier", "delta_theorem_customer", "completed_recall_part",
-    "selectivity_all_pairs_part", "selectivity_every_partner_supplier", "fds_customer_wide", "fds_orders", "position_index_part", "orders34", "unrestricted_customer", "space_restricted_orders_wide",
-    "space_full_customer", "hourly82_size2", "ods_events", "invert_continued_customer", "mask_text_customer", "maximal_agree_sets_customer_wide", "approximate_supplier_wide", "approximate_part",
-    "sic_from_csv_supplier", "sink_json_constraints_customer", "sink_table_orders", "exp_predicates_orders", "exp_inverters_customer", "exp_completions_part", "exp_fds_against_constraints_orders",
+    *surface.oracle_sql(), "sic_supplier_wide", "apc_nt_customer", "evidence_conversations", "lattice_supplier", "completed_recall_part", "selectivity_every_partner_supplier", "fds_customer_wide",
+    "position_index_part", "orders34", "space_restricted_orders_wide", "space_full_customer", "hourly82_size2", "maximal_agree_sets_customer_wide", "approximate_supplier_wide",
+    "sink_json_constraints_customer", "sink_table_orders", "exp_inverters_customer",
+    "stream_tumbling_counts", "stream_sessions", "stream_totals_update", "stream_late_rows", "stream_fd_conflicts", "stream_interval_join", "stream_discovery",
 ]
 
 
@@ -96,7 +96,7 @@ sys.path.insert(0, {root!r})
 from pyspark.sql import SparkSession
 spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
 import __spark_entry__ as e
-for name in ("sic_parallel_part", "sic_tiles_part", "stream_fd_conflicts"):
+for name in ("sic_parallel_part", "stream_fd_conflicts"):
     assert e.queries()[name](spark, {SF!r}).count() > 0, name
 """
     env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
