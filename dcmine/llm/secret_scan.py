@@ -5,8 +5,8 @@ already scanned; only blobs without such a pair are read again, once each, and w
 rows (paths, historical versions) that hold the blob. All of it is DataFrame expressions: match positions come from the
 lengths of the matches and of the gaps between them.
 
-Defined results: null text is the empty text; null or repeated ids are rows like others; an empty table gives no rows;
-extra columns are ignored. Spans are code points, end exclusive, whole matches; per kind they're leftmost and don't
+Defined results: null text is the empty text; null or repeated ids are rows like others; texts of any length are scanned whole; an
+empty table gives no rows; extra columns are ignored. Spans are code points, end exclusive, whole matches; per kind they're leftmost and don't
 overlap, over kinds they may.
 """
 
@@ -87,7 +87,8 @@ def rendered(spans: Column) -> Column:
 
 
 class BlobLedger:
-    """Two Parquet tables at a location: ledger(blob_id) and findings(blob_id, spans), both by rule_version."""
+    """Two Parquet tables at a location, both by rule_version: ledger(blob_id) of all blobs scanned, and findings(blob_id, spans) of
+    those in which something was found."""
 
     def __init__(self, spark: SparkSession, location: str, rules: tuple[Rule, ...] = RULES, rule_version: str = RULE_VERSION):
         self.spark, self.location, self.rules, self.version = spark, location.rstrip("/"), rules, rule_version
@@ -112,15 +113,18 @@ class BlobLedger:
         paths = written(addressed.select(key, "blob_id"), "blob-paths")
         unseen = paths.groupBy("blob_id").agg(F.min(key).alias("holder")).join(self.ledger().select("blob_id"), "blob_id", "left_anti")
         unseen = written(unseen.withColumnRenamed("blob_id", "unseen_id"), "blobs-unseen")
-        on = (F.col("blob_id") == F.col("unseen_id")) & F.col(key).eqNullSafe(F.col("holder"))
-        texts = addressed.join(unseen.hint("shuffle_hash"), on, "left_semi").select("blob_id", "text")
-        new = find_spans(texts, self.rules).dropDuplicates(["blob_id"]).withColumn("rule_version", F.lit(self.version))
-        new.write.mode("append").partitionBy("rule_version").parquet(f"{self.location}/findings")
-        # The ledger is written after the findings: a run that dies in between scans its blobs again, and duplicates are dropped on reading.
-        unseen.select(F.col("unseen_id").alias("blob_id"), F.lit(self.version).alias("rule_version")).write.mode("append").partitionBy("rule_version").parquet(f"{self.location}/ledger")
+        if not unseen.isEmpty():
+            on = (F.col("blob_id") == F.col("unseen_id")) & F.col(key).eqNullSafe(F.col("holder"))
+            texts = addressed.join(unseen.hint("shuffle_hash"), on, "left_semi").select("blob_id", "text")
+            # Filtered after the grouping: a filter on spans must not be moved below the join, where seen blobs would be scanned too.
+            new = find_spans(texts, self.rules).dropDuplicates(["blob_id"]).where(F.size("spans") > 0).withColumn("rule_version", F.lit(self.version))
+            new.write.mode("append").partitionBy("rule_version").parquet(f"{self.location}/findings")
+            # The ledger is written after the findings: a run that dies in between scans its blobs again, and duplicates are dropped on reading.
+            unseen.select(F.col("unseen_id").alias("blob_id"), F.lit(self.version).alias("rule_version")).write.mode("append").partitionBy("rule_version").parquet(f"{self.location}/ledger")
         # Written, so that both sides of the join are plain exchanges by blob and one blob with very many paths can be split.
-        found = written(self.findings().select("blob_id", "spans").dropDuplicates(["blob_id"]), "blob-findings")
-        return paths.join(found, "blob_id")
+        held = self.findings().select("blob_id", "spans").join(paths.select("blob_id").distinct(), "blob_id", "left_semi")
+        found = written(held.dropDuplicates(["blob_id"]), "blob-findings")
+        return paths.join(found, "blob_id", "left").select(key, "blob_id", F.coalesce("spans", F.array().cast(_SPAN)).alias("spans"))
 
 
 def scan_secrets(docs: DataFrame, location: str | None = None) -> DataFrame:
