@@ -109,5 +109,15 @@ def tidy() -> None:
         pass  # not glibc
 
 
+def tidied(run):
+    """A function over a task's batches that tidies up at its end, when all that `run` held is free."""
+
+    def to_the_end(batches):
+        yield from run(batches)
+        tidy()
+
+    return to_the_end
+
+
 def text_or_empty(column: str = "text") -> Column:
     return F.coalesce(F.col(column), F.lit(""))

@@ -19,7 +19,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import keys_of, shared, texts_of, tidy, with_text, written
+from dcmine.llm.common import keys_of, shared, texts_of, tidied, with_text, written
 
 #: Labelled rows learned from; more domains than can be broadcast (a quarter of a megabyte each) are an error.
 SAMPLE_ROWS, DOMAINS = 4_000, 256
@@ -80,7 +80,7 @@ def _pair_counts(rows: DataFrame, domains: list[str]) -> np.ndarray:
             some = np.flatnonzero(own)
             yield pd.DataFrame({"k": k, "pair": some, "n": own[some]})
 
-    got = rows.mapInPandas(run, "k int, pair int, n bigint").groupBy("k", "pair").agg(F.sum("n").alias("n")).toPandas()
+    got = rows.mapInPandas(tidied(run), "k int, pair int, n bigint").groupBy("k", "pair").agg(F.sum("n").alias("n")).toPandas()
     out = np.zeros((2 * len(domains), 1 << 16))
     out[got["k"].to_numpy(int), got["pair"].to_numpy(int)] = got["n"].to_numpy(float)
     return out.reshape(2, len(domains), 1 << 16)
@@ -119,13 +119,14 @@ def learn(labelled: DataFrame, only: DataFrame | None = None, sample_rows: int =
                     total -= [np.log(one._posterior(means, h)[np.arange(len(own)), own] + 1e-12).sum() for h in HEATS]
             yield pd.DataFrame({"heat": range(len(HEATS)), "loss": total})
 
-        got = rows.where("half = 1").mapInPandas(losses, "heat int, loss double").groupBy("heat").agg(F.round(F.sum("loss"), 6).alias("loss")).collect()
+        got = rows.where("half = 1").mapInPandas(tidied(losses), "heat int, loss double").groupBy("heat").agg(F.round(F.sum("loss"), 6).alias("loss")).collect()
         made.heat = float(HEATS[min((r["loss"], r["heat"]) for r in got)[1]])
     return made
 
 
-def memberships(docs: DataFrame, classifier: Classifier, keys: tuple[str, ...] = ("doc_id",)) -> DataFrame:
-    """keys, n_tokens, posterior array<double> in the order of the classifier's domains."""
+def memberships(docs: DataFrame, classifier: Classifier, keys: tuple[str, ...] = ("doc_id",), prices: np.ndarray | None = None) -> DataFrame:
+    """keys, n_tokens, posterior array<double> in the order of the classifier's domains. With prices the rate in the posterior's place:
+    a second Python function behind this one would take as many workers again, which stay with the executor and share its memory."""
     import pyarrow as pa
 
     load = shared(docs.sparkSession, classifier)
@@ -134,12 +135,12 @@ def memberships(docs: DataFrame, classifier: Classifier, keys: tuple[str, ...] =
     def run(batches):
         for batch in batches:
             tokens, posterior = load().membership(texts_of(batch))
-            made = [pa.array(tokens, pa.int64()), pa.array(list(posterior), pa.list_(pa.float64()))]
+            last = pa.array(list(posterior), pa.list_(pa.float64())) if prices is None else pa.array(rates_of(posterior, prices), pa.float64())
             columns, names = keys_of(batch)
-            yield pa.RecordBatch.from_arrays([*columns, *made], names=[*names, "n_tokens", "posterior"])
-        tidy()
+            yield pa.RecordBatch.from_arrays([*columns, pa.array(tokens, pa.int64()), last], names=[*names, "n_tokens", made])
 
-    return ready.mapInArrow(run, f"{kinds}, n_tokens bigint, posterior array<double>")
+    made, kind = ("posterior", "array<double>") if prices is None else ("rate", "double")
+    return ready.mapInArrow(tidied(run), f"{kinds}, n_tokens bigint, {made} {kind}")
 
 
 def rates_of(posterior: np.ndarray, prices: np.ndarray) -> np.ndarray:
@@ -182,7 +183,7 @@ def fit_rates(members: DataFrame, domains: list[str], targets: dict[str, float]
                     total[-1] += t @ ((r - 1) ** 2 / 2 + (p @ prices) * r)
             yield pd.DataFrame({"k": np.arange(len(total)), "v": total})
 
-        got = members.select("n_tokens", "posterior").mapInPandas(run, "k int, v double").groupBy("k").agg(F.sum("v").alias("v")).toPandas()
+        got = members.select("n_tokens", "posterior").mapInPandas(tidied(run), "k int, v double").groupBy("k").agg(F.sum("v").alias("v")).toPandas()
         out = np.zeros(n + n * n + 1)
         out[got["k"].to_numpy(int)] = got["v"].to_numpy(float)
         return out[:n], out[n:-1].reshape(n, n), float(out[-1])
@@ -220,7 +221,7 @@ def fit_rates(members: DataFrame, domains: list[str], targets: dict[str, float]
 
 
 def with_rates(members: DataFrame, fit: Fit, domains: list[str], least_copies: int = 0, id_column: str = "doc_id") -> DataFrame:
-    """members, rate and copies: the rate rounded up or down by a draw from the id's hash, so that its mean is the rate."""
+    """members, rate and copies."""
 
     prices = fit.prices
 
@@ -228,8 +229,12 @@ def with_rates(members: DataFrame, fit: Fit, domains: list[str], least_copies: i
     def rate(posterior: pd.Series) -> pd.Series:
         return pd.Series(rates_of(np.array(posterior.tolist()).reshape(len(posterior), len(domains)), prices))
 
+    return with_copies(members.withColumn("rate", rate("posterior")), least_copies, id_column)
+
+
+def with_copies(rated: DataFrame, least_copies: int = 0, id_column: str = "doc_id") -> DataFrame:
+    """rated and copies: the rate rounded up or down by a draw from the id's hash, so that its mean is the rate."""
     draw = F.pmod(F.xxhash64(F.col(id_column), F.lit(977)), F.lit(1 << 20)) / float(1 << 20)
-    rated = members.withColumn("rate", rate("posterior"))
     return rated.withColumn("copies", F.greatest(F.lit(least_copies), F.floor(F.col("rate") + draw).cast("int")))
 
 
@@ -252,5 +257,5 @@ def mix(docs: DataFrame, classifier: Classifier, targets: dict[str, float] | Non
     """The documents' rows, each as often as its copies say; by default none is lost and scarce domains repeat."""
     members = written(memberships(docs, classifier), "memberships")
     fit = fit_rates(members, classifier.domains, targets, temper, keep_all)
-    again = memberships(docs.select(F.struct(*docs.columns).alias("row")), classifier, keys=("row",))
-    return with_rates(again, fit, classifier.domains, least_copies, "row.doc_id").withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")
+    again = memberships(docs.select(F.struct(*docs.columns).alias("row")), classifier, ("row",), fit.prices)
+    return with_copies(again, least_copies, "row.doc_id").withColumn("nth", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("row.*")

@@ -23,7 +23,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window, functions as F
 
-from dcmine.llm.common import text_or_empty, written
+from dcmine.llm.common import text_or_empty, tidied, written
 from dcmine.llm.components import components
 
 #: Lists of blocks up to this length are compared pairwise, entries of longer ones posted again; lists of the guaranteed minimum
@@ -185,9 +185,9 @@ def fingerprint_links(nodes: DataFrame, bits: int = 2) -> DataFrame:
         for lists in _grouped(parts, ["choice", "key"]):
             yield _stars(lists, lambda own, choice: _pairwise(own, bits) if len(own) <= PAIRWISE else _probed(own, masks[choice], bits))
 
-    met = written(_posted(nodes, _block_masks(bits)).mapInPandas(meet, "a bigint, b bigint, long boolean"), "print-links")
+    met = written(_posted(nodes, _block_masks(bits)).mapInPandas(tidied(meet), "a bigint, b bigint, long boolean"), "print-links")
     links, long = met.where("NOT long").select("a", "b"), met.where("long").select(F.col("a").alias("node"), F.col("b").alias("print")).distinct()
-    return links if long.isEmpty() else links.unionByName(_posted(long, masks).mapInPandas(probe, "a bigint, b bigint"))
+    return links if long.isEmpty() else links.unionByName(_posted(long, masks).mapInPandas(tidied(probe), "a bigint, b bigint"))
 
 
 def tally_counts(nodes: DataFrame, bits: int = 2) -> DataFrame:
@@ -204,7 +204,7 @@ def tally_counts(nodes: DataFrame, bits: int = 2) -> DataFrame:
                     met, kept, linked = met + len(x), kept + int(_tallied(x, bits).sum()), linked + int((np.bitwise_count(x) <= bits).sum())
         yield pd.DataFrame({"met": [met], "tallied": [kept], "linked": [linked]})
 
-    found = _posted(nodes, _block_masks(bits)).mapInPandas(count, "met bigint, tallied bigint, linked bigint")
+    found = _posted(nodes, _block_masks(bits)).mapInPandas(tidied(count), "met bigint, tallied bigint, linked bigint")
     return found.agg(*(F.coalesce(F.sum(c), F.lit(0).cast("bigint")).alias(c) for c in ("met", "tallied", "linked")))
 
 
@@ -315,7 +315,7 @@ def _common_shingles(docs: DataFrame, shingle: int) -> tuple[np.ndarray, np.ndar
                 yield pd.DataFrame({"gram": found.view(np.int64), "held": held})
 
     sample = docs.where(F.pmod(F.xxhash64("doc_id", F.lit(11)), F.lit(every)) == 0).select(text_or_empty().alias("text"))
-    held = sample.mapInPandas(count, "gram bigint, held bigint").groupBy("gram").agg(F.sum("held").alias("held")).where("held > 1")
+    held = sample.mapInPandas(tidied(count), "gram bigint, held bigint").groupBy("gram").agg(F.sum("held").alias("held")).where("held > 1")
     top = held.orderBy(F.desc("held"), "gram").limit(ORDER_TERMS).toPandas()
     grams = top["gram"].to_numpy(np.int64).view(np.uint64)
     order = np.argsort(grams)
@@ -368,7 +368,7 @@ def _met(sets: DataFrame, near: Nearness) -> DataFrame:
             yield pd.DataFrame({"a": found[:, 0], "b": found[:, 1], "long": False, "n": 0, "many": 0})
 
     postings = sets.select(F.posexplode("prefix").alias("place", "gram"), "node", "n")
-    return postings.repartition("gram").sortWithinPartitions("gram").mapInPandas(meet, made)
+    return postings.repartition("gram").sortWithinPartitions("gram").mapInPandas(tidied(meet), made)
 
 
 def _forest(apart: np.ndarray, able: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -413,7 +413,7 @@ def _spanning_pairs(entries: DataFrame, near: Nearness) -> DataFrame:
                 yield pd.DataFrame({"a": np.minimum(node[a], node[b]), "b": np.maximum(node[a], node[b])})
 
     dealt = own.select("list", "block", "node", "n", "parity").repartition("list", "block").sortWithinPartitions("list", "block")
-    return dealt.mapInPandas(meet, "a bigint, b bigint").distinct()
+    return dealt.mapInPandas(tidied(meet), "a bigint, b bigint").distinct()
 
 
 def _rest_of_long(entries: DataFrame, near: Nearness) -> DataFrame:
@@ -439,7 +439,7 @@ def _rest_of_long(entries: DataFrame, near: Nearness) -> DataFrame:
     dealt = entries.join(several, "list", "left_semi").withColumn("block", F.pmod(F.xxhash64("node", F.lit(3)), blocks))
     dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0).cast("bigint"), blocks - 1))).withColumn("low", F.least("block", "other")).withColumn("high", F.greatest("block", "other"))
     keys = ["list", "low", "high"]
-    return dealt.drop("other", "many").repartition(*keys).sortWithinPartitions(*keys).mapInPandas(meet, "a bigint, b bigint").distinct()
+    return dealt.drop("other", "many").repartition(*keys).sortWithinPartitions(*keys).mapInPandas(tidied(meet), "a bigint, b bigint").distinct()
 
 
 def _not_ruled_out(pairs: DataFrame, marks: DataFrame, near: Nearness) -> DataFrame:
@@ -461,7 +461,7 @@ def _not_ruled_out(pairs: DataFrame, marks: DataFrame, near: Nearness) -> DataFr
 
     one = marks.select(F.col("node").alias("a"), F.col("n").alias("na"), F.col("parity").alias("pa"))
     two = marks.select(F.col("node").alias("b"), F.col("n").alias("nb"), F.col("parity").alias("pb"))
-    return pairs.join(one, "a").join(two, "b").select("a", "b", "na", "nb", "pa", "pb").mapInPandas(test, "a bigint, b bigint, apart bigint")
+    return pairs.join(one, "a").join(two, "b").select("a", "b", "na", "nb", "pa", "pb").mapInPandas(tidied(test), "a bigint, b bigint, apart bigint")
 
 
 def _likely(pairs: DataFrame) -> DataFrame:
@@ -492,7 +492,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearnes
         yield pd.DataFrame({"own": [np.packbits(own).tobytes()]})
 
     filled = np.zeros(WANTED_BITS // 8, np.uint8)
-    for row in wanted.coalesce(4).mapInPandas(flag, "own binary").toLocalIterator():
+    for row in wanted.coalesce(4).mapInPandas(tidied(flag), "own binary").toLocalIterator():
         filled |= np.frombuffer(bytes(row["own"]), np.uint8)
     shared = docs.sparkSession.sparkContext.broadcast(filled)
 
@@ -503,7 +503,7 @@ def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearnes
             sets = [gram_set(t, shingle) for t in part["text"]]
             yield pd.DataFrame({"node": np.array([set_digest(g) for g in sets], np.int64), "doc_id": part["doc_id"].to_numpy(np.int64), "grams": _column([g.view(np.int64) for g in sets])})
 
-    again = docs.select("doc_id", text_or_empty().alias("text"), place.alias("place")).mapInPandas(hashed, "node bigint, doc_id bigint, grams array<bigint>")
+    again = docs.select("doc_id", text_or_empty().alias("text"), place.alias("place")).mapInPandas(tidied(hashed), "node bigint, doc_id bigint, grams array<bigint>")
     grams = written(again, "near-grams").join(marks.select("node", "doc_id"), ["node", "doc_id"], "left_semi").select("node", "grams")
     one, two = grams.select(F.col("node").alias("a"), F.col("grams").alias("ga")), grams.select(F.col("node").alias("b"), F.col("grams").alias("gb"))
     both = F.size(F.array_intersect("ga", "gb"))
@@ -556,7 +556,7 @@ def _shingle_sets(docs: DataFrame, shingle: int, near: Nearness) -> DataFrame:
                 }
             )
 
-    return docs.select("doc_id", text_or_empty().alias("text")).mapInPandas(run, "doc_id bigint, node bigint, n int, prefix array<bigint>, parity binary")
+    return docs.select("doc_id", text_or_empty().alias("text")).mapInPandas(tidied(run), "doc_id bigint, node bigint, n int, prefix array<bigint>, parity binary")
 
 
 def _near_groups(docs: DataFrame, shingle: int, similarity: float) -> DataFrame:

@@ -21,7 +21,7 @@ from collections import Counter
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
 
-from dcmine.llm.common import keys_of, shared, text_or_empty, texts_of, tidy, with_text, written
+from dcmine.llm.common import keys_of, shared, text_or_empty, texts_of, tidied, with_text, written
 from dcmine.llm.labelled import labelled_sample
 from dcmine.llm.license_scan import words_of
 
@@ -201,9 +201,8 @@ def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sampl
                 out.append((i, y, list(counts), list(counts.values())))
             i, y, terms, n = zip(*out) if out else ((), (), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(i, pa.int64()), pa.array(y, pa.int32()), pa.array(terms, pa.list_(pa.binary())), pa.array(n, pa.list_(pa.int32()))], names=["doc_id", "y", "terms", "n"])
-        tidy()
 
-    found = rows.mapInArrow(count, "doc_id bigint, y int, terms array<binary>, n array<int>").toArrow().combine_chunks()
+    found = rows.mapInArrow(tidied(count), "doc_id bigint, y int, terms array<binary>, n array<int>").toArrow().combine_chunks()
     return model_of(found.column("doc_id").to_numpy(), found.column("y").to_numpy(), found.column("terms"), found.column("n"))
 
 
@@ -241,6 +240,5 @@ def score_documents(docs: DataFrame, model: Model, keys: tuple[str, ...] = ("doc
             made = [pa.array(score, pa.float64()), pa.array([int(s >= 0.5) for s in score], pa.int32()), pa.array([e for _, e in out], pa.string())]
             columns, names = keys_of(batch)
             yield pa.RecordBatch.from_arrays([*columns, *made], names=[*names, "score", "predicted", "evidence"])
-        tidy()
 
-    return ready.mapInArrow(run, f"{kinds}, score double, predicted int, evidence string")
+    return ready.mapInArrow(tidied(run), f"{kinds}, score double, predicted int, evidence string")

@@ -720,6 +720,37 @@ def test_rates_meet_targets(spark, odd, empty):
         assert mixing.mixture(d, mixing.learn(empty.select("doc_id", "text", F.col("lang").alias("domain")))).count() == n
 
 
+def test_mixing_repeats_rows_by_one_python_function(spark):
+    """A second one behind it would keep as many workers again in an executor's memory; rates are those of `with_rates`."""
+    docs = docs_frame(spark, ["aa bb cc dd " * 40] * 20 + ["xx yy zz " * 40] * 4 + [None], ["en"] * 20 + ["fr"] * 4 + [None])
+    classifier = mixing.learn(docs.select("doc_id", "text", docs["lang"].alias("domain")))
+    mixed = mixing.mix(docs, classifier, {"en": 0.4, "fr": 0.6})
+    plan = mixed._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("MapInArrow") == 1 and "EvalPython" not in plan
+    members = mixing.memberships(docs, classifier)
+    fit = mixing.fit_rates(members, classifier.domains, {"en": 0.4, "fr": 0.6}, keep_all=True)
+    want = {r["doc_id"]: r["copies"] for r in mixing.with_rates(members, fit, classifier.domains, least_copies=1).collect()}
+    assert max(want.values()) > 1
+    assert Counter(r["doc_id"] for r in mixed.collect()) == want
+
+
+def test_a_task_is_tidied_when_nothing_is_held(monkeypatch):
+    import weakref
+
+    from dcmine.llm import common
+
+    held, seen = [], []
+
+    def run(batches):
+        model = np.zeros(10)
+        held.append(weakref.ref(model))
+        yield from (b + len(model) for b in batches)
+
+    monkeypatch.setattr(common, "tidy", lambda: seen.append(held[0]() is None))
+    assert list(common.tidied(run)([1, 2])) == [11, 12]
+    assert seen == [True]
+
+
 def test_scarce_domains_reach_their_targets(spark):
     for shares, options in (
         ((0.90, 0.07, 0.02, 0.01), {}), ((0.97, 0.02, 0.007, 0.003), {}), ((0.97, 0.02, 0.0096, 0.0004), {"keep_all": True}),
