@@ -29,7 +29,8 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group linked by shingles of five words at a similarity of 0.8 or more, the smallest id stays."""
+    """Of each group linked by shingles of five words at a similarity of 0.8 or more, the smallest id stays. Links come from the fingerprint
+    index of op3, verified on the shingles, and from rare shingles for whatever it misses."""
     return simhash.keep_representatives(docs, shingle=5, similarity=0.8)
 
 

@@ -221,7 +221,7 @@ def digest_columns(groups: DataFrame) -> DataFrame:
     return groups.select("doc_id", F.lower(F.lpad(F.hex("print"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-# --- Near-duplicates by word shingles: the exact similarity, by prefixes of rare shingles ---------------------------
+# --- Near-duplicates by word shingles: fingerprint links verified on the shingles, and by prefixes of rare shingles whatever they miss ---
 
 
 #: Parity bits of a shingle set of up to so many shingles; of larger ones twice as many for each doubling. They bound a pair's difference from below.
@@ -232,6 +232,8 @@ SHORT_LIST, SPAN_BLOCK, LIST_BLOCK = 64, 512, 4096
 SPAN_LISTS = 2
 #: Documents whose shingles are counted to order shingles by rarity, and shingles remembered. The order changes cost only.
 ORDER_DOCS, ORDER_TERMS = 4_000, 100_000
+#: Differing bits up to which fingerprints of the same shingles make a pair that is verified first.
+PRINT_BITS = 2
 #: Bits of the filter that tells which documents are hashed again.
 WANTED_BITS = 1 << 24
 
@@ -472,6 +474,16 @@ def _likely(pairs: DataFrame) -> DataFrame:
     return chosen.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
 
 
+def print_pairs(prints: DataFrame, bits: int = PRINT_BITS) -> DataFrame:
+    """Pairs (a, b) of the nodes of prints(node, print) by the index of positional bytes, its tally and the test of the bits: each other
+    node of a fingerprint with its first one, and the first ones of fingerprints as they are linked."""
+    prints = prints.distinct()
+    first = written(prints.groupBy("print").agg(F.min("node").alias("node")), "print-nodes")
+    same = prints.join(first.withColumnRenamed("node", "first"), "print").select(F.col("first").alias("a"), F.col("node").alias("b"))
+    both = same.unionByName(fingerprint_links(first, bits)).where("a <> b")
+    return both.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
 def _across(pairs: DataFrame, found: DataFrame) -> DataFrame:
     """The pairs (a, b) whose nodes the components found(node, component) leave apart."""
     one, two = found.select(F.col("node").alias("a"), F.col("component").alias("ca")), found.select(F.col("node").alias("b"), F.col("component").alias("cb"))
@@ -513,18 +525,20 @@ def _verified(pairs: DataFrame, docs: DataFrame, marks: DataFrame, near: Nearnes
 
 def near_links(docs: DataFrame, marks: DataFrame, sets: DataFrame, near: Nearness, shingle: int) -> DataFrame:
     """(a, b) links over the nodes of marks(node, doc_id, n, parity), all of them near, which join whatever near pairs join.
+    sets(node, n, prefix, print) has a row for each document.
 
-    Likely pairs are verified first: their links join most groups, and of all other candidates only those between two
-    components are looked at, so that few pairs of sets are sent to one place."""
+    What the fingerprints link is verified first, and with it likely pairs of the prefixes: their links join most groups, and of all
+    other candidates only those between two components are looked at, so that few pairs of sets are sent to one place."""
+    linked = print_pairs(sets.select("node", "print"))
     met = written(_met(sets, near), "near-met")
     pairs = written(_not_ruled_out(met.where("NOT long").select("a", "b").distinct(), marks, near), "near-candidates")
     long = met.where("long").select(F.col("b").alias("list"), F.col("a").alias("node"), "many")
     some = not long.isEmpty()
-    first = _likely(pairs)
     if some:
         brief = marks.select("node", "n", fold_parity("parity").alias("parity"))
         long = written(long.join(brief, "node"), "near-long")
-        first = first.unionByName(_not_ruled_out(_spanning_pairs(long, near), marks, near).select("a", "b")).distinct()
+        linked = linked.unionByName(_spanning_pairs(long, near))
+    first = _likely(pairs).unionByName(_not_ruled_out(linked, marks, near).select("a", "b")).distinct()
     links = _verified(written(first, "near-pairs"), docs, marks, near, shingle)
     found = written(components(links), "near-components")
     rest = _across(pairs, found)
@@ -544,19 +558,24 @@ def fold_parity(column: str) -> Column:
 
 
 def _shingle_sets(docs: DataFrame, shingle: int, near: Nearness) -> DataFrame:
-    """doc_id, node (a digest of the shingle set), n, prefix, parity."""
+    """doc_id, node (a digest of the shingle set), n, prefix, parity, print (the fingerprint of the shingles, repeats included)."""
+
+    def made(text: str) -> tuple:
+        hashes = shingle_hashes(word_lists(text), shingle)
+        grams = np.unique(hashes)
+        return set_digest(grams), len(grams), near.prefix(grams).view(np.int64), parities(grams), majority_bits(hashes)
 
     def run(parts):
         for part in parts:
-            sets = [gram_set(t, shingle) for t in part["text"]]
+            node, n, prefix, parity, prints = zip(*map(made, part["text"])) if len(part) else ((),) * 5
             yield pd.DataFrame(
                 {
-                    "doc_id": part["doc_id"].to_numpy(np.int64), "node": np.array([set_digest(g) for g in sets], np.int64), "n": np.array([len(g) for g in sets], np.int32),
-                    "prefix": _column([near.prefix(g).view(np.int64) for g in sets]), "parity": _column([parities(g) for g in sets]),
+                    "doc_id": part["doc_id"].to_numpy(np.int64), "node": np.array(node, np.int64), "n": np.array(n, np.int32),
+                    "prefix": _column(list(prefix)), "parity": _column(list(parity)), "print": np.array(prints, np.int64),
                 }
             )
 
-    return docs.select("doc_id", text_or_empty().alias("text")).mapInPandas(tidied(run), "doc_id bigint, node bigint, n int, prefix array<bigint>, parity binary")
+    return docs.select("doc_id", text_or_empty().alias("text")).mapInPandas(tidied(run), "doc_id bigint, node bigint, n int, prefix array<bigint>, parity binary, print bigint")
 
 
 def _near_groups(docs: DataFrame, shingle: int, similarity: float) -> DataFrame:
@@ -566,7 +585,7 @@ def _near_groups(docs: DataFrame, shingle: int, similarity: float) -> DataFrame:
     sets = written(_shingle_sets(docs, shingle, near), "near-sets")
     marks = sets.groupBy("node").agg(F.min(F.struct("doc_id", "n", "parity")).alias("m")).select("node", "m.*")
     marks = written(marks, "near-marks")
-    found = written(components(near_links(docs, marks, sets.select("node", "n", "prefix"), near, shingle)), "near-components")
+    found = written(components(near_links(docs, marks, sets.select("node", "n", "prefix", "print"), near, shingle)), "near-components")
     named = written(marks.select("node", "doc_id").join(found, "node", "left").select("node", "doc_id", F.coalesce("component", "node").alias("component")), "near-named")
     first = F.min(F.struct("doc_id", "node"))
     least = written(named.groupBy("component").agg(first["doc_id"].alias("component_id"), first["node"].alias("first_node")), "near-least")

@@ -305,6 +305,31 @@ def test_near_duplicates_over_more_partitions_than_rows(spark):
     assert got == {0: 0, 1: 0, 8: 0} | {i: i for i in range(2, 8)}
 
 
+def test_near_copies_meet_by_their_fingerprints(spark, monkeypatch):
+    """Without what prefixes of rare shingles find, the stage links what fingerprints do, and that only as far as shingles are near."""
+    import corpus_pipeline
+
+    draw = random.Random(12)
+    words = ["".join(draw.choice("abcdefghij") for _ in range(6)) for _ in range(2000)]
+    base = [[draw.choice(words) for _ in range(200)] for _ in range(5)]
+    texts = [" ".join(b) for b in base] + [" ".join(b + [draw.choice(words)]) for b in base for _ in range(4)]
+    often = [draw.choice(words) for _ in range(40)] * 60
+    texts += [" ".join([draw.choice(words) for _ in range(60)] + often) for _ in range(3)]  # like fingerprints, other shingles
+    prints = [simhash.majority_bits(simhash.shingle_hashes(simhash.word_lists(t), 5)) & (1 << 64) - 1 for t in texts]
+    want = list(range(len(texts)))
+    for i, j in sorted(itertools.combinations(range(len(texts)), 2)):
+        if (prints[i] ^ prints[j]).bit_count() <= 2 and near_components([texts[i], texts[j]]) == [0, 0]:
+            want = [min(want[i], want[j]) if x in (want[i], want[j]) else x for x in want]
+    assert sum(w == i for i, w in enumerate(want)) < len(texts) - 5
+    assert min((prints[i] ^ prints[j]).bit_count() for i, j in itertools.combinations(range(25, 28), 2)) <= 2
+    with monkeypatch.context() as patch:
+        patch.setattr(simhash, "_met", lambda *_: spark.createDataFrame([], "a bigint, b bigint, long boolean, n int, many int"))
+        kept = {r["doc_id"] for r in corpus_pipeline.drop_near_copies(spark, docs_frame(spark, texts), SF).collect()}
+    assert kept == {i for i, w in enumerate(want) if w == i}
+    kept = {r["doc_id"] for r in corpus_pipeline.drop_near_copies(spark, docs_frame(spark, texts), SF).collect()}
+    assert kept == {i for i, w in enumerate(near_components(texts)) if w == i}
+
+
 def test_components_of_a_chain(spark):
     links = spark.createDataFrame([(i, i + 1) for i in range(60)] + [(100, 101), (5, 5)], "a bigint, b bigint")
     got = {r["node"]: r["component"] for r in components.components(links).collect()}
