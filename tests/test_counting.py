@@ -19,7 +19,9 @@ TABLES = "/root/testdata/sf0.1"
 #: Tables of 22,400 rows: 5.02e8 ordered pairs.
 LARGE = 22_400
 #: Queries that need the evidence of all pairs.
-ALL_PAIRS = ["apc_nt_part"]
+ALL_PAIRS = [
+    "apc_nt_part", "approximate_part",
+]
 
 
 @pytest.mark.parametrize("seed", range(12))
