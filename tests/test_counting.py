@@ -20,7 +20,7 @@ TABLES = "/root/testdata/sf0.1"
 LARGE = 22_400
 #: Queries that need the evidence of all pairs.
 ALL_PAIRS = [
-    "apc_nt_part", "approximate_part", "delta_theorem_customer", "evidence_conversations", "evidence_part",
+    "apc_nt_part", "approximate_part", "delta_theorem_customer", "evidence_conversations", "evidence_part", "exp_trace_part",
 ]
 
 
