@@ -22,7 +22,7 @@ LARGE = 22_400
 ALL_PAIRS = [
     "apc_nt_part", "approximate_part", "delta_theorem_customer", "evidence_conversations", "evidence_part", "exp_trace_part",
     "invert_branching_customer", "invert_incremental_customer", "maximal_agree_sets_customer_wide", "sampling_recall_part",
-    "apc_customer", "apc_nt_customer", "completed_recall_part", "evidence_customer",
+    "apc_customer", "apc_nt_customer", "completed_recall_part", "evidence_customer", "exp_inverters_customer",
 ]
 
 
