@@ -24,6 +24,7 @@ ALL_PAIRS = [
     "invert_branching_customer", "invert_incremental_customer", "maximal_agree_sets_customer_wide", "sampling_recall_part",
     "apc_customer", "apc_nt_customer", "completed_recall_part", "evidence_customer", "exp_inverters_customer",
     "invert_continued_customer", "invert_parallel_customer", "invert_cover_customer", "selectivity_all_pairs_part",
+    "sic_naive_completion_part",
 ]
 
 
