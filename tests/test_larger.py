@@ -33,3 +33,12 @@ def folder(tmp_path, **changed):
         con.execute(f"COPY ({changed.get(name[:-8], 'SELECT * FROM given').replace('given', repr(f))}) TO '{tmp_path}/{name}' (FORMAT parquet)")
         con.execute(f"CREATE VIEW {name[:-8]} AS SELECT * FROM '{tmp_path}/{name}'")
     return con
+
+
+def test_theta_join_of_many_rows(spark, tmp_path):
+    """160,000 parts: 1.2e10 pairs."""
+    con = folder(tmp_path, part="SELECT g.* REPLACE (p_partkey + c * 1000000 AS p_partkey) FROM given g, range(800) x(c)")
+    few = con.sql(f"SELECT t.p_brand AS brand, count(*) * 640000 AS n FROM '{SF}/part.parquet' t JOIN '{SF}/part.parquet' u ON t.p_size < u.p_size AND t.p_brand <> u.p_brand GROUP BY 1").df()
+    began = time.monotonic()
+    mine = surface.queries()["join_theta_part"](spark, str(tmp_path)).toPandas()
+    assert rows(mine) == rows(few) and time.monotonic() - began < 60
