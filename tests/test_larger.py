@@ -42,3 +42,16 @@ def test_theta_join_of_many_rows(spark, tmp_path):
     began = time.monotonic()
     mine = surface.queries()["join_theta_part"](spark, str(tmp_path)).toPandas()
     assert rows(mine) == rows(few) and time.monotonic() - began < 60
+
+
+def test_numbers_of_different_types_share_values(spark):
+    df = spark.createDataFrame([(1, 1.0, 3), (2, 2.0, 4), (3, 2.5, 5)], "a int, b double, c bigint")
+    found = {(r["a"], r["b"]): round(r["ratio"], 3) for r in shared_value_ratio(df, ["a", "b", "c"]).collect()}
+    assert found == {("a", "b"): 0.667, ("a", "c"): 0.333, ("b", "c"): 0.0}
+
+
+def test_restricted_space_equals_its_twin_where_doubles_are_whole(spark, tmp_path):
+    con = folder(tmp_path, customer="SELECT g.* REPLACE (CAST(c_custkey % 7 AS DOUBLE) AS c_acctbal) FROM given g")
+    name = "space_restricted_orders_wide"
+    mine = workloads.queries()[name](spark, str(tmp_path)).toPandas()
+    assert rows(mine) == rows(con.sql(workloads.oracle_sql()[name]).df())
