@@ -8,8 +8,14 @@ import duckdb
 import pytest
 
 from dcmine import surface, workloads
+from dcmine.operators.encode import encode_table
+from dcmine.operators.evidence import EvidenceSet
 from dcmine.operators.predspace import shared_value_ratio
+from dcmine.operators.sampling import sample_evidence
 from dcmine.operators.validate import check_dc
+from dcmine.plans.completion import CompletionConfig, _family, _unbroken, delta_evidence
+from dcmine.plans.discover import SicConfig, discover_apc, discover_sic, equality_space
+from dcmine.plans.tree import Ranking, plan_steps
 from test_queries import SF, rows
 
 
@@ -55,3 +61,18 @@ def test_restricted_space_equals_its_twin_where_doubles_are_whole(spark, tmp_pat
     name = "space_restricted_orders_wide"
     mine = workloads.queries()[name](spark, str(tmp_path)).toPandas()
     assert rows(mine) == rows(con.sql(workloads.oracle_sql()[name]).df())
+
+
+def test_hot_families_leave_out_what_values_settle(spark):
+    """g determines h but for one row of 3,000, and k wholly: of the hot buckets of g only the broken constraint's rows are copied."""
+    df = spark.range(3_000).selectExpr("id", "id % 2 AS g", "CASE WHEN id = 17 THEN 9 ELSE id % 2 END AS h", "id % 2 * 3 AS k", "id % 40 AS v")
+    space = equality_space(df.columns)
+    enc = encode_table(df, space)
+    config = CompletionConfig(local_rows=100, bucket_rows=200)
+    holds, breaks, of_many, twins = (space.mask(*x) for x in (("t.g = u.g", "t.k != u.k"), ("t.g = u.g", "t.h != u.h"), ("t.g = u.g", "t.id = u.id"), ("t.g = u.g", "t.v = u.v")))
+    plan = lambda *dcs: plan_steps(space, list(dcs), sample_evidence(enc, k=1, focused=False).evidence, Ranking())
+    assert _unbroken(enc, plan(holds, breaks, of_many, twins), config) == {holds}
+    assert _family(enc, "g", "g", plan(holds), config) is None and _family(enc, "g", "g", plan(holds, breaks), config) is not None
+    found = delta_evidence(enc, [holds, breaks, of_many, twins], EvidenceSet(space), config)
+    assert found.violated == {breaks, twins}
+    assert discover_sic(df, space, SicConfig(k=1, focused_max_runs=0, check=config)).masks == discover_apc(df, space).masks
