@@ -13,6 +13,7 @@ from dcmine.operators.evidence import EvidenceSet
 from dcmine.operators.predspace import shared_value_ratio
 from dcmine.operators.sampling import sample_evidence
 from dcmine.operators.validate import check_dc
+from dcmine.plans import discover
 from dcmine.plans.completion import CompletionConfig, _family, _unbroken, delta_evidence
 from dcmine.plans.discover import SicConfig, discover_apc, discover_sic, equality_space
 from dcmine.plans.tree import Ranking, plan_steps
@@ -76,3 +77,21 @@ def test_hot_families_leave_out_what_values_settle(spark):
     found = delta_evidence(enc, [holds, breaks, of_many, twins], EvidenceSet(space), config)
     assert found.violated == {breaks, twins}
     assert discover_sic(df, space, SicConfig(k=1, focused_max_runs=0, check=config)).masks == discover_apc(df, space).masks
+
+
+def test_witness_rounds_settle_on_a_part_and_look_once_at_what_holds(spark, monkeypatch):
+    """900 rows, of which one breaks what the part of 100 may show: the whole table is still gone over, and held constraints only once."""
+    df = spark.range(900).selectExpr("id", "id % 30 AS v", "CASE WHEN id = 444 THEN 77 ELSE id % 30 % 4 END AS w", "id % 7 AS x")
+    seen = []
+
+    def counted(enc, masks, evidence, check, known=frozenset()):
+        found = delta_evidence(enc, masks, evidence, check, known)
+        assert not known & found.violated and not known & found.held
+        seen.append((enc.n, len(known)))
+        return found
+
+    monkeypatch.setattr(discover, "delta_evidence", counted)
+    config = SicConfig(k=1, focused_max_runs=0, completion="witness", witnesses=2, sample_rows=60, shard_rows=100)
+    assert discover_sic(df, config=config).masks == discover_apc(df).masks
+    sizes = [n for n, _ in seen]
+    assert sizes[0] == 100 and sizes[-1] == 900 and sizes == sorted(sizes) and max(known for _, known in seen) > 0
