@@ -17,6 +17,7 @@ ids are no inputs of a score.
 from __future__ import annotations
 
 from collections import Counter
+from itertools import chain
 
 import numpy as np
 from pyspark.sql import DataFrame, functions as F
@@ -31,59 +32,67 @@ SAMPLE_ROWS, CALIBRATION_ROWS = 2_000, 2_000
 BEGINNINGS = (4, 5, 6)
 #: Standard errors below the log odds that its lower bound lies, and the factor of a term that tells nothing.
 ERRORS, FLOOR = 2.0, 0.05
-NEIGHBOURS, BLOCK, SOFTENING = 15, 64, 0.05
+NEIGHBOURS, BLOCK, SOFTENING = 15, 128, 0.05
+#: Blocks visited in a search's first round, and the factor from a round to the next: the first finds a threshold, the second meets all above it.
+VISITS, GROWTH = 2, 8
 #: Words whose terms a worker remembers.
 REMEMBERED = 200_000
 
 
 def _ranges(start: np.ndarray, count: np.ndarray) -> np.ndarray:
     """start, start + 1, ... for each range, end to end."""
-    total = int(count.sum())
-    return np.repeat((start - (np.cumsum(count) - count)).astype(np.int32), count) + np.arange(total, dtype=np.int32)
+    out = np.repeat(start - (np.cumsum(count) - count), count)
+    out += np.arange(len(out))
+    return out
 
 
 class Index:
-    """Postings by term over examples in blocks; a term's postings in one block are an entry with their largest weight."""
+    """Postings by term over examples in blocks; a term's postings in one block are an entry with their largest weight.
+
+    Places are in 64 bits, which numpy takes as they are: narrower ones would be converted at each look-up."""
 
     def __init__(self, ids: np.ndarray, labels: np.ndarray, vectors: list[tuple[np.ndarray, np.ndarray]], terms: int) -> None:
         """vectors: ascending term numbers and their weights, like ones next to each other in the order of the blocks."""
         self.ids, self.labels, self.blocks = ids, labels, -(-len(ids) // BLOCK)
         term = np.concatenate([t for t, _ in vectors])
-        place = np.repeat(np.arange(len(ids), dtype=np.int32), [len(t) for t, _ in vectors])
+        place = np.repeat(np.arange(len(ids)), [len(t) for t, _ in vectors])
         order = np.lexsort((place, term))
         term, self.place, self.weight = term[order], place[order], np.concatenate([w for _, w in vectors])[order]
         block = self.place // BLOCK
         new = np.flatnonzero(np.r_[True, (term[1:] != term[:-1]) | (block[1:] != block[:-1])]) if len(term) else np.empty(0, np.int64)
-        self.start, self.count, self.block = new.astype(np.int32), np.diff(np.r_[new, len(term)]).astype(np.int32), block[new].astype(np.int32)
+        self.start, self.count, self.block = new, np.diff(np.r_[new, len(term)]), block[new]
         self.most = np.maximum.reduceat(self.weight, new) if len(new) else np.empty(0)
-        self.entries = np.searchsorted(term[new], np.arange(terms + 1)).astype(np.int32)
+        self.entries = np.searchsorted(term[new], np.arange(terms + 1))
 
     def nearest(self, terms: np.ndarray, weights: np.ndarray, k: int, without: int | None = None) -> tuple[np.ndarray, np.ndarray]:
         """Positions and cosines of the k nearest; ties by id. without: a position to leave out."""
         first = self.entries[terms]
         n = self.entries[terms + 1] - first
         entry, weight = _ranges(first, n), np.repeat(weights, n)
-        block = self.block[entry]
-        bound = np.bincount(block, weight * self.most[entry], self.blocks)
+        block = self.block.take(entry)
+        bound = np.bincount(block, weight * self.most.take(entry), self.blocks)
         order = np.argsort(-bound, kind="stable")
         order = order[bound[order] > 0]
-        best_at, best, visits = np.empty(0, np.int64), np.empty(0), 4
+        best_at, best, visits = np.empty(0, np.int64), np.empty(0), VISITS
         while len(order):
             if len(best) >= k:
                 order = order[bound[order] >= best[-1] - 1e-12]
             now, order = order[:visits], order[visits:]
             inside = np.zeros(self.blocks, bool)
             inside[now] = True
-            own = np.flatnonzero(inside[block])
-            count = self.count[entry[own]]
-            at = _ranges(self.start[entry[own]], count)
-            score = np.bincount(self.place[at], np.repeat(weight[own], count) * self.weight[at], len(self.ids))
+            own = np.flatnonzero(inside.take(block))
+            met = entry.take(own)
+            count = self.count.take(met)
+            at = _ranges(self.start.take(met), count)
+            product = np.repeat(weight.take(own), count)
+            product *= self.weight.take(at)
+            score = np.bincount(self.place.take(at), product, len(self.ids))
             if without is not None:
                 score[without] = 0
             hit = np.flatnonzero(score > (best[-1] - 1e-12 if len(best) >= k else 0))
-            best_at, best = np.r_[best_at, hit], np.r_[best, score[hit]]
+            best_at, best = np.concatenate((best_at, hit)), np.concatenate((best, score[hit]))
             some = np.lexsort((self.ids[best_at], -np.round(best, 12)))[:k]
-            best_at, best, visits = best_at[some], best[some], 4 * visits
+            best_at, best, visits = best_at[some], best[some], GROWTH * visits
         return best_at, best
 
 
@@ -163,26 +172,34 @@ def term_counts(text: str) -> dict[bytes, int]:
     return counts
 
 
+class Known(dict):
+    """Numbers of the model's terms by word, found at a word's first use and remembered for so many words at most."""
+
+    def __init__(self, terms: dict[bytes, int]) -> None:
+        self.terms, self.heads = terms, {t[: BEGINNINGS[0]] for t in terms if t.endswith(b"*")}
+
+    def __missing__(self, word: bytes) -> tuple[int, ...]:
+        # Few words begin like a beginning that is a term; the others have one term at most.
+        some = terms_of(word) if word[: BEGINNINGS[0]] in self.heads else (word,)
+        own = tuple([k for t in some if (k := self.terms.get(t)) is not None])
+        if len(self) >= REMEMBERED:
+            self.clear()
+        self[word] = own
+        return own
+
+
 class Reader:
-    """Counts of the model's terms in texts; the terms of words seen are remembered, so many at most."""
+    """Counts of the model's terms in texts."""
 
     def __init__(self, terms: dict[bytes, int]) -> None:
-        self.terms, self.known = terms, {}
+        self.known = Known(terms)
 
     def counts(self, text: str) -> tuple[np.ndarray, np.ndarray]:
-        found: list[int] = []
-        times: list[int] = []
-        for w, n in Counter(words_of(text)).items():
-            own = self.known.get(w)
-            if own is None:
-                own = [k for t in terms_of(w) if (k := self.terms.get(t)) is not None]
-                if len(self.known) >= REMEMBERED:
-                    self.known.clear()
-                self.known[w] = own
-            found += own
-            times += [n] * len(own)
-        terms, at = np.unique(np.array(found, np.int64), return_inverse=True)
-        return terms, np.bincount(at, times, len(terms))
+        """Ascending terms and how often each is there."""
+        found = np.fromiter(chain.from_iterable(map(self.known.__getitem__, words_of(text))), np.int64)
+        found.sort()
+        new = np.flatnonzero(np.diff(found, prepend=-1))
+        return found[new], np.diff(new, append=len(found))
 
 
 def learn(docs: DataFrame, labels: DataFrame, mod: int = 5, held: int = 0, sample_rows: int = SAMPLE_ROWS) -> Model:

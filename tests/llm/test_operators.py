@@ -585,6 +585,26 @@ def test_block_max_search_is_exact():
             assert at.tolist() == every and np.allclose(cosine, score[every])
 
 
+def test_toxicity_reads_few_beginnings_and_goes_over_the_postings_twice(monkeypatch):
+    """Of words that begin no term only the word is looked up; a search of the most examples takes two rounds, whatever the bounds."""
+    asked, passes, ranges, beginnings = [], [], toxicity._ranges, toxicity.terms_of
+    monkeypatch.setattr(toxicity, "terms_of", lambda w: asked.append(w) or beginnings(w))
+    reader = toxicity.Reader({b"word": 0, b"insul*": 1, b"insults": 2, b"other": 3})
+    for _ in range(2):
+        terms, counts = reader.counts("Insults, other insults insulting INSULAR insu words word unknown unknowns otherwise")
+        assert terms.tolist() == [0, 1, 2, 3] and counts.tolist() == [1, 4, 2, 1]
+    assert sorted(asked) == [b"insu", b"insular", b"insulting", b"insults"] and not len(reader.counts("?!")[0])
+    draw, n = np.random.default_rng(3), toxicity.SAMPLE_ROWS
+    dense = draw.random((n, 6)) + 0.5
+    dense /= np.sqrt((dense * dense).sum(axis=1, keepdims=True))
+    index = toxicity.Index(np.arange(n), np.zeros(n, int), [(np.arange(6), w) for w in dense], 6)
+    monkeypatch.setattr(toxicity, "_ranges", lambda *a: passes.append(1) or ranges(*a))
+    for w in dense[:20]:
+        passes.clear()
+        at, cosine = index.nearest(np.arange(6), w, 15)
+        assert len(passes) <= 3 and at.tolist() == np.lexsort((np.arange(n), -np.round(dense @ w, 12)))[:15].tolist() and np.allclose(cosine, (dense @ w)[at])
+
+
 def test_toxicity_scores_of_a_given_table_by_brute_force(spark):
     """All cosines of every document with every example, from plain counts."""
     sf_dir = "/root/testdata/sf0.001"
